@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphsum.llm import line_dedup
+from graphsum.llm import line_dedup, minhash
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -15,7 +15,12 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_dedup(_read(spark, sf_dir, "documents"))
 
 
+def op9_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(_read(spark, sf_dir, "documents"), words=3, percent=85)
+
+
 QUERIES = {
+    "op9_minhash_near_dedup": op9_minhash_near_dedup,
     "op5_line_dedup": op5_line_dedup,
 }
 
@@ -38,6 +43,28 @@ SELECT doc_id, count(*) AS n_lines, count(*) FILTER (gone) AS n_dropped,
 FROM j GROUP BY doc_id
 """
 
+OP9_SQL = f"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), {AZ}), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+g AS (
+  SELECT doc_id, CASE WHEN len(w) < 3 THEN [array_to_string(w, ' ')]
+         ELSE list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i+2], ' ')) END AS g
+  FROM w WHERE len(w) > 0),
+s AS (SELECT DISTINCT doc_id, unnest(g) AS h FROM g),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+i AS (
+  SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS i FROM s a JOIN s b ON a.h = b.h AND a.doc_id < b.doc_id
+  GROUP BY ALL),
+e AS (
+  SELECT a, b FROM i JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * i >= 85 * (x.n + y.n - i)),
+e2 AS (SELECT a, b FROM e UNION ALL SELECT b, a FROM e),
+r AS (SELECT doc_id AS d, doc_id AS c FROM documents UNION SELECT r.d, e2.b FROM r JOIN e2 ON r.c = e2.a),
+m AS (SELECT d, min(c) AS c FROM r GROUP BY d)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, m.c AS component_id, d.doc_id = m.c AS kept
+FROM documents d JOIN m ON m.d = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_id
+"""
+
 ORACLES = {
+    "op9_minhash_near_dedup": OP9_SQL,
     "op5_line_dedup": OP5_SQL,
 }
