@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphsum.llm import line_dedup, minhash
+from graphsum.llm import embeddings, line_dedup, minhash
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -19,7 +19,12 @@ def op9_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(_read(spark, sf_dir, "documents"), words=3, percent=85)
 
 
+def op10_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embeddings.near_duplicates(_read(spark, sf_dir, "embeddings"))
+
+
 QUERIES = {
+    "op10_embedding_near_dedup": op10_embedding_near_dedup,
     "op9_minhash_near_dedup": op9_minhash_near_dedup,
     "op5_line_dedup": op5_line_dedup,
 }
@@ -64,7 +69,24 @@ SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, m.c AS component_id, d.doc_id =
 FROM documents d JOIN m ON m.d = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_id
 """
 
+OP10_SQL = """
+WITH RECURSIVE v AS (
+  SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e, sqrt(list_inner_product(CAST(embedding AS DOUBLE[]), CAST(embedding AS DOUBLE[]))) AS n
+  FROM embeddings
+  WHERE label IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0
+    AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+e AS (
+  SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.e) = len(b.e)
+  WHERE list_inner_product(a.e, b.e) / (a.n * b.n) >= 0.93),
+n AS (SELECT a, count(*) AS n FROM e GROUP BY a),
+r AS (SELECT vec_id AS d, vec_id AS c FROM embeddings UNION SELECT r.d, e.b FROM r JOIN e ON r.c = e.a),
+m AS (SELECT d, min(c) AS c FROM r GROUP BY d)
+SELECT x.vec_id, coalesce(n.n, 0) AS n_links, m.c AS component_id, x.vec_id = m.c AS kept
+FROM embeddings x JOIN m ON m.d = x.vec_id LEFT JOIN n ON n.a = x.vec_id
+"""
+
 ORACLES = {
+    "op10_embedding_near_dedup": OP10_SQL,
     "op9_minhash_near_dedup": OP9_SQL,
     "op5_line_dedup": OP5_SQL,
 }
