@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphsum.llm import embeddings, line_dedup, minhash
+from graphsum.llm import embeddings, license_scan, line_dedup, minhash
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -23,7 +23,12 @@ def op10_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embeddings.near_duplicates(_read(spark, sf_dir, "embeddings"))
 
 
+def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.license_scan(_read(spark, sf_dir, "documents"))
+
+
 QUERIES = {
+    "op2_license_scan": op2_license_scan,
     "op10_embedding_near_dedup": op10_embedding_near_dedup,
     "op9_minhash_near_dedup": op9_minhash_near_dedup,
     "op5_line_dedup": op5_line_dedup,
@@ -85,7 +90,32 @@ SELECT x.vec_id, coalesce(n.n, 0) AS n_links, m.c AS component_id, x.vec_id = m.
 FROM embeddings x JOIN m ON m.d = x.vec_id LEFT JOIN n ON n.a = x.vec_id
 """
 
+_TEMPLATE_ROWS = ", ".join(f"('{t['label']}', {t['base']}, {t['words']!r}, {t['phrase']!r}, {t['need']})" for t in license_scan.templates())
+
+OP2_SQL = f"""
+WITH t(label, base, ws, phrase, need) AS (VALUES {_TEMPLATE_ROWS}),
+d AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), {AZ}), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') AS w FROM documents),
+p AS (
+  SELECT d.doc_id, t.label, i - 1 AS s FROM d, t, unnest(range(1, len(w) + 1)) AS u(i)
+  WHERE t.base AND w[i] = phrase[1] AND w[i:i + len(phrase) - 1] = phrase),
+b AS (SELECT doc_id, list_distinct(w[s + 1:s + {license_scan.BLOCK}]) AS held FROM d, unnest(range(0, len(w), {license_scan.STEP})) AS u(s)),
+h AS (
+  SELECT doc_id, label, len(list_intersect(held, ws)) / len(ws) AS c FROM b, t
+  WHERE NOT t.base AND len(list_intersect(held, ws)) >= need),
+pp AS (SELECT doc_id, count(*) AS n, min(s) AS lo, max(s) AS hi, string_agg(DISTINCT label, ',' ORDER BY label) AS ls FROM p GROUP BY doc_id),
+al AS (
+  SELECT doc_id, string_agg(DISTINCT label, ',' ORDER BY label) AS ls
+  FROM (SELECT doc_id, label FROM p UNION SELECT doc_id, label FROM h) GROUP BY doc_id),
+hh AS (SELECT doc_id, max(c) AS c FROM h GROUP BY doc_id)
+SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(pp.n, 0) AS n_base, pp.lo AS first_word, pp.hi AS last_word,
+       coalesce(pp.ls, '') AS base_labels, coalesce(al.ls, '') AS labels,
+       CASE WHEN pp.n > 0 THEN 1.0::DOUBLE ELSE coalesce(hh.c, 0.0)::DOUBLE END AS score
+FROM d LEFT JOIN pp USING (doc_id) LEFT JOIN al USING (doc_id) LEFT JOIN hh USING (doc_id)
+"""
+
 ORACLES = {
+    "op2_license_scan": OP2_SQL,
     "op10_embedding_near_dedup": OP10_SQL,
     "op9_minhash_near_dedup": OP9_SQL,
     "op5_line_dedup": OP5_SQL,
