@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphsum.llm import embeddings, license_scan, line_dedup, minhash
+from graphsum.llm import embeddings, license_scan, line_dedup, minhash, pieces
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -27,7 +27,12 @@ def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.license_scan(_read(spark, sf_dir, "documents"))
 
 
+def op1_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pieces.encode(_read(spark, sf_dir, "documents"), keep_ids=False)
+
+
 QUERIES = {
+    "op1_sentencepiece": op1_sentencepiece,
     "op2_license_scan": op2_license_scan,
     "op10_embedding_near_dedup": op10_embedding_near_dedup,
     "op9_minhash_near_dedup": op9_minhash_near_dedup,
