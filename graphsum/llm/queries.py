@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphsum.llm import embeddings, license_scan, line_dedup, minhash, pieces
+from graphsum.llm import decontaminate, embeddings, license_scan, line_dedup, minhash, pieces
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -31,7 +31,12 @@ def op1_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pieces.encode(_read(spark, sf_dir, "documents"), keep_ids=False)
 
 
+def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.leaks(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"))
+
+
 QUERIES = {
+    "op4_decontamination": op4_decontamination,
     "op1_sentencepiece": op1_sentencepiece,
     "op2_license_scan": op2_license_scan,
     "op10_embedding_near_dedup": op10_embedding_near_dedup,
