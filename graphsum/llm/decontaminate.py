@@ -30,6 +30,7 @@ from pyspark.sql import functions as F
 
 from graphsum.llm.pieces import bounded
 from graphsum.sources.scratch import Scratch
+from graphsum.sources.shared import Shared
 
 WINDOW = 8
 LITERALS = 5
@@ -182,7 +183,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, literals:
     n = theirs.select("h").distinct().count()
     only = None
     if n <= filter_windows:
-        only = spark.sparkContext.broadcast(np.sort(theirs.select("h").distinct().toPandas()["h"].to_numpy(np.int64)))
+        only = Shared(spark, np.sort(theirs.select("h").distinct().toPandas()["h"].to_numpy(np.int64)))
     ours = docs.mapInArrow(_windower("doc_id", window, literals, only, short), schema.format("doc_id"))
     counts = theirs.groupBy("item_id").agg(F.count(F.lit(1)).alias("of"))
     hits = ours.select("doc_id", "h").distinct().join(theirs.select("item_id", "h", "start"), "h").select("doc_id", "item_id", "start").distinct()

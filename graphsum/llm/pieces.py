@@ -27,6 +27,8 @@ import sentencepiece
 import xxhash
 from pyspark.sql import DataFrame
 
+from graphsum.sources.shared import Shared
+
 #: Where the public vocabulary files are; a parameter of every function that needs one.
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 ALPHA = 0.5
@@ -321,7 +323,7 @@ def _encoder(shared, alpha: float, seed: int, key: str, keep_ids: bool, decode:
 def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str = MODEL, alpha: float = ALPHA, seed: int = SEED, keep_ids: bool = True, decode: bool = True) -> DataFrame:
     """``key, n_pieces, ids_sha256, lossless[, ids]`` per row; ``ids_sha256`` is over the ids as little-endian 32-bit integers,
     ``lossless`` says that decoding gave the text back."""
-    shared = docs.sparkSession.sparkContext.broadcast(Pieces(model))
+    shared = Shared(docs.sparkSession, Pieces(model))
     rows = docs.select(key, text)
     schema = f"{key} {rows.dtypes[0][1]}, n_pieces long, ids_sha256 string, lossless boolean" + ", ids array<int>" * keep_ids
     return rows.mapInArrow(_encoder(shared, alpha, seed, key, keep_ids, decode), schema)
@@ -329,7 +331,7 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str
 
 def decode(encoded: DataFrame, key: str = "doc_id", ids: str = "ids", model: str = MODEL) -> DataFrame:
     """``key, text`` of rows that hold piece ids (null ids: null text)."""
-    shared = encoded.sparkSession.sparkContext.broadcast(Pieces(model))
+    shared = Shared(encoded.sparkSession, Pieces(model))
     rows = encoded.select(key, ids)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

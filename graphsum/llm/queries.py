@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphsum.llm import decontaminate, embeddings, license_scan, line_dedup, minhash, pieces
+from graphsum.llm import decontaminate, embeddings, language, license_scan, line_dedup, minhash, pieces, quality, urls
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -35,7 +35,24 @@ def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.leaks(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"))
 
 
+def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents")
+    return language.identify(docs, language.fit(docs))
+
+
+def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents")
+    return quality.score(docs, quality.fit(docs, _read(spark, sf_dir, "labels")))
+
+
+def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.judge(_read(spark, sf_dir, "pages"))
+
+
 QUERIES = {
+    "op3_quality_classifier": op3_quality_classifier,
+    "op8_url_filter": op8_url_filter,
+    "op7_language_id": op7_language_id,
     "op4_decontamination": op4_decontamination,
     "op1_sentencepiece": op1_sentencepiece,
     "op2_license_scan": op2_license_scan,
