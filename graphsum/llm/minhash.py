@@ -9,9 +9,10 @@
    with P(fewer shared retained values | Jaccard = threshold) <= ``miss``.
 3. Each list pairs its classes with its most central member only; union-sketch estimation filters,
    exact Jaccard on the full sets verifies, and the links give first components.
-4. Exactness without all pairs of a group: only lists that still hold several components go on,
-   and only pairs across components whose size bound and private-shingle bound (shingles that no
-   other remaining class holds cannot be shared) allow the threshold are formed, estimated and verified.
+4. Exactness without all pairs of a group: only classes of lists that still hold several components go on.
+   Their full sets are ordered by frequency among them, rare first, and pairs across components are formed at a
+   shared shingle only if both positions leave room for the overlap that the threshold asks for; copies
+   with edits of their own do not meet at what the whole group shares. Estimate and verify as before.
 5. Components of all links, by star contraction.
 
 No list, bucket or candidate set is capped.
@@ -174,15 +175,19 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, k: int =
     now = scratch.save(now.withColumn("c", F.coalesce("component", "class_id")).select("v", "class_id", "s1", "n", "c"), "now")
     mixed = scratch.save(now.groupBy("v").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("v"), "mixed")
     rest = scratch.save(now.join(mixed, "v"), "rest")
-    members = rest.select("class_id").distinct()
-    own = sets.join(members, "class_id", "left_semi").select("class_id", "s1", F.explode("h").alias("w"))
-    private = own.groupBy("w").agg(F.count(F.lit(1)).alias("c"), F.min("class_id").alias("class_id"), F.min("s1").alias("s1")).where("c = 1").groupBy("class_id", "s1").agg(F.count(F.lit(1)).alias("private"))
-    private = scratch.save(private, "private")
-    rest = scratch.save(rest.join(private, ["class_id", "s1"], "left").withColumn("open", F.col("n") - F.coalesce("private", F.lit(0))).where(F.col("open") * 100 >= F.col("n") * percent).select("v", "class_id", "n", "c", "open"), "open")
-    x, y = rest.alias("x"), rest.alias("y")
-    most = F.least("x.open", "y.open")
-    possible = (F.col("x.class_id") < F.col("y.class_id")) & (F.col("x.c") != F.col("y.c")) & (most * 100 >= (F.col("x.n") + F.col("y.n") - most) * percent)
-    across = x.join(y, (F.col("x.v") == F.col("y.v")) & possible).select(F.col("x.class_id").alias("a"), F.col("y.class_id").alias("b")).distinct()
+    members = rest.select("class_id", "c").distinct()
+    own = scratch.save(sets.join(members, "class_id").select("class_id", "s1", "n", "c", F.explode("h").alias("w")), "own")
+    held = scratch.save(own.groupBy("w").agg(F.count(F.lit(1)).alias("df"), F.min("class_id").alias("class_id"), F.min("s1").alias("s1")), "held")
+    private = held.where("df = 1").groupBy("class_id", "s1").agg(F.count(F.lit(1)).alias("private"))
+    ranked = own.join(held.where("df > 1").select("w", "df"), "w").withColumn("rank", F.row_number().over(by_class.orderBy("df", "w")))
+    ranked = ranked.join(private, ["class_id", "s1"], "left").withColumn("left", F.col("n") - F.coalesce("private", F.lit(0)) - F.col("rank") + 1)
+    ranked = scratch.save(ranked.where(F.col("left") * 100 >= F.col("n") * percent).select("w", "class_id", "n", "c", "left"), "ranked")
+    scratch.drop(own, held)
+    x, y = ranked.alias("x"), ranked.alias("y")
+    near = F.least("x.n", "y.n") * 100 >= F.greatest("x.n", "y.n") * percent
+    room = F.least("x.left", "y.left") * (100 + percent) >= (F.col("x.n") + F.col("y.n")) * percent
+    possible = (F.col("x.class_id") < F.col("y.class_id")) & (F.col("x.c") != F.col("y.c")) & near & room
+    across = x.join(y, (F.col("x.w") == F.col("y.w")) & possible).select(F.col("x.class_id").alias("a"), F.col("y.class_id").alias("b")).distinct()
     tried = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     across = scratch.save(across.join(tried, ["a", "b"], "left_anti"), "across")
     more = _candidates_to_links(across, reps, sets, scratch, k, percent, s)
@@ -193,7 +198,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, k: int =
     same = named.join(twice, "doc_id").select("a", F.col("class_id").alias("b"))
     components = connected_components(first.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(more).unionByName(same), scratch)
     components = scratch.save(components, "components")
-    scratch.drop(sets, reps, listed, now, rest, signed)
+    scratch.drop(sets, reps, listed, now, rest, ranked)
     out = named.join(components.select(F.col("id").alias("class_id"), "component"), "class_id", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "class_id", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))

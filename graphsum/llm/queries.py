@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphsum.llm import decontaminate, embeddings, language, license_scan, line_dedup, minhash, pieces, quality, urls
+import corpus_pipeline
+from graphsum.llm import chat, decontaminate, embeddings, language, license_scan, line_dedup, minhash, pieces, quality, urls
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -49,7 +50,13 @@ def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.judge(_read(spark, sf_dir, "pages"))
 
 
+def op6_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.format_chats(_read(spark, sf_dir, "conversations"))
+
+
 QUERIES = {
+    "pipeline": corpus_pipeline.run,
+    "op6_chat_format": op6_chat_format,
     "op3_quality_classifier": op3_quality_classifier,
     "op8_url_filter": op8_url_filter,
     "op7_language_id": op7_language_id,
