@@ -41,7 +41,7 @@ TOKEN_CACHE = 200_000
 #: Units that are replaced after a number.
 UNITS = frozenset("% mm cm m km in ft mi mg g kg t ml l oz lb lbs s sec min h hr hrs ms hz khz mhz ghz kb mb gb tb w kw kwh v a usd eur gbp dollars euros meters metres kilometers kilometres grams kilograms liters litres seconds minutes hours days weeks months years miles feet inches pounds percent degrees".split())
 NUMBER, UNIT, NAME = "\x01num", "\x01unit", "\x01name"
-_TOKENS = re.compile(r"\d+(?:[.,:/]\d+)*|[^\W\d_]+(?:['’][^\W\d_]+)*|[.!?\n]|[%]").findall
+_TOKENS = re.compile(r"[^\W\d_]+(?:['’][^\W\d_]+)*|[.!?\n]|\d+(?:[.,:/]\d+)*|%").findall
 _ENDS = frozenset(".!?\n")
 
 
@@ -70,6 +70,31 @@ def canonical(text: str | None) -> tuple[list[str], list[str]]:
     return tokens, values
 
 
+def template(text: str | None) -> list[str]:
+    """The tokens of ``canonical`` without the values; most words are lower case already and take the first branch."""
+    out, opening, number = [], True, False
+    add = out.append
+    for x in _TOKENS(text or ""):
+        if x.islower():
+            add(UNIT if number and x in UNITS else x)
+        elif x in _ENDS:
+            opening, number = True, False
+            continue
+        elif x == "%":
+            if not number:
+                continue
+            add(UNIT)
+        elif x[0].isdigit():
+            add(NUMBER)
+            opening, number = False, True
+            continue
+        else:
+            low = x.lower()
+            add(UNIT if number and low in UNITS else NAME if low != x and not opening and x[0].isupper() else low)
+        opening = number = False
+    return out
+
+
 class _TokenHashes(dict):
     def __missing__(self, token: str) -> int:
         if len(self) >= TOKEN_CACHE:
@@ -85,7 +110,8 @@ def windows(tokens: list[str], size: int, literals: int, cache: dict) -> tuple[n
     size = min(size, len(tokens))
     h = np.fromiter(map(cache.__getitem__, tokens), np.uint64, len(tokens))
     n = len(tokens) - size + 1
-    literal = np.cumsum(np.r_[0, np.fromiter((x[0] != "\x01" for x in tokens), np.int64, len(tokens))])
+    literal = np.zeros(len(tokens) + 1, np.int64)
+    np.cumsum((h != cache[NUMBER]) & (h != cache[UNIT]) & (h != cache[NAME]), out=literal[1:])
     out = np.full(n, size, np.uint64)
     with np.errstate(over="ignore"):
         for i in range(size):
@@ -100,15 +126,21 @@ def _windower(key: str, size: int, literals: int, only, short_sizes: list[int]):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache, wanted = _TokenHashes(), None if only is None else only.value
+        if wanted is not None:
+            low = np.zeros(1 << 20, bool)
+            low[wanted & ((1 << 20) - 1)] = True
         for batch in batches:
             for part in bounded(batch, GROUP_CHARS):
                 keys, hashes, starts, n_tokens = [], [], [], []
                 for k, x in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    tokens, _ = canonical(x)
+                    tokens = template(x)
                     for s in [size, *short_sizes]:
                         if s != size and len(tokens) <= s:
                             continue
                         h, at = windows(tokens, s, literals, cache)
+                        if wanted is not None and len(h):
+                            maybe = low[h & ((1 << 20) - 1)]
+                            h, at = h[maybe], at[maybe]
                         if wanted is not None and len(h):
                             i = np.minimum(np.searchsorted(wanted, h), max(0, len(wanted) - 1))
                             hit = wanted[i] == h if len(wanted) else np.zeros(len(h), bool)
