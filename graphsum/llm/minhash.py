@@ -35,10 +35,12 @@ from pyspark.sql import functions as F
 
 from graphsum.llm.components import connected_components
 from graphsum.sources.scratch import Scratch
+from graphsum.sources.shared import Shared
 
 K = 64
 MISS = 1e-9
 WORD_CACHE = 200_000
+BITS = 1 << 24
 
 
 class _WordHashes(dict):
@@ -76,12 +78,18 @@ def _list_column(parts: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(parts) if parts else np.empty(0, np.int64)))
 
 
-def _signer(words: int, limit: int | None):
-    """mapInArrow body over (doc_id, text): the set's size, its 128-bit name and its first ``limit`` hashes (all if None)."""
+def _signer(words: int, limit: int | None, bitmap: Shared | None = None):
+    """mapInArrow body over (doc_id, text[, bit]): the set's size, its 128-bit name and its first ``limit`` hashes (all if None).
+
+    With a ``bitmap``, rows whose ``bit`` is not set are left out.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = _WordHashes()
         for batch in batches:
+            if bitmap is not None:
+                bit = np.asarray(batch.column(2)).astype(np.uint64)
+                batch = batch.filter(pa.array((bitmap.value[bit >> np.uint64(6)] >> (bit & np.uint64(63)) & np.uint64(1)).astype(bool)))
             for at in range(0, batch.num_rows, 1000):
                 part = batch.slice(at, 1000)
                 n, s1, s2, kept = [], [], [], []
@@ -100,6 +108,18 @@ def _signer(words: int, limit: int | None):
 SIGNED = "doc_id long, n long, s1 long, s2 long, h array<long>"
 
 
+def _bit(c: str):
+    return F.pmod(F.xxhash64(c), F.lit(BITS))
+
+
+def _bitmap(ids: DataFrame) -> Shared:
+    """A bitmap of ``BITS`` bits in which those of the given doc_ids are set: of one size however many they are."""
+    words = ids.select(_bit("doc_id").alias("b")).groupBy(F.shiftright("b", 6).alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(b & 63 as int))")).alias("x")).toPandas()
+    out = np.zeros(BITS >> 6, np.int64)
+    out[words["w"].to_numpy(np.int64)] = words["x"].to_numpy(np.int64)
+    return Shared(ids.sparkSession, out.view(np.uint64))
+
+
 def least_shared(k: int, threshold: float, miss: float = MISS) -> int:
     """Largest s with P(Binomial(k, threshold) < s) <= miss; sampling without replacement is tighter still."""
     below, s = 0.0, 0
@@ -164,7 +184,9 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, k: int =
     pairs = scratch.save(listed.join(pivots, "v").where((F.col("class_id") != F.col("b")) & close).select(F.col("class_id").alias("a"), "b").distinct(), "pairs")
     meeting = listed.join(pivots.select("v"), "v", "left_semi").select("class_id").distinct()
     chosen = scratch.save(meeting.join(reps.select("class_id", "s1", "s2"), "class_id"), "chosen")
-    again = docs.join(chosen.select(F.col("class_id").alias("doc_id")), "doc_id", "left_semi").mapInArrow(_signer(words, None), SIGNED)
+    # The texts are read again and not shuffled: a bitmap of fixed size leaves few others in, the join with ``chosen`` none.
+    bitmap = _bitmap(chosen.select(F.col("class_id").alias("doc_id")))
+    again = docs.where("doc_id is not null").withColumn("bit", _bit("doc_id")).mapInArrow(_signer(words, None, bitmap), SIGNED)
     sets = again.withColumnRenamed("doc_id", "class_id").join(chosen, ["class_id", "s1", "s2"], "left_semi")
     sets = scratch.save(sets.select("class_id", "s1", "n", "h"), "sets")
     links = _candidates_to_links(pairs, reps, sets, scratch, k, percent, s)
