@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
-MODULES = ("build_queries", "maintain_queries", "path_queries", "surface_queries")
+MODULES = ("build_queries", "maintain_queries", "path_queries", "surface_queries", "workload_queries")
 
 
 def register(name: str, query: Callable[[SparkSession, str], DataFrame], sql: str | None = None) -> None:
