@@ -43,8 +43,7 @@ class Scratch:
         """Write ``df`` once and return a frame that reads it back."""
         at, w = self.path(name), df.write
         (w.partitionBy(*partition_by) if partition_by else w).parquet(at)
-        schema = df.schema if not partition_by else None
-        back = (self.spark.read.schema(schema) if schema else self.spark.read).parquet(at)
+        back = self.spark.read.schema(df.schema).parquet(at)
         self._paths[id(back)] = at
         back._scratch_path = at
         return back
