@@ -27,6 +27,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from graphsum.functions.sampling import smallest_by_hash
 from graphsum.sources.scratch import Scratch
 from graphsum.sources.shared import Shared
 
@@ -192,8 +193,8 @@ def lines_of(turns: DataFrame, scratch: Scratch, block_lines: int = BLOCK_LINES)
 
 def fit(turns: DataFrame, sample_conversations: int = SAMPLE_CONVERSATIONS, sample_rows: int = SAMPLE_ROWS) -> RoleModel:
     known = turns.where(F.col("role").isin(*ROLES) & F.col("conv_id").isNotNull())
-    ids = known.select("conv_id").distinct().orderBy(F.xxhash64("conv_id"), "conv_id").limit(sample_conversations)
-    rows = known.join(F.broadcast(ids), "conv_id").orderBy(F.xxhash64("conv_id"), "conv_id", "turn", "role", "text").limit(sample_rows)
+    ids = smallest_by_hash(known.select("conv_id").distinct(), ["conv_id"], sample_conversations)
+    rows = smallest_by_hash(known.join(F.broadcast(ids), "conv_id").select("conv_id", "turn", "role", "text"), ["conv_id", "turn", "role", "text"], sample_rows)
 
     def count(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:

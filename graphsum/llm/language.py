@@ -23,6 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from graphsum.functions.sampling import smallest_by_hash
 from graphsum.llm.pieces import bounded
 from graphsum.sources.shared import Shared
 
@@ -134,8 +135,11 @@ def fit(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Hierarchy | None:
         return None
     share, parts = max(1, sample_rows // len(langs)), []
     for lang in langs:
-        few = rows.where(F.col("lang") == lang).orderBy(F.xxhash64("doc_id"), "doc_id").limit(share)
-        parts += few.select("text", "lang").mapInArrow(_described, "lang string, x binary").collect()
+        few = rows.where(F.col("lang") == lang).select("doc_id")
+        few = smallest_by_hash(few, ["doc_id"], share).distinct().withColumnRenamed("doc_id", "_chosen")
+        chosen = rows.where(F.col("lang") == lang).join(F.broadcast(few), F.col("doc_id") == F.col("_chosen"), "left_semi")
+        parts += chosen.select("text", "lang").mapInArrow(_described, "lang string, x binary").collect()
+    parts = sorted(parts, key=lambda r: (r["lang"], bytes(r["x"])))[: 2 * sample_rows]
     return Hierarchy(np.array([np.frombuffer(r["x"], np.float32) for r in parts], np.float64), [r["lang"] for r in parts]) if parts else None
 
 

@@ -10,7 +10,8 @@ found first is the smallest one, so the result equals a global computation for a
 Defined cases: a null or empty text is one empty line; lines whose key has fewer than
 ``min_chars`` code points are never dropped; rows that share a doc_id are one document for
 ownership; rows with a null doc_id own nothing and lose nothing; an empty table gives an empty
-result. Extra columns of the input are ignored by ``line_dedup`` and kept by ``dedup_documents``.
+result. Extra columns of the input are ignored by ``line_dedup`` and kept by ``dedup_documents``, whatever their names (``n_lines`` and
+``n_dropped`` are replaced).
 """
 
 from __future__ import annotations
@@ -150,11 +151,12 @@ def dedup_documents(docs: DataFrame, min_chars: int = MIN_CHARS, batches: int =
     """``docs`` with its text reduced to the kept lines, plus ``n_lines`` and ``n_dropped``."""
     scratch = scratch or Scratch(docs.sparkSession, "lines")
     gone = dropped_positions(docs, scratch, min_chars, batches, fanout).select(F.col("doc_id").alias("_d"), F.col("th").alias("_th"), F.col("gone").alias("_gone"))
-    joined = docs.withColumn("_k", F.xxhash64("text")).join(gone, (F.col("doc_id") == F.col("_d")) & (F.col("_k") == F.col("_th")), "left")
-    lines = kept_lines(F.col("text"), F.col("_gone"))
-    text = F.when(F.col("_gone").isNull(), F.col("text")).otherwise(F.array_join(lines, "\n"))
-    out = joined.withColumns({"n_lines": F.size(lines_of(F.col("text"))).cast("long"), "n_dropped": F.coalesce(F.size("_gone"), F.lit(0)).cast("long"), "_new": text})
-    return out.withColumn("text", F.col("_new")).drop("_k", "_d", "_th", "_gone", "_new")
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("_row"), F.col("doc_id").alias("_i"), F.xxhash64("text").alias("_k"))
+    joined = rows.join(gone, (F.col("_i") == F.col("_d")) & (F.col("_k") == F.col("_th")), "left")
+    old = F.col("_row")["text"]
+    text = F.when(F.col("_gone").isNull(), old).otherwise(F.array_join(kept_lines(old, F.col("_gone")), "\n"))
+    same = [(text if c == "text" else F.col("_row")[c]).alias(c) for c in docs.columns if c not in ("n_lines", "n_dropped")]
+    return joined.select(*same, F.size(lines_of(old)).cast("long").alias("n_lines"), F.coalesce(F.size("_gone"), F.lit(0)).cast("long").alias("n_dropped"))
 
 
 def line_dedup(docs: DataFrame, **options) -> DataFrame:

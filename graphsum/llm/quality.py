@@ -22,6 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from graphsum.functions.sampling import smallest_by_hash
 from graphsum.llm.pieces import bounded
 from graphsum.sources.shared import Shared
 
@@ -147,7 +148,7 @@ def _bags(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Attention:
     """``docs`` has doc_id and text, ``labels`` doc_id and quality (0 or 1; others are ignored)."""
     known = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", F.col("quality").cast("int").alias("quality"))
-    few = known.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(sample_rows)
+    few = smallest_by_hash(known, ["doc_id", "quality"], sample_rows)
     rows = docs.select("doc_id", "text").join(F.broadcast(few), "doc_id").select("text", "quality").mapInArrow(_bags, "bag binary, quality int").collect()
     rows = sorted(rows, key=lambda r: (bytes(r["bag"]), r["quality"]))[: 2 * sample_rows]
     bags = [np.frombuffer(r["bag"], np.float32).reshape(-1, WIDTH).astype(np.float64) for r in rows]

@@ -23,13 +23,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from graphsum.functions.sampling import smallest_by_hash
 from graphsum.functions.text import ascii_lower
 from graphsum.sources.shared import Shared
 
 #: The rules (host/path) of the registered query.
 RULES = {"net/": "block", "example.net/en/": "allow", "example.com/de/": "block", "org/fr/": "allow"}
 SAMPLE_ROWS = 20_000
-TREES, DEPTH, RATE, BINS, LEAF = 60, 3, 0.2, 32, 20
+TREES, DEPTH, RATE, BINS, LEAF = 60, 3, 0.2, 32, 5
 PRIOR = 10.0
 MAX_TOKENS = 4_096
 
@@ -163,12 +164,12 @@ def fit(rows: DataFrame, rules: dict[str, str], labelled: DataFrame | None = Non
         train = rows.where("rule is not null").withColumn("verdict", verdict)
     else:
         train = parsed(labelled.withColumn("page_id", F.lit(None).cast("long")), {}).join(labelled.select("url", "verdict").distinct(), "url")
-    few = train.where(F.col("verdict").isin("allow", "block")).orderBy(F.xxhash64("url"), "url", "verdict").select("url", "host", "path", "verdict").limit(sample_rows).collect()
+    few = smallest_by_hash(train.where(F.col("verdict").isin("allow", "block")).select("url", "host", "path", "verdict"), ["url", "verdict"], sample_rows).collect()
     y = np.array([r["verdict"] == "block" for r in few], np.float64)
     triples = [(r["url"], r["host"], r["path"]) for r in few]
     features = Features.learn(triples, y)
-    x = np.array([features(*t) for t in triples]).reshape(len(triples), -1)
-    return features, BoostedTrees.fit(x if len(few) else np.zeros((0, len(features(None, "", "")))), y)
+    x = np.array([features(*t) for t in triples]) if triples else np.zeros((0, len(features(None, "", ""))))
+    return features, BoostedTrees.fit(x, y)
 
 
 def _judge(shared):
