@@ -81,6 +81,18 @@ def build_layered(g: DataGraph, k: int, scratch: Scratch, keep_intra: bool = Fal
     return LayeredSummary(k, levels, tuple(range(k + 1)) if keep_intra else (k,))
 
 
+def check_ids(g: DataGraph, s: LayeredSummary, scratch: Scratch) -> None:
+    """Fails loudly if two blocks share a 64-bit id: the levels are built again from salted labels, so the second ids are independent,
+    and a level is sound only if neither kind of id tells fewer blocks apart than both together."""
+    salted = DataGraph(g.nodes.select("oid", F.concat("label", F.lit("\x00salt")).alias("label")), g.edges)
+    twin = build_layered(salted, s.k, scratch).levels.select("oid", *(F.col(f"c{i}").alias(f"t{i}") for i in range(s.k + 1)))
+    both = s.levels.join(twin, "oid")
+    for i in range(s.k + 1):
+        n = both.agg(F.count_distinct(f"c{i}"), F.count_distinct(f"t{i}"), F.count_distinct(f"c{i}", f"t{i}")).first()
+        if len(set(n)) > 1:
+            raise RuntimeError(f"block ids collide at level {i}: {n[0]} and {n[1]} ids, {n[2]} pairs")
+
+
 def block_count(assign: DataFrame, block: str = "block") -> int:
     return assign.agg(F.count_distinct(block)).first()[0]
 

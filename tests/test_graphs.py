@@ -219,3 +219,26 @@ def test_pool_updates_are_disjoint(spark, sf):
     assert base.edges.join(pool, ["src", "dst"], "left_semi").isEmpty()
     up = U.ranked_updates(base, pool, 5).collect()
     assert len(up) == 10 and {r["op"] for r in up} == {"+", "-"}
+
+
+@pytest.mark.parametrize("batched", [True, False])
+def test_subgraph_added_and_deleted(spark, batched):
+    nodes, edges = {0: "ROOT", 1: "a", 2: "a", 3: "b"}, [(0, 1), (0, 2), (1, 3)]
+    sub_nodes, sub_edges = {10: "b", 11: "c", 12: "a"}, [(10, 11), (10, 12)]
+    cross = [(2, 10), (12, 3), (1, 11)]
+    s = Scratch(spark, "test")
+    g, sub = graph(spark, nodes, edges), graph(spark, sub_nodes, sub_edges)
+    c = spark.createDataFrame([(u, v, "ref") for u, v in cross], "src long, dst long, kind string")
+    root = spark.createDataFrame([(10,)], "oid long")
+    both, out = FU.add_subgraph(g, C.build_full(g, s).assign, sub, c, s, root, batched=batched)
+    assert as_dict(out) == partition(nodes | sub_nodes, edges + sub_edges + cross)
+    back, left = FU.delete_subgraph(both, out, root, s)
+    assert as_dict(left) == partition(nodes, edges) and back.edges.count() == len(edges)
+
+
+def test_colliding_ids_are_found(spark):
+    s, g = Scratch(spark, "test"), graph(spark, *INSERTION)
+    l = C.build_layered(g, 1, s)
+    C.check_ids(g, l, s)
+    with pytest.raises(RuntimeError):
+        C.check_ids(g, C.LayeredSummary(1, l.levels.withColumn("c1", F.lit(1).cast("long"))), s)
