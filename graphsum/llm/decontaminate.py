@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from graphsum.llm.pieces import bounded
 from graphsum.sources.scratch import Scratch
-from graphsum.sources.shared import Shared
+from graphsum.sources.shared import Shared, release_memory
 
 WINDOW = 8
 LITERALS = 5
@@ -152,6 +152,8 @@ def _windower(key: str, size: int, literals: int, only, short_sizes: list[int]):
                             n_tokens.append(np.full(len(h), len(tokens)))
                 if keys:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).astype(np.int64)) for x in (keys, hashes, starts, n_tokens)], [key, "h", "start", "n_tokens"])
+        del cache
+        release_memory()
 
     return run
 

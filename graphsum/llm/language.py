@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from graphsum.functions.sampling import smallest_by_hash
 from graphsum.llm.pieces import bounded
-from graphsum.sources.shared import Shared
+from graphsum.sources.shared import Shared, release_memory
 
 FOLDS = 5
 SAMPLE_ROWS = 3_000
@@ -155,6 +155,7 @@ def _judge(shared):
                     for i, p, s in zip(rows, *model.predict(np.array([made[i] for i in rows])), strict=True):
                         pred[i], score[i] = p, float(s)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(pred, pa.string()), pa.array(score, pa.float64())], ["doc_id", "lang_pred", "score"])
+        release_memory()
 
     return run
 

@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 from graphsum.llm.components import connected_components
 from graphsum.sources.scratch import Scratch
-from graphsum.sources.shared import Shared
+from graphsum.sources.shared import Shared, release_memory
 
 K = 64
 MISS = 1e-9
@@ -101,6 +101,8 @@ def _signer(words: int, limit: int | None, bitmap: Shared | None = None):
                     s2.append(int.from_bytes(d[8:], "big", signed=True))
                     kept.append(s[:limit])
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), _list_column(kept)], ["doc_id", "n", "s1", "s2", "h"])
+        del cache
+        release_memory()
 
     return run
 

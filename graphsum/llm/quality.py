@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from graphsum.functions.sampling import smallest_by_hash
 from graphsum.llm.pieces import bounded
-from graphsum.sources.shared import Shared
+from graphsum.sources.shared import Shared, release_memory
 
 FOLDS = 5
 SAMPLE_ROWS = 6_000
@@ -161,6 +161,7 @@ def _scorer(shared):
             for part in bounded(batch, GROUP_CHARS):
                 s = shared.value.score([describe(t) for t in part.column(1).to_pylist()])
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(s, pa.float64())], ["doc_id", "score"])
+        release_memory()
 
     return run
 
@@ -183,5 +184,6 @@ def keep_good(docs: DataFrame, model: Attention, threshold: float = THRESHOLD) -
             for part in bounded(pa.RecordBatch.from_arrays([pa.array(range(batch.num_rows)), text], ["i", "text"]), GROUP_CHARS):
                 s = shared.value.score([describe(t) for t in part.column(1).to_pylist()])
                 yield batch.take(part.column(0).filter(pa.array(s >= threshold)))
+        release_memory()
 
     return docs.mapInArrow(run, docs.schema)
