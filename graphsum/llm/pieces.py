@@ -27,7 +27,7 @@ import sentencepiece
 import xxhash
 from pyspark.sql import DataFrame
 
-from graphsum.sources.shared import Shared
+from graphsum.sources.shared import Shared, release_memory
 
 #: Where the public vocabulary files are; a parameter of every function that needs one.
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
@@ -36,6 +36,7 @@ SEED = 17
 RANK_SHIFT = 10.0
 MARK = "▁"
 SHORT = 48
+LEADING = 20
 #: Texts are sampled in groups of about so many characters.
 GROUP_CHARS = 1_500_000
 
@@ -117,10 +118,14 @@ class Sampler:
                 for c in p:
                     v = (v * int(_B) + ord(c) + 1) & 0xFFFFFFFFFFFFFFFF
                 h[k] = v
+            h *= _GOLDEN
         order = np.argsort(h)
         self.hashes, self.ids = h[order], np.fromiter(self.trie.values(), np.int32, len(h))[order]
         if (self.hashes[1:] == self.hashes[:-1]).any():
             raise ValueError("two pieces share a hash")
+        #: Where the hashes with given leading bits begin, and how many share them at most.
+        self.begins = np.searchsorted(self.hashes, np.arange(1 << LEADING, dtype=np.uint64) << np.uint64(64 - LEADING)).astype(np.int32)
+        self.crowd = int(np.bincount((self.hashes >> np.uint64(64 - LEADING)).astype(np.int64)).max())
         self.chunks = re.compile(r" *[^ \n]+|\n| +").findall
 
     def _arcs(self, chunks: list[str]):
@@ -134,8 +139,11 @@ class Sampler:
             while len(at):
                 h = h * _B + cp[at + length] + np.uint64(1)
                 length += 1
-                k = np.minimum(np.searchsorted(self.hashes, h), len(self.hashes) - 1)
-                hit = self.hashes[k] == h
+                mixed = h * _GOLDEN
+                k = np.minimum(self.begins[mixed >> np.uint64(64 - LEADING)], len(self.hashes) - 1)
+                for _ in range(self.crowd - 1):
+                    k += (self.hashes[k] < mixed) & (k < len(self.hashes) - 1)
+                hit = self.hashes[k] == mixed
                 at, h, i = at[hit], h[hit], self.ids[k[hit]]
                 piece = i >= 0
                 found.append((at[piece], np.full(piece.sum(), length), i[piece].astype(np.int64)))
@@ -182,7 +190,11 @@ class Sampler:
             g = group[which[live] * width + pos[live]]
             with np.errstate(over="ignore"):
                 u = _uniform(seeds[live] + np.uint64(step + 1) * np.uint64(0xD1B54A32D192ED03))
-            arc = np.clip(np.searchsorted(scale, g + u, "right"), new[g], last[g])
+            arc, end_of, want = new[g], last[g], g + u
+            open_ = np.arange(len(arc))
+            while len(open_):
+                open_ = open_[(scale[arc[open_]] <= want[open_]) & (arc[open_] < end_of[open_])]
+                arc[open_] += 1
             steps.append((live, arc))
             pos[live] = start[arc]
             live = live[pos[live] > 0]
@@ -316,6 +328,8 @@ def _encoder(shared, alpha: float, seed: int, key: str, keep_ids: bool, decode:
                     columns.append(pa.array(ids, pa.list_(pa.int32())))
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(columns, names)
+        del sampler, table
+        release_memory()
 
     return run
 
