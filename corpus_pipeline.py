@@ -38,7 +38,7 @@ def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def encoding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sampled piece ids of every document that is left."""
-    return pieces.encode(docs)
+    return pieces.encode(docs, group_chars=400_000)
 
 
 STAGES = [

@@ -310,11 +310,11 @@ def bounded(batch: pa.RecordBatch, chars: int) -> Iterator[pa.RecordBatch]:
         yield batch.slice(at)
 
 
-def _encoder(shared, alpha: float, seed: int, key: str, keep_ids: bool, decode: bool):
+def _encoder(shared, alpha: float, seed: int, key: str, keep_ids: bool, decode: bool, group_chars: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sampler, table = Sampler(shared.value, alpha, seed), shared.value.table()
         for batch in batches:
-            for part in bounded(batch, GROUP_CHARS):
+            for part in bounded(batch, group_chars):
                 n, ids, digests, back = [], [], [], []
                 texts = part.column(1).to_pylist()
                 for x, got in zip(texts, sampler.encode_many(texts, part.column(0).to_pylist()), strict=True):
@@ -334,13 +334,13 @@ def _encoder(shared, alpha: float, seed: int, key: str, keep_ids: bool, decode:
     return run
 
 
-def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str = MODEL, alpha: float = ALPHA, seed: int = SEED, keep_ids: bool = True, decode: bool = True) -> DataFrame:
+def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str = MODEL, alpha: float = ALPHA, seed: int = SEED, keep_ids: bool = True, decode: bool = True, group_chars: int = GROUP_CHARS) -> DataFrame:
     """``key, n_pieces, ids_sha256, lossless[, ids]`` per row; ``ids_sha256`` is over the ids as little-endian 32-bit integers,
-    ``lossless`` says that decoding gave the text back."""
+    ``lossless`` says that decoding gave the text back. ``group_chars`` trades a worker's memory for time; results do not depend on it."""
     shared = Shared(docs.sparkSession, Pieces(model))
     rows = docs.select(key, text)
     schema = f"{key} {rows.dtypes[0][1]}, n_pieces long, ids_sha256 string, lossless boolean" + ", ids array<int>" * keep_ids
-    return rows.mapInArrow(_encoder(shared, alpha, seed, key, keep_ids, decode), schema)
+    return rows.mapInArrow(_encoder(shared, alpha, seed, key, keep_ids, decode, group_chars), schema)
 
 
 def decode(encoded: DataFrame, key: str = "doc_id", ids: str = "ids", model: str = MODEL) -> DataFrame:
