@@ -11,8 +11,13 @@ windows are matched consistently along one alignment of the text, verbatim or re
 The benchmark's window hashes are sent to the tasks as a filter only while they number ``FILTER_WINDOWS`` at most; beyond that
 all windows go to the join, which Spark shuffles. The result is the same.
 
-Defined cases: null, empty and word-less texts match nothing; items shorter than a window use their whole token sequence as
-one window, if it has ``LITERALS`` literal tokens (otherwise they can match nothing); rows that share a doc_id count as
+Items with fewer than ``FEW`` such windows (names and numbers, all capitals, a few words, scripts without spaces) are also searched
+by their surface: windows of ``surface`` tokens, joined and aligned in the same way, so that verbatim copies of every item with a
+visible character are found. From ``FEW`` on the template windows are enough for that: what stands around a copy can change only its first
+and last token, hence two windows. Templates of such items are not found re-parameterised where they have no window.
+
+Defined cases: null, empty and blank texts match nothing; items shorter than a window use their whole token sequence as
+one window, so an item of one word is found in every document that has the word; rows that share a doc_id count as
 one document; rows with a null doc_id or item_id are not searched.
 """
 
@@ -35,6 +40,7 @@ from graphsum.sources.shared import Shared, release_memory
 WINDOW = 8
 LITERALS = 5
 SHARE = 0.5
+FEW = 4
 FILTER_WINDOWS = 2_000_000
 GROUP_CHARS = 2_000_000
 TOKEN_CACHE = 200_000
@@ -43,6 +49,9 @@ UNITS = frozenset("% mm cm m km in ft mi mg g kg t ml l oz lb lbs s sec min h hr
 NUMBER, UNIT, NAME = "\x01num", "\x01unit", "\x01name"
 _TOKENS = re.compile(r"[^\W\d_]+(?:['’][^\W\d_]+)*|[.!?\n]|\d+(?:[.,:/]\d+)*|%").findall
 _ENDS = frozenset(".!?\n")
+#: Scripts without spaces (Thai, Lao, Myanmar, Khmer, kana, Han): each letter is a surface token.
+_UNSPACED = "\u0e00-\u0eff\u1000-\u109f\u1780-\u17ff\u3005-\u3007\u3040-\u30ff\u31f0-\u31ff\u3400-\u4dbf\u4e00-\u9fff\uf900-\ufaff\U00020000-\U0003ffff"
+_SURFACE = re.compile(rf"[{_UNSPACED}]|[^\W\d_{_UNSPACED}]+|\d+|[^\s\x01]").findall
 
 
 def canonical(text: str | None) -> tuple[list[str], list[str]]:
@@ -95,6 +104,11 @@ def template(text: str | None) -> list[str]:
     return out
 
 
+def surface(text: str | None) -> list[str]:
+    """Lower-cased words, numbers, letters of unspaced scripts and single symbols, in order."""
+    return [x.lower() for x in _SURFACE(text or "")]
+
+
 class _TokenHashes(dict):
     def __missing__(self, token: str) -> int:
         if len(self) >= TOKEN_CACHE:
@@ -121,7 +135,7 @@ def windows(tokens: list[str], size: int, literals: int, cache: dict) -> tuple[n
     return out[ok].view(np.int64), ok
 
 
-def _windower(key: str, size: int, literals: int, only, short_sizes: list[int]):
+def _windower(key: str, size: int, literals: int, only, short_sizes: list[int], words=template):
     """mapInArrow body: (key, h, start) of all windows, or of those in ``only``; sizes below ``size`` serve short items."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -133,7 +147,7 @@ def _windower(key: str, size: int, literals: int, only, short_sizes: list[int]):
             for part in bounded(batch, GROUP_CHARS):
                 keys, hashes, starts, n_tokens = [], [], [], []
                 for k, x in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    tokens = template(x)
+                    tokens = words(x)
                     for s in [size, *short_sizes]:
                         if s != size and len(tokens) <= s:
                             continue
@@ -158,7 +172,7 @@ def _windower(key: str, size: int, literals: int, only, short_sizes: list[int]):
     return run
 
 
-def _consistent(size: int, literals: int, share: float):
+def _consistent(size: int, literals: int, share: float, parse=canonical):
     """mapInPandas body over (doc_id, text, item_id, item): the consistently matched share of the item's windows."""
 
     def judge(doc, item, cache) -> tuple[int, int, int]:
@@ -195,9 +209,9 @@ def _consistent(size: int, literals: int, share: float):
             rows = []
             for doc_id, part in frame.groupby("doc_id", sort=False):
                 for text, same in part.groupby("text", sort=False):
-                    doc = canonical(text)
+                    doc = parse(text)
                     for item_id, item in zip(same["item_id"], same["item"], strict=True):
-                        got, of, changed = judge(doc, canonical(item), cache)
+                        got, of, changed = judge(doc, parse(item), cache)
                         if of and got >= share * of:
                             rows.append((doc_id, item_id, got, of, got / of, changed == 0))
             yield pd.DataFrame(rows, columns=["doc_id", "item_id", "n_matched", "n_windows", "share", "verbatim"]).astype({"doc_id": "int64", "item_id": "int64"})
@@ -205,27 +219,56 @@ def _consistent(size: int, literals: int, share: float):
     return run
 
 
-def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, literals: int = LITERALS, share: float = SHARE, filter_windows: int = FILTER_WINDOWS, scratch: Scratch | None = None) -> DataFrame:
-    """One row per leaked pair: ``doc_id, item_id, n_matched, n_windows, share, verbatim``."""
+def _few_windows(size: int, literals: int):
+    """mapInPandas body: the items with fewer than ``FEW`` template windows."""
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        cache = _TokenHashes()
+        for frame in frames:
+            yield frame[[len(windows(template(x), size, literals, cache)[0]) < FEW for x in frame["text"]]]
+
+    return run
+
+
+def _surface_twice(text: str | None) -> tuple[list[str], list[str]]:
+    tokens = surface(text)
+    return tokens, tokens
+
+
+def _search(docs: DataFrame, items: DataFrame, window: int, literals: int, share: float, filter_windows: int, scratch: Scratch, name: str, words, parse) -> DataFrame:
+    """Pairs found by the windows of ``words``; ``parse`` gives these tokens with their values."""
     spark = docs.sparkSession
-    scratch = scratch or Scratch(spark, "leaks")
-    docs = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), "text")
-    items = benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("long"), "text")
     schema = "{} long, h long, start long, n_tokens long"
-    theirs = scratch.save(items.mapInArrow(_windower("item_id", window, literals, None, []), schema.format("item_id")), "items")
+    theirs = scratch.save(items.mapInArrow(_windower("item_id", window, literals, None, [], words), schema.format("item_id")), f"{name}items")
     short = sorted({r["n_tokens"] for r in theirs.where(F.col("n_tokens") < window).select("n_tokens").distinct().collect()})
     n = theirs.select("h").distinct().count()
     only = None
     if n <= filter_windows:
         only = Shared(spark, np.sort(theirs.select("h").distinct().toPandas()["h"].to_numpy(np.int64)))
-    ours = docs.mapInArrow(_windower("doc_id", window, literals, only, short), schema.format("doc_id"))
+    ours = docs.mapInArrow(_windower("doc_id", window, literals, only, short, words), schema.format("doc_id"))
     counts = theirs.groupBy("item_id").agg(F.count(F.lit(1)).alias("of"))
     hits = ours.select("doc_id", "h").distinct().join(theirs.select("item_id", "h", "start"), "h").select("doc_id", "item_id", "start").distinct()
     pairs = hits.groupBy("doc_id", "item_id").agg(F.count(F.lit(1)).alias("got")).join(counts, "item_id").where(F.col("got") >= F.col("of") * share)
-    pairs = scratch.save(pairs.select("doc_id", "item_id"), "pairs")
+    pairs = scratch.save(pairs.select("doc_id", "item_id"), f"{name}pairs")
     texts = docs.join(pairs.select("doc_id").distinct(), "doc_id", "left_semi").join(pairs, "doc_id").join(items.withColumnRenamed("text", "item"), "item_id")
-    found = texts.select("doc_id", "text", "item_id", "item").mapInPandas(_consistent(window, literals, share), "doc_id long, item_id long, n_matched long, n_windows long, share double, verbatim boolean")
-    return found.groupBy("doc_id", "item_id").agg(F.max_by(F.struct("n_matched", "n_windows", "share", "verbatim"), F.struct("n_matched", "verbatim")).alias("r")).select("doc_id", "item_id", "r.*")
+    return texts.select("doc_id", "text", "item_id", "item").mapInPandas(_consistent(window, literals, share, parse), "doc_id long, item_id long, n_matched long, n_windows long, share double, verbatim boolean")
+
+
+def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, literals: int = LITERALS, share: float = SHARE, filter_windows: int = FILTER_WINDOWS, scratch: Scratch | None = None) -> DataFrame:
+    """One row per leaked pair: ``doc_id, item_id, n_matched, n_windows, share, verbatim``; of template windows where these find the pair, else of surface windows."""
+    scratch = scratch or Scratch(docs.sparkSession, "leaks")
+    docs = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), "text")
+    items = benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("long"), "text")
+    found = _search(docs, items, window, literals, share, filter_windows, scratch, "", template, canonical).withColumn("by_template", F.lit(True))
+    few = scratch.save(items.mapInPandas(_few_windows(window, literals), "item_id long, text string"), "few")
+    if not few.isEmpty():
+        # One key for each item row, so that rows which share an item_id are searched on their own.
+        keyed = few.distinct().withColumn("key", F.xxhash64("item_id", "text"))
+        exact = _search(docs, keyed.select(F.col("key").alias("item_id"), "text"), window, 0, share, filter_windows, scratch, "surface_", surface, _surface_twice)
+        exact = exact.withColumnRenamed("item_id", "key").join(keyed.select("key", "item_id"), "key")
+        found = found.unionByName(exact.drop("key").withColumn("by_template", F.lit(False)))
+    best = F.max_by(F.struct("n_matched", "n_windows", "share", "verbatim"), F.struct("by_template", "n_matched", "verbatim"))
+    return found.groupBy("doc_id", "item_id").agg(best.alias("r")).select("doc_id", "item_id", "r.*")
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, scratch: Scratch | None = None, **options) -> DataFrame:

@@ -192,6 +192,17 @@ def test_decontamination(spark):
     assert decontaminate.leaks(docs(spark, []), bench).count() == decontaminate.leaks(docs(spark, rows), bench.limit(0)).count() == 0
 
 
+def test_decontamination_of_items_without_literals(spark):
+    texts = ["ANSWER THE FOLLOWING QUESTION ABOUT HEAT AND LIGHT IN STARS", "7 + 5 = 12, 9 + 4 = 13, 8 + 6 = 14", "Alice Bob Carol Dave Erin Frank Grace Heidi Ivan", "Name the capital", "今天天气很好，我们去公园散步吧。", "The cat sat on mats", "Ω ≠ ∅"]
+    bench = spark.createDataFrame([(i, x, "e") for i, x in enumerate(texts)] + [(3, "quite another text", "e"), (99, " \n", "e")], "item_id long, text string, doc_id string")
+    rows = [(i, f"Some words before: {x} And words after.") for i, x in enumerate(texts)] + [(50, "7 - 5 = 12, 9 - 4 = 13, 8 - 6 = 14"), (51, "Nothing of the kind is said here."), (52, None), (53, "老师说今天天气很好，我们去公园散步吧。大家都说好")]
+    want = {(i, i) for i in range(len(texts))} | {(53, 4)}
+    for kw in ({}, {"filter_windows": 0}):
+        got = decontaminate.leaks(docs(spark, rows), bench, **kw).collect()
+        assert {(r["doc_id"], r["item_id"]) for r in got} == want and all(r["verbatim"] for r in got)
+    assert {r["doc_id"] for r in decontaminate.decontaminate(docs(spark, rows), bench).collect()} == {50, 51, 52}
+
+
 def test_template_equals_canonical():
     for x in (ITEM, None, "", "10% of 5 km. Bob's A b", "İx 3 Kg %"):
         assert decontaminate.template(x) == decontaminate.canonical(x)[0]
