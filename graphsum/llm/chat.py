@@ -4,13 +4,14 @@ A transcript is the sequence of the lines of a conversation, in order of turn. T
 turn; the observations are a speaker marker at its head, its place in the transcript and line features (length, question mark, capital
 opening, end mark, script). Emissions, transitions and starts are counted, with smoothing, over a bounded sample of
 conversations whose roles are known; the Viterbi path gives the roles, and consecutive lines of one turn are
-rendered as ``<|role|>`` and the text, closed by ``<|end|>``.
+rendered as ``<|role|>`` and the text, closed by ``<|end|>``. A row that holds a transcript of several turns is rendered as
+these turns, one after another.
 
 A conversation of any length is decoded in blocks of at most ``BLOCK_LINES`` lines: the best scores through a block
 form a states-by-states matrix, these small matrices are combined along the conversation in (max, +) algebra by doubling over
 ranks, and every block is then decoded on its own between its fixed end states. No task holds a whole conversation.
 
-Defined cases: null texts and roles count as empty; a marker at the head of a line is removed from the rendered text; rows with a
+Defined cases: null texts and roles count as empty; a marker at the head of a line that opens a turn is removed from the rendered text; rows with a
 null conv_id form one conversation; rows with equal (conv_id, turn) follow each other by text; an empty table gives an empty result; without known
 roles the model falls back to uniform emissions.
 """
@@ -44,6 +45,9 @@ BLOCK_LINES = 256
 SMOOTHING = 0.5
 _MARKED = re.compile(r"^\s*[\[<(*#>|]*\s*([A-Za-z]{1,12})\s*[\])>*|]*\s*(?::|\|>)\s*").match
 _BY_NAME = {name: role for role, names in MARKERS.items() for name in names}
+#: Names that open a turn anywhere; the others do so in rows whose first line has a marker ('Answer:' or 'a:' may stand in any prompt or list).
+PLAIN = frozenset(("user", "human", "assistant", "ai", "bot", "gpt"))
+_HEAD = r"^\s*[\[<(*#>|]*\s*(?i:" + "|".join(sorted(_BY_NAME, key=len, reverse=True)) + r")\s*[\])>*|]*\s*(?::|\|>)\s*"
 STATES = [(r, opens) for r in ROLES for opens in (True, False)]
 
 
@@ -54,9 +58,12 @@ def marker(line: str) -> tuple[str | None, str]:
     return (role, line[m.end() :]) if role else (None, line)
 
 
-def observe(line: str, first: bool, fresh: bool) -> list[str]:
-    """Discrete observations of one line; ``first``: of the transcript, ``fresh``: a turn boundary is known before it."""
+def observe(line: str, first: bool, fresh: bool, marked: bool = False) -> list[str]:
+    """Discrete observations of one line; ``first``: of the transcript, ``fresh``: a turn boundary is known before it, ``marked``: its row
+    begins with a marker. A sure marker (``!``) opens a turn wherever it stands, so the row's boundaries say nothing then."""
     role, rest = marker(line)
+    if role and (marked or _MARKED(line)[1].lower() in PLAIN):
+        role, fresh = f"!{role}", "any"
     words = len(rest.split())
     return [
         f"marker={role}", f"first={first}", f"fresh={fresh}",
@@ -109,15 +116,18 @@ class RoleModel:
         for s, (role, opens) in enumerate(STATES):
             for r in (*ROLES, None):
                 emit[s][f"marker={r}"] = float(np.log(0.02 if r is None and opens else 0.97 if r is None else 0.94 if (r == role and opens) else 0.01)) if r or not opens else float(np.log(0.5))
+                if r:
+                    emit[s][f"marker=!{r}"] = float(np.log(0.94 if r == role and opens else 1e-12))
+            emit[s]["fresh=any"] = 0.0
         # A fresh line opens a turn and no other line does.
         for s, (_, opens) in enumerate(STATES):
             emit[s]["fresh=True"], emit[s]["fresh=False"] = (float(np.log(0.98)), float(np.log(0.02))) if opens else (float(np.log(0.001)), float(np.log(0.999)))
         return cls(np.log(start / start.sum()), np.log(move / move.sum(1, keepdims=True)), emit, np.log(SMOOTHING / (total + SMOOTHING * width)))
 
-    def scores(self, lines: list[str], starts: list[bool], firsts: list[bool]) -> np.ndarray:
+    def scores(self, lines: list[str], starts: list[bool], firsts: list[bool], marked: list[bool]) -> np.ndarray:
         out = np.zeros((len(lines), len(STATES)))
-        for i, (line, fresh, first) in enumerate(zip(lines, starts, firsts, strict=True)):
-            obs = observe(line, first, fresh)
+        for i, (line, fresh, first, m) in enumerate(zip(lines, starts, firsts, marked, strict=True)):
+            obs = observe(line, first, fresh, m)
             for s, e in enumerate(self.emit):
                 u = self.unseen[s]
                 out[i, s] = sum(e.get(o, u) for o in obs)
@@ -153,7 +163,7 @@ def viterbi(e: np.ndarray, enter: np.ndarray, move: np.ndarray, last: int | None
 
 
 def lines_of(turns: DataFrame, scratch: Scratch, block_lines: int = BLOCK_LINES) -> DataFrame:
-    """Lines of all transcripts with their block: ``conv, block, pos, at, line, fresh, first, turn, role``.
+    """Lines of all transcripts with their block: ``conv, block, pos, at, line, fresh, first, marked, turn, role``.
 
     Positions come from counts per turn, added up within range-dealt parts and over parts, so a hot conversation is not one task.
     """
@@ -186,9 +196,9 @@ def lines_of(turns: DataFrame, scratch: Scratch, block_lines: int = BLOCK_LINES)
     shift = scratch.save(shift, "shift")
     same = [F.col("r.conv").eqNullSafe(F.col("s.conv")), F.col("r.part") == F.col("s.part")]
     rows = rows.alias("r").join(shift.alias("s"), same, "left").select("r.conv", "r.turn", "r.role", "r.text", (F.col("r.before") + F.coalesce("s.shift", F.lit(0))).alias("before"))
-    out = rows.select("conv", "turn", "role", "before", F.posexplode(F.split("text", "\n", -1)).alias("i", "line"))
+    out = rows.select("conv", "turn", "role", "before", F.col("text").rlike(_HEAD.replace(r"\s", r"[^\S\n]")).alias("marked"), F.posexplode(F.split("text", "\n", -1)).alias("i", "line"))
     pos = F.col("before") + F.col("i")
-    return out.select("conv", F.floor(pos / block_lines).cast("long").alias("block"), pos.alias("pos"), F.col("before").alias("at"), "line", (F.col("i") == 0).alias("fresh"), (pos == 0).alias("first"), "turn", "role")
+    return out.select("conv", F.floor(pos / block_lines).cast("long").alias("block"), pos.alias("pos"), F.col("before").alias("at"), "line", (F.col("i") == 0).alias("fresh"), (pos == 0).alias("first"), "marked", "turn", "role")
 
 
 def fit(turns: DataFrame, sample_conversations: int = SAMPLE_CONVERSATIONS, sample_rows: int = SAMPLE_ROWS) -> RoleModel:
@@ -222,7 +232,7 @@ def recover_roles(turns: DataFrame, model: RoleModel | None = None, block_lines:
     def matrices(key: tuple, f: pd.DataFrame) -> pd.DataFrame:
         f = f.sort_values("pos")
         m = shared.value
-        e = m.scores(f["line"].tolist(), f["fresh"].tolist(), f["first"].tolist())
+        e = m.scores(f["line"].tolist(), f["fresh"].tolist(), f["first"].tolist(), f["marked"].tolist())
         return pd.DataFrame({"conv": f["conv"].iloc[:1], "block": f["block"].iloc[:1], "m": [block_matrix(e, m.move).ravel().tolist()], "s": [(block_matrix(e, np.tile(m.start, (n, 1)))[0] if len(e) == 1 else _times((m.start + e[0])[None, :], block_matrix(e[1:], m.move))[0]).tolist()]})
 
     wide = lines.where("block > 0").select("conv").distinct()
@@ -278,25 +288,31 @@ def recover_roles(turns: DataFrame, model: RoleModel | None = None, block_lines:
     def decode(key: tuple, f: pd.DataFrame) -> pd.DataFrame:
         f = f.sort_values("pos")
         m = shared.value
-        e = m.scores(f["line"].tolist(), f["fresh"].tolist(), f["first"].tolist())
+        e = m.scores(f["line"].tolist(), f["fresh"].tolist(), f["first"].tolist(), f["marked"].tolist())
         enter, end = f["enter"].iloc[0], f["end"].iloc[0]
         path = viterbi(e, m.start if pd.isna(enter) else m.move[int(enter)], m.move, None if pd.isna(end) else int(end))
         return f[["conv", "pos", "at", "line", "turn", "role"]].assign(pred=[STATES[s][0] for s in path], opens=[STATES[s][1] for s in path])
 
-    kept = ["conv", "block", "pos", "at", "line", "fresh", "first", "turn", "role", "end", "enter"]
+    kept = ["conv", "block", "pos", "at", "line", "fresh", "first", "marked", "turn", "role", "end", "enter"]
     return marked.select(*kept).groupBy("conv", "block").applyInPandas(decode, "conv long, pos long, at long, line string, turn long, role string, pred string, opens boolean")
 
 
 def render(lines: DataFrame, scratch: Scratch) -> DataFrame:
-    """Canonical turns of recovered lines: ``conv_id, turn, role`` (given), ``pred_role, rendered``."""
-    clean = F.regexp_replace("line", r"^\s*[\[<(*#>|]*\s*(?i:" + "|".join(sorted(_BY_NAME, key=len, reverse=True)) + r")\s*[\])>*|]*\s*(?::|\|>)\s*", "")
-    parts = lines.groupBy("conv", "at", "turn", "role").agg(F.array_sort(F.collect_list(F.struct("pos", clean.alias("line"), "pred"))).alias("ls"))
+    """Canonical turns of recovered lines: ``conv_id, turn, role`` (given), ``pred_role`` (of the row's first line), ``rendered`` (all turns of the row)."""
+    clean = F.regexp_replace("line", _HEAD, "")
+    line = F.when(F.col("opens"), clean).otherwise(F.col("line")).alias("line")
+    parts = lines.groupBy("conv", "at", "turn", "role").agg(F.array_sort(F.collect_list(F.struct("pos", line, "pred", "opens"))).alias("ls"))
     pred = F.get("ls", 0)["pred"]
-    text = F.array_join(F.transform("ls", lambda x: x["line"]), "\n")
-    return parts.select(F.col("conv").alias("conv_id"), "turn", "role", pred.alias("pred_role"), F.concat(F.lit("<|"), pred, F.lit("|>\n"), text, F.lit("\n<|end|>")).alias("rendered"))
+
+    def piece(x, i):
+        head = F.concat(F.when(i > 0, F.lit("<|end|>\n")).otherwise(F.lit("")), F.lit("<|"), x["pred"], F.lit("|>\n"))
+        return F.when((i == 0) | x["opens"] | (x["pred"] != F.get("ls", i - 1)["pred"]), F.concat(head, x["line"])).otherwise(x["line"])
+
+    text = F.array_join(F.transform("ls", piece), "\n")
+    return parts.select(F.col("conv").alias("conv_id"), "turn", "role", pred.alias("pred_role"), F.concat(text, F.lit("\n<|end|>")).alias("rendered"))
 
 
 def format_chats(turns: DataFrame, model: RoleModel | None = None, block_lines: int = BLOCK_LINES, scratch: Scratch | None = None) -> DataFrame:
-    """Per row of ``turns``: ``conv_id, turn, role, pred_role, rendered``."""
+    """Per row of ``turns``: ``conv_id, turn, role, pred_role, rendered``; a row of several turns is rendered as all of them."""
     scratch = scratch or Scratch(turns.sparkSession, "chat")
     return render(scratch.save(recover_roles(turns, model, block_lines, scratch), "roles"), scratch)

@@ -289,6 +289,21 @@ def test_chat(spark, sf):
     assert chat.format_chats(df.limit(0), model).count() == 0 and chat.format_chats(df.limit(0)).count() == 0
 
 
+def test_chat_transcript_in_one_row(spark, sf):
+    model = chat.fit(spark.read.parquet(f"{sf}/conversations.parquet"))
+    rows = [(1, 0, None, "User: hi\nAssistant: hello\nUser: bye"), (2, 0, "user", "Which one is right?\nplan b is nice\nwe think so"), (3, 0, "", "Human: hi there\nhow are you?\nAI: fine.\nthanks\nHuman: bye"), (4, 0, "user", "Choose one:\nA: red\nQ: blue"), (5, 0, "", "Q: why?\nA: so.")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = {r["conv_id"]: r["rendered"] for r in chat.format_chats(df, model).collect()}
+    assert got[1] == "<|user|>\nhi\n<|end|>\n<|assistant|>\nhello\n<|end|>\n<|user|>\nbye\n<|end|>"
+    assert got[2].split("\n")[1:] == [*rows[1][3].split("\n"), "<|end|>"]
+    assert got[3] == "<|user|>\nhi there\nhow are you?\n<|end|>\n<|assistant|>\nfine.\nthanks\n<|end|>\n<|user|>\nbye\n<|end|>"
+    assert got[4].split("\n")[1:] == ["Choose one:", "A: red", "Q: blue", "<|end|>"]
+    assert got[5] == "<|user|>\nwhy?\n<|end|>\n<|assistant|>\nso.\n<|end|>"
+    line = [(5, 0, 0, "A: the first", 0, "user", "user", True), (5, 1, 0, "A: kept", 0, "user", "user", False), (5, 2, 0, "said", 0, "user", "assistant", False)]
+    lines = spark.createDataFrame(line, "conv long, pos long, at long, line string, turn long, role string, pred string, opens boolean")
+    assert chat.render(lines, Scratch(spark, "t")).first()["rendered"] == "<|user|>\nthe first\nA: kept\n<|end|>\n<|assistant|>\nsaid\n<|end|>"
+
+
 @pytest.mark.parametrize("block", [3, 10])
 def test_chat_blocks_equal_one_pass(spark, sf, block):
     from pyspark.sql import functions as F
