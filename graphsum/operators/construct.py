@@ -8,6 +8,7 @@ size. Block ids are content hashes while a build runs and become the smallest oi
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from itertools import count
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -107,22 +108,25 @@ class FullSummary:
     exact: bool
 
 
-def build_full(g: DataGraph, scratch: Scratch, start: DataFrame | None = None, max_rounds: int = 200) -> FullSummary:
-    """Coarsest stable refinement of ``start`` (oid, block), by default of the labels: rounds until the block count stops growing."""
+def build_full(g: DataGraph, scratch: Scratch, start: DataFrame | None = None, max_rounds: int | None = None) -> FullSummary:
+    """Coarsest stable refinement of ``start`` (oid, block), by default of the labels: rounds until the block count stops growing, which
+    any graph reaches. Fails if ``max_rounds`` are given and not enough."""
     nodes = g.nodes.select("oid", "label") if start is None else g.nodes.select("oid", "label").join(start.select("oid", F.col("block").alias("start")), "oid")
     key = "label" if start is None else "start"
     nodes, edges = scratch.save(nodes, "nodes"), scratch.save(g.edges.select("src", "dst"), "edges")
     now = scratch.save(nodes.select("oid", key, F.xxhash64(key).alias("block")), "round")
-    n, rounds, exact = block_count(now), 0, False
-    for rounds in range(1, max_rounds + 1):
+    n = block_count(now)
+    for rounds in count(1):
+        if max_rounds is not None and rounds > max_rounds:
+            raise RuntimeError(f"the summary did not settle within {max_rounds} rounds")
         after = scratch.save(refine(nodes, edges, now, key), "round")
         m = block_count(after)
         scratch.drop(now)
-        now, exact, n = after, m == n, m
-        if exact:
+        now, settled, n = after, m == n, m
+        if settled:
             break
     out = now.select("oid", "block").join(nodes.select("oid", "label"), "oid") if start is not None else now.select("oid", "label", "block")
-    return FullSummary(out, n, rounds, exact)
+    return FullSummary(out, n, rounds, True)
 
 
 def build_topological(g: DataGraph, scratch: Scratch, max_rounds: int = 200) -> FullSummary:

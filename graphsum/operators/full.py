@@ -12,6 +12,7 @@ State is a stable partition ``assign(oid, label, block)``. A batch of net update
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, Window
@@ -118,13 +119,15 @@ def _self_aware_groups(blocks: DataFrame, pairs: DataFrame) -> DataFrame:
     return ok.select(F.col("j").alias("block"), F.col("i").alias("name"), F.lit(2).cast("long").alias("n")).unionByName(ok.select(F.col("i").alias("block"), F.col("i").alias("name"), F.lit(2).cast("long").alias("n")).distinct())
 
 
-def merge_phase(edges: DataFrame, assign: DataFrame, candidates: DataFrame, scratch: Scratch, self_aware: bool = False, max_rounds: int = 500) -> tuple[DataFrame, int]:
-    """Fuses blocks, first those of ``candidates`` (block) and then the successors of fused ones, until none can be."""
+def merge_phase(edges: DataFrame, assign: DataFrame, candidates: DataFrame, scratch: Scratch, self_aware: bool = False, max_rounds: int | None = None) -> tuple[DataFrame, int]:
+    """Fuses blocks, first those of ``candidates`` (block) and then the successors of fused ones, until none can be; fails if ``max_rounds`` are given and not enough."""
     blocks, pairs = block_graph(edges, assign)
     blocks, pairs = scratch.save(blocks, "blocks"), scratch.save(pairs, "pairs")
     names = None
     cand = scratch.save(candidates.select("block").distinct(), "candidates")
-    for rounds in range(1, max_rounds + 1):
+    for rounds in itertools.count(1):
+        if max_rounds is not None and rounds > max_rounds:
+            raise RuntimeError(f"merging did not settle within {max_rounds} rounds")
         groups = mergeable_groups(blocks, pairs)
         if self_aware:
             plain = scratch.save(groups, "groups")
@@ -206,11 +209,13 @@ def add_subgraph(g: DataGraph, assign: DataFrame, sub: DataGraph, cross: DataFra
     return both, joined
 
 
-def descendants(edges: DataFrame, roots: DataFrame, scratch: Scratch, kind: str | None = "tree", max_rounds: int = 1000) -> DataFrame:
-    """``oid`` of everything reachable from ``roots`` (oid), themselves included, over edges of one kind (all kinds if None)."""
+def descendants(edges: DataFrame, roots: DataFrame, scratch: Scratch, kind: str | None = "tree", max_rounds: int | None = None) -> DataFrame:
+    """``oid`` of everything reachable from ``roots`` (oid), themselves included, over edges of one kind (all kinds if None); fails if ``max_rounds`` are given and not enough."""
     e = edges if kind is None else edges.where(F.col("kind") == kind)
     held = new = scratch.save(roots.select("oid").distinct(), "reached")
-    for _ in range(max_rounds):
+    for rounds in itertools.count(1):
+        if max_rounds is not None and rounds > max_rounds:
+            raise RuntimeError(f"the descendants did not end within {max_rounds} rounds")
         new = scratch.save(e.join(new.select(F.col("oid").alias("src")), "src", "left_semi").select(F.col("dst").alias("oid")).distinct().join(held, "oid", "left_anti"), "new")
         if new.isEmpty():
             break

@@ -97,12 +97,17 @@ def trade(spark: SparkSession, sf_dir: str, c: float = 0.0, labels: str = "fine"
     return DataGraph(nodes, _union(parts))
 
 
+def turn_oid(conv: Column, turn: Column) -> Column:
+    """Ids of turns; those from 1000 on have a range of their own (conv_id below 2**30), as they would meet the next conversation's."""
+    return F.when(turn < 1000, oid("turn", conv.cast("long") * 1000 + turn)).otherwise(F.lit(2**62) + conv.cast("long") * 2**32 + turn.cast("long"))
+
+
 def dialog(spark: SparkSession, sf_dir: str) -> DataGraph:
     """Conversations as chains of turns under the root."""
     t = read(spark, sf_dir, "conversations").select("conv_id", "turn", "role")
     c = t.select("conv_id").distinct()
-    turn = oid("turn", F.col("conv_id") * 1000 + F.col("turn"))
-    before = F.when(F.col("turn") == 0, oid("conversation", F.col("conv_id"))).otherwise(turn - 1)
+    turn = turn_oid(F.col("conv_id"), F.col("turn"))
+    before = F.when(F.col("turn") == 0, oid("conversation", F.col("conv_id"))).otherwise(turn_oid(F.col("conv_id"), F.col("turn") - 1))
     nodes = _union([_root(spark), _nodes(c, oid("conversation", F.col("conv_id")), F.lit("conversation")), _nodes(t, turn, F.col("role"))])
     return DataGraph(nodes, _union([_edges(c, F.lit(ROOT).cast("long"), oid("conversation", F.col("conv_id")), "tree"), _edges(t, before, turn, "tree")]))
 

@@ -14,6 +14,7 @@ from graphsum.operators import measures as M
 from graphsum.operators import paths as P
 from graphsum.operators import updates as U
 from graphsum.operators import workloads as W
+from graphsum.sources import graphs
 from graphsum.sources.graphs import DataGraph
 from graphsum.sources.scratch import Scratch
 
@@ -191,6 +192,28 @@ def test_levels_trees_and_edges(spark):
     assert as_dict(C.build_topological(g, s).assign) == as_dict(full.assign) == partition(*INSERTION)
 
 
+def test_bounds_on_rounds_fail_loudly(spark):
+    s, n = Scratch(spark, "test"), 6
+    g = graph(spark, {i: "a" for i in range(n)}, [(i, i + 1) for i in range(n - 1)])
+    assert C.build_full(g, s).blocks == n and FU.descendants(g.edges, spark.range(1).withColumnRenamed("id", "oid"), s).count() == n
+    apart = g.nodes.select("oid", "label", F.col("oid").alias("block"))
+    two = graph(spark, {0: "r", 1: "a", 2: "a", 3: "b", 4: "b"}, [(0, 1), (0, 2), (1, 3), (2, 4)])
+    fine = two.nodes.select("oid", "label", F.col("oid").alias("block"))
+    assert FU.merge_phase(two.edges, fine, fine.select("block"), s)[0].select("block").distinct().count() == 3
+    for run in (lambda: C.build_full(g, s, max_rounds=2), lambda: FU.descendants(g.edges, apart.where("oid = 0"), s, max_rounds=2), lambda: FU.merge_phase(two.edges, fine, fine.select("block"), s, max_rounds=1)):
+        with pytest.raises(RuntimeError):
+            run()
+
+
+def test_turn_ids_do_not_meet(spark, tmp_path):
+    rows = [(c, t, "user") for c in (1, 2) for t in range(1003)]
+    spark.createDataFrame(rows, "conv_id int, turn int, role string").write.parquet(f"{tmp_path}/conversations.parquet")
+    g = graphs.dialog(spark, str(tmp_path))
+    ids = [r["oid"] for r in g.nodes.collect()]
+    assert len(set(ids)) == len(ids) == 1 + 2 + len(rows)
+    assert g.edges.select("dst").distinct().count() == g.edges.count() == len(ids) - 1 and {r["src"] for r in g.edges.collect()} <= set(ids)
+
+
 def test_empty_graph(spark):
     s, g = Scratch(spark, "test"), graph(spark, {0: "ROOT"}, [])
     assert as_dict(C.build_full(g, s).assign) == {0: 0}
