@@ -3,7 +3,7 @@
 A transcript is the sequence of the lines of a conversation, in order of turn. The hidden state of a line is a role and whether the line opens a
 turn; the observations are a speaker marker at its head, its place in the transcript and line features (length, question mark, capital
 opening, end mark, script). Emissions, transitions and starts are counted, with smoothing, over a bounded sample of
-conversations whose roles are known; the Viterbi path gives the roles, and consecutive lines of one turn are
+whole conversations whose roles are known, as they stand and with their speakers named; the Viterbi path gives the roles, and consecutive lines of one turn are
 rendered as ``<|role|>`` and the text, closed by ``<|end|>``. A row that holds a transcript of several turns is rendered as
 these turns, one after another.
 
@@ -13,7 +13,7 @@ ranks, and every block is then decoded on its own between its fixed end states.
 
 Defined cases: null texts and roles count as empty; a marker at the head of a line that opens a turn is removed from the rendered text; rows with a
 null conv_id form one conversation; rows with equal (conv_id, turn) follow each other by text; an empty table gives an empty result; without known
-roles the model falls back to uniform emissions.
+roles the model knows what a small built-in chat shows.
 """
 
 from __future__ import annotations
@@ -40,7 +40,7 @@ MARKERS = {
     "assistant": ("assistant", "ai", "bot", "agent", "answer", "a", "model", "gpt"),
 }
 SAMPLE_CONVERSATIONS = 4_000
-SAMPLE_ROWS = 60_000
+SAMPLE_TURNS = 60_000
 BLOCK_LINES = 256
 SMOOTHING = 0.5
 _MARKED = re.compile(r"^\s*[\[<(*#>|]*\s*([A-Za-z]{1,12})\s*[\])>*|]*\s*(?::|\|>)\s*").match
@@ -49,6 +49,15 @@ _BY_NAME = {name: role for role, names in MARKERS.items() for name in names}
 PLAIN = frozenset(("user", "human", "assistant", "ai", "bot", "gpt"))
 _HEAD = r"^\s*[\[<(*#>|]*\s*(?i:" + "|".join(sorted(_BY_NAME, key=len, reverse=True)) + r")\s*[\])>*|]*\s*(?::|\|>)\s*"
 STATES = [(r, opens) for r in ROLES for opens in (True, False)]
+WORDS = (0, 4, 8, 16, 32, 64, 128, 256)
+#: All values of each observation.
+VALUES = {
+    "marker": (None, *ROLES, *(f"!{r}" for r in ROLES)), "first": (True, False), "fresh": (True, False, "any"), "words": (*WORDS, "more"),
+    "asks": (True, False), "capital": (True, False), "ends": (True, False), "ascii": (True, False),
+}
+#: A small chat that is counted ``MODEL_WEIGHT`` times, so that markers and turn openings mean something before any conversation is seen.
+MODEL_CHAT = (("system", "Be brief.\nBe kind."), ("user", "Hi\nhow are you?"), ("assistant", "Well.\nAnd you?"), ("user", "Fine, thanks.\nWhat now?"), ("assistant", "As you like.\nBye."))
+MODEL_WEIGHT = 5
 
 
 def marker(line: str) -> tuple[str | None, str]:
@@ -67,7 +76,7 @@ def observe(line: str, first: bool, fresh: bool, marked: bool = False) -> list[s
     words = len(rest.split())
     return [
         f"marker={role}", f"first={first}", f"fresh={fresh}",
-        "words=" + next((str(b) for b in (0, 4, 8, 16, 32, 64, 128, 256) if words <= b), "more"),
+        "words=" + next((str(b) for b in WORDS if words <= b), "more"),
         f"asks={'?' in rest}", f"capital={rest[:1].isupper()}", f"ends={rest[-1:] in '.!?' and rest != ''}", f"ascii={rest.isascii()}",
     ]
 
@@ -81,56 +90,53 @@ def turn_counts(text: str) -> tuple[int, dict[str, int]]:
 
 
 class RoleModel:
-    def __init__(self, start: np.ndarray, move: np.ndarray, emit: list[dict[str, float]], unseen: np.ndarray):
-        self.start, self.move, self.emit, self.unseen = start, move, emit, unseen
+    """Logarithms of start, transition and emission probabilities; a line's observations are independent given its state."""
+
+    def __init__(self, start: np.ndarray, move: np.ndarray, emit: list[dict[str, float]]):
+        self.start, self.move, self.emit = start, move, emit
 
     @classmethod
     def learn(cls, conversations: list[list[tuple[str, int, dict[str, int]]]]) -> RoleModel:
-        """``conversations``: lists of turns (role, number of lines, counts of ``turn_counts``); unknown roles are skipped."""
+        """``conversations``: lists of turns (role, number of lines, counts of ``turn_counts``); unknown roles
+        and rows that hold a transcript themselves (sure markers after the first line) teach nothing, nor does what follows them teach a transition.
+
+        Each turn counts twice: as it stands, and as it would stand in a transcript that names its speakers. ``MODEL_CHAT`` is always counted too.
+        """
         n = len(STATES)
         number = {s: i for i, s in enumerate(STATES)}
         start, move = np.full(n, SMOOTHING), np.full((n, n), SMOOTHING)
-        seen, kinds, total = [Counter() for _ in range(n)], {}, np.zeros(n)
-        for turns in conversations:
-            before = None
+        seen = [Counter() for _ in range(n)]
+        for turns in [*conversations, *[[(r, *turn_counts(t)) for r, t in MODEL_CHAT]] * MODEL_WEIGHT]:
+            before, first = None, True
             for role, lines, counts in turns:
-                if role not in ROLES:
+                if role not in ROLES or any(key.startswith("0|marker=!") for key in counts):
+                    before, first = None, False
                     continue
                 opens, goes_on = number[role, True], number[role, False]
                 if before is None:
-                    start[opens] += 1
+                    start[opens] += first
                 else:
                     move[before, opens] += 1
                 move[opens, goes_on] += lines > 1
                 move[goes_on, goes_on] += max(0, lines - 2)
-                for key, c in (counts | {f"1|first={before is None}": 1, "0|first=False": lines - 1}).items():
-                    s, o = opens if key[0] == "1" else goes_on, key[2:]
-                    seen[s][o] += c
-                    kinds.setdefault(o.partition("=")[0], set()).add(o)
-                total[opens] += 1
-                total[goes_on] += lines - 1
-                before = goes_on if lines > 1 else opens
-        width = 12
-        emit = [{o: float(np.log((seen[s][o] + SMOOTHING) / (total[s] + SMOOTHING * width))) for k in kinds.values() for o in k} for s in range(n)]
-        # A marker that names a role is strong evidence even where training transcripts carry none.
-        for s, (role, opens) in enumerate(STATES):
-            for r in (*ROLES, None):
-                emit[s][f"marker={r}"] = float(np.log(0.02 if r is None and opens else 0.97 if r is None else 0.94 if (r == role and opens) else 0.01)) if r or not opens else float(np.log(0.5))
-                if r:
-                    emit[s][f"marker=!{r}"] = float(np.log(0.94 if r == role and opens else 1e-12))
-            emit[s]["fresh=any"] = 0.0
-        # A fresh line opens a turn and no other line does.
-        for s, (_, opens) in enumerate(STATES):
-            emit[s]["fresh=True"], emit[s]["fresh=False"] = (float(np.log(0.98)), float(np.log(0.02))) if opens else (float(np.log(0.001)), float(np.log(0.999)))
-        return cls(np.log(start / start.sum()), np.log(move / move.sum(1, keepdims=True)), emit, np.log(SMOOTHING / (total + SMOOTHING * width)))
+                for key, c in (counts | {f"1|first={first}": 1, "0|first=False": lines - 1}).items():
+                    state, o = opens if key[0] == "1" else goes_on, key[2:]
+                    named = {"marker": f"marker=!{role}", "fresh": "fresh=any"}.get(o.partition("=")[0], o) if key[0] == "1" else o
+                    seen[state][o] += c
+                    seen[state][named] += c
+                before, first = goes_on if lines > 1 else opens, False
+        emit = []
+        for s in range(n):
+            total = {kind: sum(seen[s][f"{kind}={v}"] for v in values) for kind, values in VALUES.items()}
+            emit.append({f"{kind}={v}": float(np.log((seen[s][f"{kind}={v}"] + SMOOTHING) / (total[kind] + SMOOTHING * len(values)))) for kind, values in VALUES.items() for v in values})
+        return cls(np.log(start / start.sum()), np.log(move / move.sum(1, keepdims=True)), emit)
 
     def scores(self, lines: list[str], starts: list[bool], firsts: list[bool], marked: list[bool]) -> np.ndarray:
         out = np.zeros((len(lines), len(STATES)))
         for i, (line, fresh, first, m) in enumerate(zip(lines, starts, firsts, marked, strict=True)):
             obs = observe(line, first, fresh, m)
             for s, e in enumerate(self.emit):
-                u = self.unseen[s]
-                out[i, s] = sum(e.get(o, u) for o in obs)
+                out[i, s] = sum(e[o] for o in obs)
         return out
 
 
@@ -201,10 +207,18 @@ def lines_of(turns: DataFrame, scratch: Scratch, block_lines: int = BLOCK_LINES)
     return out.select("conv", F.floor(pos / block_lines).cast("long").alias("block"), pos.alias("pos"), F.col("before").alias("at"), "line", (F.col("i") == 0).alias("fresh"), (pos == 0).alias("first"), "marked", "turn", "role")
 
 
-def fit(turns: DataFrame, sample_conversations: int = SAMPLE_CONVERSATIONS, sample_rows: int = SAMPLE_ROWS) -> RoleModel:
+def fit(turns: DataFrame, sample_conversations: int = SAMPLE_CONVERSATIONS, sample_turns: int = SAMPLE_TURNS) -> RoleModel:
+    """Learns from whole conversations: those of the smallest hashes, ``sample_conversations`` at most, while they have ``sample_turns`` turns at most together;
+    a conversation that does not fit is passed over."""
     known = turns.where(F.col("role").isin(*ROLES) & F.col("conv_id").isNotNull())
-    ids = smallest_by_hash(known.select("conv_id").distinct(), ["conv_id"], sample_conversations)
-    rows = smallest_by_hash(known.join(F.broadcast(ids), "conv_id").select("conv_id", "turn", "role", "text"), ["conv_id", "turn", "role", "text"], sample_rows)
+    sizes = known.groupBy("conv_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") <= sample_turns)
+    room, chosen = sample_turns, []
+    for r in smallest_by_hash(sizes, ["conv_id"], sample_conversations).collect():
+        if r["n"] <= room:
+            room -= r["n"]
+            chosen.append((r["conv_id"],))
+    ids = turns.sparkSession.createDataFrame(chosen, f"conv_id {dict(turns.dtypes)['conv_id']}")
+    rows = known.join(F.broadcast(ids), "conv_id").select("conv_id", "turn", "role", "text")
 
     def count(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:

@@ -150,13 +150,30 @@ def _candidates_to_links(pairs: DataFrame, reps: DataFrame, sets: DataFrame, scr
     return scratch.save(both.where(F.col("i") * 100 >= (F.col("n_a") + F.col("n_b") - F.col("i")) * percent).select("a", "b"), "links")
 
 
-def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, k: int = K, miss: float = MISS, scratch: Scratch | None = None) -> DataFrame:
-    """Per row of ``docs`` (doc_id, text): ``doc_id, n_shingles, component_id, kept``; links are Jaccard * 100 >= ``percent``."""
+def _sets_of(docs: DataFrame, words: int, limit: int | None, ids: DataFrame | None) -> DataFrame:
+    """Signed rows of ``docs``; with ``ids`` (doc_id) of about those only: the texts are not shuffled, a bitmap of fixed size leaves few others in."""
+    if ids is None:
+        return docs.mapInArrow(_signer(words, limit), SIGNED)
+    return docs.where("doc_id is not null").withColumn("bit", _bit("doc_id")).mapInArrow(_signer(words, limit, _bitmap(ids)), SIGNED)
+
+
+def near_duplicates(
+    docs: DataFrame, words: int = 5, percent: int = 80, k: int = K, miss: float = MISS, scratch: Scratch | None = None, earlier: DataFrame | None = None, changed: DataFrame | None = None
+) -> DataFrame:
+    """Per row of ``docs`` (doc_id, text): ``doc_id, n_shingles, component_id, kept``; links are Jaccard * 100 >= ``percent``.
+
+    ``earlier`` (doc_id, text) holds earlier texts of the documents in ``changed`` (doc_id): they count as further rows of their document, which is linked
+    by any of its texts, and give rows of their own.
+    """
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "minhash")
-    docs = docs.select(F.col("doc_id").cast("long"), "text")
+    plain = lambda df: df.select(F.col("doc_id").cast("long"), "text")
+    docs = plain(docs)
     t, s = percent / 100, least_shared(k, percent / 100, miss)
-    signed = scratch.save(docs.mapInArrow(_signer(words, k), SIGNED), "signed")
+    signed = _sets_of(docs, words, k, None)
+    if earlier is not None:
+        signed = signed.unionByName(_sets_of(plain(earlier), words, k, changed).join(changed, "doc_id", "left_semi"))
+    signed = scratch.save(signed, "signed")
     rows = signed.where("n > 0 and doc_id is not null")
 
     # Classes of equal sets, named by their smallest doc_id.
@@ -186,11 +203,15 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, k: int =
     pairs = scratch.save(listed.join(pivots, "v").where((F.col("class_id") != F.col("b")) & close).select(F.col("class_id").alias("a"), "b").distinct(), "pairs")
     meeting = listed.join(pivots.select("v"), "v", "left_semi").select("class_id").distinct()
     chosen = scratch.save(meeting.join(reps.select("class_id", "s1", "s2"), "class_id"), "chosen")
-    # The texts are read again and not shuffled: a bitmap of fixed size leaves few others in, the join with ``chosen`` none.
-    bitmap = _bitmap(chosen.select(F.col("class_id").alias("doc_id")))
-    again = docs.where("doc_id is not null").withColumn("bit", _bit("doc_id")).mapInArrow(_signer(words, None, bitmap), SIGNED)
-    sets = again.withColumnRenamed("doc_id", "class_id").join(chosen, ["class_id", "s1", "s2"], "left_semi")
-    sets = scratch.save(sets.select("class_id", "s1", "n", "h"), "sets")
+    # The texts are read again; the join with ``chosen`` leaves out what the bitmap lets through.
+    def sets_in(texts: DataFrame, wanted: DataFrame) -> DataFrame:
+        again = _sets_of(texts, words, None, wanted.select(F.col("class_id").alias("doc_id"))).withColumnRenamed("doc_id", "class_id")
+        return again.join(wanted, ["class_id", "s1", "s2"], "left_semi").select("class_id", "s1", "n", "h")
+
+    sets = sets_in(docs, chosen)
+    if earlier is not None:
+        sets = sets.unionByName(sets_in(plain(earlier), chosen.join(changed.withColumnRenamed("doc_id", "class_id"), "class_id", "left_semi")))
+    sets = scratch.save(sets, "sets")
     links = _candidates_to_links(pairs, reps, sets, scratch, k, percent, s)
     first = scratch.save(connected_components(links, scratch), "first")
 
@@ -234,3 +255,32 @@ def keep_one(docs: DataFrame, words: int = 5, percent: int = 80, **options) -> D
     scratch = options.get("scratch") or Scratch(docs.sparkSession, "keep")
     gone = scratch.save(found.where("not kept").select("doc_id").distinct(), "gone")
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+
+
+#: Fixed value: what counts as blank at the ends of a text.
+BLANK = r"^[\x20\x09-\x0D]*$"
+
+
+def keep_one_version(docs: DataFrame, earlier: DataFrame, words: int = 5, percent: int = 80, scratch: Scratch | None = None) -> DataFrame:
+    """As ``keep_one`` after a step that took parts out of texts: documents are linked by their present texts or by those of ``earlier``
+    (doc_id, text), so copies are still found when what they share is left in one of them only.
+
+    A group is represented by its smallest doc_id whose text is not emptied; a document that the step emptied (blank now, not blank
+    earlier) goes, as all it held stands elsewhere. Documents that were blank before stay.
+    """
+    scratch = scratch or Scratch(docs.sparkSession, "keep")
+    marks = [F.xxhash64("text").alias("a"), F.xxhash64(F.lit(1), "text").alias("b"), (F.coalesce("text", F.lit("")).rlike(BLANK)).alias("blank")]
+    now, was = (df.select(F.col("doc_id").cast("long"), *marks).where("doc_id is not null") for df in (docs, earlier))
+    changed = scratch.save(was.join(now.select("doc_id"), "doc_id", "left_semi").join(now, ["doc_id", "a", "b"], "left_anti").select("doc_id", "blank").distinct(), "changed")
+    ids = changed.select("doc_id").distinct()
+    full = now.groupBy("doc_id").agg(F.bool_and("blank").alias("empty")).where("empty")
+    emptied = scratch.save(full.join(changed.where("not blank").select("doc_id"), "doc_id", "left_semi").select("doc_id"), "emptied")
+    found = near_duplicates(docs, words, percent, scratch=scratch, earlier=earlier, changed=ids)
+    members = scratch.save(found.where("doc_id is not null").groupBy("doc_id").agg(F.min("component_id").alias("component_id")), "members")
+    # Only groups whose smallest document is emptied need another representative.
+    lost = emptied.select(F.col("doc_id").alias("component_id"))
+    heads = members.join(lost, "component_id", "left_semi").join(emptied, "doc_id", "left_anti").groupBy("component_id").agg(F.min("doc_id").alias("head"))
+    heads = scratch.save(heads, "heads")
+    gone = members.join(heads, "component_id", "left").where(F.col("doc_id") != F.coalesce("head", "component_id")).select("doc_id")
+    gone = scratch.save(gone.unionByName(emptied).distinct(), "gone")
+    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)

@@ -5,7 +5,8 @@ filtering (sums of the weights of all ways to reach a position) and backward sam
 incoming piece is drawn in proportion to weight times forward sum). The given model ranks its pieces
 instead of weighting them, so a piece of rank r has the weight ``(r + RANK_SHIFT) ** -alpha`` (a Zipf law; ``alpha`` flattens or
 sharpens it). No piece spans a space after another character or a newline, so the lattice of a text is a
-chain of independent chunks, and a distinct chunk needs one lattice for all its occurrences in a group of texts.
+chain of independent chunks, and a distinct chunk needs one lattice for all its occurrences in a group of texts. Chunks over ``SHORT`` characters (unspaced
+scripts, encoded data) are cut further where no piece spans the position.
 
 The draws are a pure function of (seed, row key, position of the chunk, step), so any partitioning, retry
 or batch size gives the same segmentation. Characters without a piece become their UTF-8 bytes, hence decoding is lossless for
@@ -17,7 +18,9 @@ Defined cases: a null text counts as empty, an empty text has no pieces; a null
 from __future__ import annotations
 
 import hashlib
+import math
 import re
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -37,6 +40,7 @@ RANK_SHIFT = 10.0
 MARK = "▁"
 SHORT = 48
 LEADING = 20
+CUT_WINDOW = 100_000
 #: Texts are sampled in groups of about so many characters.
 GROUP_CHARS = 1_500_000
 
@@ -93,8 +97,8 @@ class Sampler:
 
     The distinct chunks of a group of texts are laid end to end; the arcs of their lattices are found by
     extending all starts by one character at a time while some piece has that prefix. Forward sums go by
-    position over all chunks, backward draws by step over all occurrences. Chunks over ``SHORT``
-    characters go one by one, with rescaled sums.
+    position over all chunks, backward draws by step over all occurrences. Chunks that stay over ``SHORT``
+    characters go one by one.
     """
 
     def __init__(self, pieces: Pieces, alpha: float = ALPHA, seed: int = SEED):
@@ -168,7 +172,7 @@ class Sampler:
         w = np.where(ids >= 0, self.weight[np.maximum(ids, 0)], self.rare)
         total = np.zeros((len(chunks), width))
         total[:, 0] = 1.0
-        by_end = np.argsort(end, kind="stable")
+        by_end = np.argsort(end.astype(np.int16), kind="stable")
         cuts = np.searchsorted(end[by_end], np.arange(1, width + 1))
         for e in range(1, width):
             x = by_end[cuts[e - 1] : cuts[e]]
@@ -185,19 +189,21 @@ class Sampler:
         scale = number + np.minimum(run - base[number], 1.0)
         last = np.r_[new[1:], len(node)] - 1
         scale[last] = number[last] + 1.0
-        live, pos, steps, step = np.arange(len(which)), size[which], [], 0
+        live, pos, at, seed, steps, step = np.arange(len(which)), size[which], which * width, seeds, [], 0
         while len(live):
-            g = group[which[live] * width + pos[live]]
+            g = group[at + pos]
             with np.errstate(over="ignore"):
-                u = _uniform(seeds[live] + np.uint64(step + 1) * np.uint64(0xD1B54A32D192ED03))
-            arc, end_of, want = new[g], last[g], g + u
-            open_ = np.arange(len(arc))
+                u = _uniform(seed + np.uint64(step + 1) * np.uint64(0xD1B54A32D192ED03))
+            arc, want = new[g], g + u
+            open_ = np.flatnonzero((scale[arc] <= want) & (arc < last[g]))
             while len(open_):
-                open_ = open_[(scale[arc[open_]] <= want[open_]) & (arc[open_] < end_of[open_])]
-                arc[open_] += 1
+                here = arc[open_] + 1
+                arc[open_] = here
+                open_ = open_[(scale[here] <= want[open_]) & (here < last[g[open_]])]
             steps.append((live, arc))
-            pos[live] = start[arc]
-            live = live[pos[live] > 0]
+            pos = start[arc]
+            on = np.flatnonzero(pos)
+            live, pos, at, seed = live[on], pos[on], at[on], seed[on]
             step += 1
         n = np.zeros(len(which), np.int64)
         for live, _ in steps:
@@ -207,20 +213,32 @@ class Sampler:
             out[at[live] - 1 - k] = ids[arc]
         return out, n
 
+    def _cuts(self, chunk: str) -> list[str]:
+        """A long chunk between the positions that no piece spans; the parts are independent, and short ones join the others."""
+        n, cuts = len(chunk), [0]
+        for a in range(0, n, CUT_WINDOW):
+            b, lead = min(n, a + CUT_WINDOW), max(0, a - self.longest)
+            _, start, end, _, _ = self._arcs([chunk[lead : b + self.longest]])
+            spanned = np.zeros(b + self.longest - lead + 2, np.int64)
+            np.add.at(spanned, start + 1, 1)
+            np.add.at(spanned, end, -1)
+            inside = np.cumsum(spanned)[max(a, 1) - lead : b - lead]
+            cuts += (np.flatnonzero(inside == 0) + max(a, 1)).tolist()
+        return [chunk[i:j] for i, j in zip(cuts, [*cuts[1:], n], strict=True)]
+
     def _long(self, chunk: str, seed: np.uint64) -> list[int]:
-        """One long chunk, with sums rescaled whenever they leave the range of a double."""
-        n, get = len(chunk), self.trie.get
-        ins: list = [[] for _ in range(n + 1)]
-        total = [0.0] * (n + 1)
+        """One long chunk: forward sums with the logarithm of their scale, 16 bytes a character; the arcs into a drawn position are looked up again."""
+        n, get, weight, rare = len(chunk), self.trie.get, self.weight, self.rare
+        total, scale, log = array("d", bytes(8 * (n + 1))), array("d", bytes(8 * (n + 1))), 0.0
         total[0] = 1.0
         for i in range(n):
             a, far = total[i], min(n, i + self.longest) + 1
             if not 1e-120 < a < 1e120:
-                f, total[i] = 1.0 / a, 1.0
+                for j in range(i, far):
+                    total[j] /= a
+                log += math.log(a)
                 a = 1.0
-                for j in range(i + 1, far):
-                    total[j] *= f
-                    ins[j] = [(s, p, w * f) for s, p, w in ins[j]]
+            scale[i] = log
             single = False
             for j in range(i + 1, far):
                 hit = get(chunk[i:j])
@@ -228,16 +246,17 @@ class Sampler:
                     break
                 if hit >= 0:
                     single |= j == i + 1
-                    w = a * self.weight[hit]
-                    ins[j].append((i, hit, w))
-                    total[j] += w
+                    total[j] += a * weight[hit]
             if not single:
-                ins[i + 1].append((i, -1 - ord(chunk[i]), a * self.rare))
-                total[i + 1] += a * self.rare
+                total[i + 1] += a * rare
         draws, out, j = np.random.Generator(np.random.Philox(key=int(seed))).random, [], n
         while j > 0:
-            r = draws() * total[j]
-            for s, got, w in ins[j]:
+            arcs = [(s, hit, weight[hit]) for s in range(max(0, j - self.longest), j) if (hit := get(chunk[s:j], -1)) >= 0]
+            if get(chunk[j - 1], -1) < 0:
+                arcs.append((j - 1, -1 - ord(chunk[j - 1]), rare))
+            arcs = [(s, hit, w * total[s] * math.exp(scale[s] - scale[j - 1])) for s, hit, w in arcs]
+            r = draws() * sum(w for _, _, w in arcs)
+            for s, got, w in arcs:
                 if r < w:
                     break
                 r -= w
@@ -252,6 +271,8 @@ class Sampler:
         for k, (text, key) in enumerate(zip(texts, keys, strict=True)):
             if text:
                 found = self.chunks(" " + text)
+                if len(max(found, key=len)) > self.short:
+                    found = [part for c in found for part in (self._cuts(c) if len(c) > self.short else (c,))]
                 occurrences.append(np.fromiter(map(index.__getitem__, found), np.int64, len(found)))
                 with np.errstate(over="ignore"):
                     seeds.append(_mixed(np.uint64(xxhash.xxh64_intdigest(f"{self.seed}:{key}")) + np.arange(1, len(found) + 1, dtype=np.uint64) * _GOLDEN))

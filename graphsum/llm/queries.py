@@ -124,18 +124,19 @@ SELECT x.vec_id, coalesce(n.n, 0) AS n_links, m.c AS component_id, x.vec_id = m.
 FROM embeddings x JOIN m ON m.d = x.vec_id LEFT JOIN n ON n.a = x.vec_id
 """
 
-_TEMPLATE_ROWS = ", ".join(f"('{t['label']}', {t['base']}, {t['words']!r}, {t['phrase']!r}, {t['need']})" for t in license_scan.templates())
+_TEMPLATE_ROWS = ", ".join(f"('{t['label']}', {t['base']}, {t['words']!r}, {t['phrase']!r}, {t['need']}, {t['step']})" for t in license_scan.templates())
 
 OP2_SQL = f"""
-WITH t(label, base, ws, phrase, need) AS (VALUES {_TEMPLATE_ROWS}),
+WITH t(label, base, ws, phrase, need, step) AS (VALUES {_TEMPLATE_ROWS}),
 d AS (
   SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), {AZ}), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') AS w FROM documents),
 p AS (
   SELECT d.doc_id, t.label, i - 1 AS s FROM d, t, unnest(range(1, len(w) + 1)) AS u(i)
   WHERE t.base AND w[i] = phrase[1] AND w[i:i + len(phrase) - 1] = phrase),
-b AS (SELECT doc_id, list_distinct(w[s + 1:s + {license_scan.BLOCK}]) AS held FROM d, unnest(range(0, len(w), {license_scan.STEP})) AS u(s)),
+st AS (SELECT DISTINCT step FROM t),
+b AS (SELECT doc_id, step, list_distinct(w[s + 1:s + 2 * step]) AS held FROM d, st, unnest(range(0, len(w), step)) AS u(s)),
 h AS (
-  SELECT doc_id, label, len(list_intersect(held, ws)) / len(ws) AS c FROM b, t
+  SELECT doc_id, label, len(list_intersect(held, ws)) / len(ws) AS c FROM b JOIN t USING (step)
   WHERE NOT t.base AND len(list_intersect(held, ws)) >= need),
 pp AS (SELECT doc_id, count(*) AS n, min(s) AS lo, max(s) AS hi, string_agg(DISTINCT label, ',' ORDER BY label) AS ls FROM p GROUP BY doc_id),
 al AS (

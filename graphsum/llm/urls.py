@@ -1,8 +1,9 @@
 """URL filters: allow and block rules, and gradient-boosted trees on lexical features for the rest.
 
-The trees are trained from labelled URLs: where no labels are given, the URLs that a rule decides are the labelled ones (the
-rule's verdict is the label), at most ``SAMPLE_ROWS`` of them, the smallest by hash. Features: lengths, depth, digit ratio, entropy,
-parameter counts, and statistics of host suffixes and path words smoothed over the training rows.
+The trees are trained from labelled URLs. Where none are given, a URL is labelled block if its host holds a word of ``BLOCK_WORDS`` between
+dots or hyphens and allow otherwise; the rules label nothing. At most ``SAMPLE_ROWS`` URLs of at most ``MAX_URL`` characters are used, those of the smallest
+hashes. Features: lengths, depth, digit ratio, entropy, parameter counts, and statistics of host suffixes and path words. In training these
+statistics are taken out of fold, by host: those of a URL come from URLs of other hosts only.
 
 A rule names a host and a path; it fits that host and all its subdomains if the URL's path starts with the rule's
 path; the rule of the longest text wins.
@@ -15,6 +16,7 @@ from __future__ import annotations
 
 import math
 import re
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 
@@ -29,7 +31,11 @@ from graphsum.sources.shared import Shared
 
 #: The rules (host/path) of the registered query.
 RULES = {"net/": "block", "example.net/en/": "allow", "example.com/de/": "block", "org/fr/": "allow"}
+#: Words of host names that sell or track.
+BLOCK_WORDS = "adult ads advert banner bets betting bonus casino cheap click clicks coupon crypto escort farm free gambling jackpot loan loans lottery pharma pills poker popup porn promo replica slots spam spyware tracker track viagra warez win winner xxx".split()
 SAMPLE_ROWS = 20_000
+MAX_URL = 4_096
+FOLDS = 5
 TREES, DEPTH, RATE, BINS, LEAF = 60, 3, 0.2, 32, 5
 PRIOR = 10.0
 MAX_TOKENS = 4_096
@@ -155,20 +161,29 @@ class BoostedTrees:
         return m
 
 
-def fit(rows: DataFrame, rules: dict[str, str], labelled: DataFrame | None = None, sample_rows: int = SAMPLE_ROWS) -> tuple[Features, BoostedTrees]:
-    """``rows`` as of ``parsed``; ``labelled`` (url, verdict) replaces the verdicts of the rules as labels. The target is block."""
+def word_labels(host: Column) -> Column:
+    return F.when(host.rlike(r"(^|[.-])(" + "|".join(BLOCK_WORDS) + r")([.-]|$)"), "block").otherwise("allow")
+
+
+def fit(rows: DataFrame, labelled: DataFrame | None = None, sample_rows: int = SAMPLE_ROWS) -> tuple[Features, BoostedTrees]:
+    """``rows`` as of ``parsed``; ``labelled`` (url, verdict) replaces the labels that the words give. The target is block."""
     if labelled is None:
-        verdict = F.lit(None).cast("string")
-        for rule, v in rules.items():
-            verdict = F.when(F.col("rule") == rule, v).otherwise(verdict)
-        train = rows.where("rule is not null").withColumn("verdict", verdict)
+        train = rows.withColumn("verdict", word_labels(F.col("host"))).where("host <> ''")
     else:
-        train = parsed(labelled.withColumn("page_id", F.lit(None).cast("long")), {}).join(labelled.select("url", "verdict").distinct(), "url")
-    few = smallest_by_hash(train.where(F.col("verdict").isin("allow", "block")).select("url", "host", "path", "verdict"), ["url", "verdict"], sample_rows).collect()
+        named = labelled.select("url", "verdict").distinct()
+        train = parsed(named.select("url").distinct().withColumn("page_id", F.lit(None).cast("long")), {}).join(named, "url")
+    train = train.where(F.col("verdict").isin("allow", "block") & (F.length("url") <= MAX_URL)).select("url", "host", "path", "verdict")
+    few = smallest_by_hash(train, ["url", "verdict"], sample_rows).collect()
     y = np.array([r["verdict"] == "block" for r in few], np.float64)
     triples = [(r["url"], r["host"], r["path"]) for r in few]
     features = Features.learn(triples, y)
-    x = np.array([features(*t) for t in triples]) if triples else np.zeros((0, len(features(None, "", ""))))
+    fold = np.array([zlib.crc32(h.encode("utf-8", "surrogatepass")) % FOLDS for _, h, _ in triples])
+    x = np.zeros((len(triples), len(features(None, "", ""))))
+    for k in range(FOLDS):
+        mine, others = np.flatnonzero(fold == k), np.flatnonzero(fold != k)
+        other_hosts = Features.learn([triples[i] for i in others], y[others])
+        for i in mine:
+            x[i] = other_hosts(*triples[i])
     return features, BoostedTrees.fit(x, y)
 
 
@@ -189,7 +204,7 @@ def judge(pages: DataFrame, rules: dict[str, str] | None = None, labelled: DataF
     """Per row of ``pages`` (page_id, url): ``page_id, host, path, rule, verdict, block_score``."""
     rules = RULES if rules is None else rules
     rows = parsed(pages, rules)
-    shared = Shared(pages.sparkSession, fit(rows, rules, labelled))
+    shared = Shared(pages.sparkSession, fit(rows, labelled))
     kind = dict(rows.dtypes)["page_id"]
     scored = rows.select("page_id", "url", "host", "path", "rule").mapInArrow(_judge(shared), f"page_id {kind}, host string, path string, rule string, block_score double")
     verdict = F.when(F.col("block_score") >= threshold, "block").otherwise("allow")
