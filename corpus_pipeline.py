@@ -23,12 +23,17 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeated lines stay in the document of the smallest doc_id only; n_chars follows the text."""
     done = line_dedup.dedup_documents(docs)
-    return done.withColumn("n_chars", F.when(F.col("n_dropped") > 0, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+    n_chars = F.when(F.col("n_dropped") > 0, F.length("text")).otherwise(F.col("n_chars"))
+    return done.withColumn("n_chars", n_chars.cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group stays (five-word shingles, similarity of 0.8 or more)."""
-    return minhash.keep_one(docs, words=5, percent=80)
+    """One document of each near-duplicate group stays (five-word shingles, similarity of 0.8 or more).
+
+    The lines stage leaves what copies share in one of them only, so documents are compared by their present texts and by those they came
+    with; those that it emptied go.
+    """
+    return minhash.keep_one_version(docs, spark.read.parquet(f"{sf_dir}/documents.parquet"), words=5, percent=80)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
