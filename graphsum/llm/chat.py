@@ -19,6 +19,7 @@ roles the model knows what a small built-in chat shows.
 from __future__ import annotations
 
 import json
+import math
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -43,6 +44,10 @@ SAMPLE_CONVERSATIONS = 4_000
 SAMPLE_TURNS = 60_000
 BLOCK_LINES = 256
 SMOOTHING = 0.5
+#: Smoothing of speaker markers and turn boundaries, which seldom lie.
+SURE = 1e-4
+#: Logarithm that stands for impossible; finite, so sums of it stay numbers.
+NEVER = -1e6
 _MARKED = re.compile(r"^\s*[\[<(*#>|]*\s*([A-Za-z]{1,12})\s*[\])>*|]*\s*(?::|\|>)\s*").match
 _BY_NAME = {name: role for role, names in MARKERS.items() for name in names}
 #: Names that open a turn anywhere; the others do so in rows whose first line has a marker ('Answer:' or 'a:' may stand in any prompt or list).
@@ -104,7 +109,9 @@ class RoleModel:
         """
         n = len(STATES)
         number = {s: i for i, s in enumerate(STATES)}
-        start, move = np.full(n, SMOOTHING), np.full((n, n), SMOOTHING)
+        # A line that opens nothing goes on with the role before it.
+        may_follow = np.array([[opens or role == before for role, opens in STATES] for before, _ in STATES])
+        start, move = np.array([SMOOTHING * opens for _, opens in STATES]), SMOOTHING * may_follow
         seen = [Counter() for _ in range(n)]
         for turns in [*conversations, *[[(r, *turn_counts(t)) for r, t in MODEL_CHAT]] * MODEL_WEIGHT]:
             before, first = None, True
@@ -125,11 +132,13 @@ class RoleModel:
                     seen[state][o] += c
                     seen[state][named] += c
                 before, first = goes_on if lines > 1 else opens, False
-        emit = []
+        emit: list[dict[str, float]] = [{} for _ in range(n)]
         for s in range(n):
-            total = {kind: sum(seen[s][f"{kind}={v}"] for v in values) for kind, values in VALUES.items()}
-            emit.append({f"{kind}={v}": float(np.log((seen[s][f"{kind}={v}"] + SMOOTHING) / (total[kind] + SMOOTHING * len(values)))) for kind, values in VALUES.items() for v in values})
-        return cls(np.log(start / start.sum()), np.log(move / move.sum(1, keepdims=True)), emit)
+            for kind, values in VALUES.items():
+                count = {f"{kind}={v}": seen[s][f"{kind}={v}"] + (SURE if kind in ("marker", "fresh") else SMOOTHING) for v in values}
+                emit[s].update((o, math.log(c / sum(count.values()))) for o, c in count.items())
+        log = lambda p: np.where(p > 0, np.log(np.maximum(p, 1e-300)), NEVER)
+        return cls(log(start / start.sum()), log(move / move.sum(1, keepdims=True)), emit)
 
     def scores(self, lines: list[str], starts: list[bool], firsts: list[bool], marked: list[bool]) -> np.ndarray:
         out = np.zeros((len(lines), len(STATES)))

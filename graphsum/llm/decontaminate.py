@@ -3,10 +3,10 @@
 A text becomes a sequence of template tokens: numbers, units after numbers and names (capitalised words that do not
 open a sentence) become typed placeholders whose surface is the slot's value; other words are lower-cased. Windows of
 ``WINDOW`` template tokens with at least ``LITERALS`` literal ones are hashed; windows of documents are hash-joined with
-windows of benchmark items. For each (document, item) pair the aligned windows are then checked: within one
-document each slot value of the item must stand for one value, and different values of the item for different ones
-(the larger consistent share of windows counts). An item is leaked if at least ``SHARE`` of its
-windows are matched consistently along one alignment of the text, verbatim or re-parameterised.
+windows of benchmark items. For each (document, item) pair the aligned windows are then checked place by place. A place is an alignment
+with those whose shift differs from its own by the item's length at most (what insertions and deletions make of a copy); within a place each slot value of the item must
+stand for one value, and different values of the item for different ones, in order of the alignments' sizes. An item is leaked if at
+least ``SHARE`` of its windows are matched consistently in one place, verbatim or re-parameterised; windows scattered over a text do not add up.
 
 The benchmark's window hashes are sent to the tasks as a filter only while they number ``FILTER_WINDOWS`` at most; beyond that
 all windows go to the join, which Spark shuffles. The result is the same.
@@ -173,7 +173,7 @@ def _windower(key: str, size: int, literals: int, only, short_sizes: list[int],
 
 
 def _consistent(size: int, literals: int, share: float, parse=canonical):
-    """mapInPandas body over (doc_id, text, item_id, item): the consistently matched share of the item's windows."""
+    """mapInPandas body over (doc_id, text, item_id, item): the share of the item's windows that the best place matches consistently."""
 
     def judge(doc, item, cache) -> tuple[int, int, int]:
         (dt, dv), (bt, bv) = doc, item
@@ -187,21 +187,29 @@ def _consistent(size: int, literals: int, share: float, parse=canonical):
         for h, s in zip(bh.tolist(), bs.tolist(), strict=True):
             for d in at.get(h, ()):
                 lines.setdefault(d - s, []).append(s)
-        best = (0, 0)
-        total: set[int] = set()
-        changed = 0
-        for shift, starts in lines.items():
+        best, reach = (0, 0), len(bt)
+        by_size = sorted(lines, key=lambda shift: (-len(lines[shift]), shift))
+        shifts, used = np.sort(np.fromiter(lines, np.int64, len(lines))), set()
+        for centre in by_size:
+            if centre in used:
+                continue
+            # One slot map for an alignment and those that insertions or deletions of up to the item's length make of it.
+            near = shifts[np.searchsorted(shifts, centre - reach) : np.searchsorted(shifts, centre + reach, "right")].tolist()
+            used.update(near)
             there: dict[tuple[str, str], str] = {}
             back: dict[tuple[str, str], str] = {}
-            good = []
-            for s in starts:
-                slots = [(bt[i], bv[i], dv[i + shift]) for i in range(s, s + size_b) if bt[i][0] == "\x01"]
-                if all(there.setdefault((k, b), d) == d and back.setdefault((k, d), b) == b for k, b, d in slots):
-                    good.append(s)
-                    changed = max(changed, sum(b != d for _, b, d in slots))
-            best = max(best, (len(good), len(starts)))
-            total.update(good)
-        return len(total), len(bh), changed
+            good, changed = set(), 0
+            for shift in sorted(near, key=lambda x: (-len(lines[x]), abs(x - centre), x)):
+                for s in lines[shift]:
+                    slots = [(bt[i], bv[i], dv[i + shift]) for i in range(s, s + size_b) if bt[i][0] == "\x01"]
+                    if all(there.get((k, b), d) == d and back.get((k, d), b) == b for k, b, d in slots):
+                        there.update(((k, b), d) for k, b, d in slots)
+                        back.update(((k, d), b) for k, b, d in slots)
+                        if s not in good:
+                            good.add(s)
+                            changed = max(changed, sum(b != d for _, b, d in slots))
+            best = max(best, (len(good), -changed))
+        return best[0], len(bh), -best[1]
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         cache = _TokenHashes()

@@ -1,6 +1,6 @@
 """Language identification by hierarchical discrimination.
 
-First a linear classifier over families (least-squares support vectors, one against all), then, inside the predicted family, one-versus-one linear
+First a linear classifier over families (linear support vector machines, one against all), then, inside the predicted family, one-versus-one linear
 support vector machines trained by dual coordinate descent on the hinge loss; votes decide, margins break ties. Features of
 a whole text: hashed counts of byte pairs and triples of its lower-cased letters, square-rooted and scaled to length 1.
 
@@ -23,12 +23,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from graphsum.functions.sampling import smallest_by_hash
 from graphsum.llm.pieces import bounded
 from graphsum.sources.shared import Shared, release_memory
 
 FOLDS = 5
 SAMPLE_ROWS = 3_000
+SPACE = 1 << 31
 DIMENSIONS = 4_096
 GROUP_CHARS = 2_000_000
 #: Language families by ISO 639-1 code.
@@ -121,25 +121,28 @@ class Hierarchy:
 
 
 def _described(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(text, lang) to (lang, features), so that the driver gets rows of one size however long the texts are."""
+    """(text, lang, h) to (lang, features, h), so that the driver gets rows of one size however long the texts are."""
     for batch in batches:
-        made = [(v, x.astype(np.float32).tobytes()) for t, v in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) if (x := features(t)) is not None]
-        yield pa.RecordBatch.from_arrays([pa.array([v for v, _ in made], pa.string()), pa.array([x for _, x in made], pa.binary())], ["lang", "x"])
+        made = [(v, x.astype(np.float32).tobytes(), h) for t, v, h in zip(*(c.to_pylist() for c in batch.columns), strict=True) if (x := features(t)) is not None]
+        kinds = (pa.string(), pa.binary(), pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array([row[i] for row in made], kind) for i, kind in enumerate(kinds)], ["lang", "x", "h"])
 
 
 def fit(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Hierarchy | None:
     """``docs`` has doc_id, text, lang."""
     rows = docs.select("doc_id", "text", "lang").where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~F.coalesce(held_out(F.col("doc_id")), F.lit(False)))
-    langs = [r["lang"] for r in rows.groupBy("lang").count().orderBy("lang").collect()]
-    if not langs:
+    counts = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().collect()}
+    if not counts:
         return None
-    share, parts = max(1, sample_rows // len(langs)), []
-    for lang in langs:
-        few = rows.where(F.col("lang") == lang).select("doc_id")
-        few = smallest_by_hash(few, ["doc_id"], share).distinct().withColumnRenamed("doc_id", "_chosen")
-        chosen = rows.where(F.col("lang") == lang).join(F.broadcast(few), F.col("doc_id") == F.col("_chosen"), "left_semi")
-        parts += chosen.select("text", "lang").mapInArrow(_described, "lang string, x binary").collect()
-    parts = sorted(parts, key=lambda r: (r["lang"], bytes(r["x"])))[: 2 * sample_rows]
+    share = max(1, sample_rows // len(counts))
+    limits = [(lang, int(SPACE * min(1.0, (1.2 * share + 100) / n))) for lang, n in sorted(counts.items())]
+    limit = rows.sparkSession.createDataFrame(limits, "lang string, limit long")
+    hashed = rows.withColumn("h", F.pmod(F.xxhash64("doc_id"), F.lit(SPACE))).join(F.broadcast(limit), "lang").where("h < limit")
+    by_lang: dict[str, list] = {}
+    for r in hashed.select("text", "lang", "h").mapInArrow(_described, "lang string, x binary, h long").collect():
+        by_lang.setdefault(r["lang"], []).append((r["h"], bytes(r["x"])))
+    parts = [{"lang": lang, "x": x} for lang, found in by_lang.items() for _, x in sorted(found)[:share]]
+    parts.sort(key=lambda r: (r["lang"], r["x"]))
     return Hierarchy(np.array([np.frombuffer(r["x"], np.float32) for r in parts], np.float64), [r["lang"] for r in parts]) if parts else None
 
 

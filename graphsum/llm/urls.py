@@ -104,7 +104,8 @@ class Features:
         suffix = [self.stats.get(x, 0.0) for x in tokens(host, "")]
         return [
             len(u), len(host), len(path), len(query), host.count("."), path.count("/"), query.count("&") + bool(query),
-            sum(c.isdigit() for c in u) / max(1, len(u)), sum(c.isdigit() for c in path), u.count("-") + u.count("_"),
+            sum(c.isdigit() for c in u) / max(1, len(u)), sum(c.isdigit() for c in path), host.count("-"), path.count("-") + path.count("_"),
+            max(map(len, host.split("."))), sum(c.isdigit() for c in host),
             entropy(u), entropy(host), entropy(path), float(u.startswith("https")), float("#" in u), float("." in path.rpartition("/")[2]),
             sum(suffix), max(suffix, default=0.0), sum(found) - sum(suffix), len(path.rpartition("/")[2]),
         ]

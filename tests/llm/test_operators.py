@@ -133,7 +133,7 @@ def test_vectors(spark):
 
 
 def test_license(spark):
-    mit = license_scan.TEMPLATES["mit"].split()
+    mit = license_scan.TEMPLATES["mit"][0].split()
     rows = [(1, None), (2, ""), (3, "CC BY, and cc-by again; All rights\nreserved."), (4, "x " * 61 + "general public license"), (4, "x " * 61 + "general public license"), (5, " ".join(mit[:-2])), (6, "rights all reserved cc by2"), (7, LONG + " cc by")]
     got = sorted((tuple(r) for r in license_scan.license_scan(docs(spark, rows)).collect()), key=str)
     by = {r[0]: r for r in got}
@@ -144,6 +144,18 @@ def test_license(spark):
     assert by[6][2] == 0 and by[6][5] == ""
     assert by[7][2:4] == (1, 60_000)
     assert license_scan.license_scan(docs(spark, [])).count() == 0
+    bare = license_scan.license_scan(docs(spark, rows), extra={}).collect()
+    assert sorted(bare, key=str) == sorted((r[:6] + (r[5], 1.0 if r[2] else 0.0) for r in got), key=str)
+
+
+@pytest.mark.parametrize("length", [33, 34, 60, 130])
+def test_license_templates_of_any_length(spark, length):
+    """A verbatim copy at any offset lies inside one block, and every hit is a block that holds enough words."""
+    words = [f"law{i}" for i in range(length)]
+    rows = [(i, "and " * i + " ".join(words) + " the end") for i in range(0, 2 * license_scan.step_of(length) + 2, 7)] + [(900, " ".join(words[: int(length * 0.75)])), (901, " ".join(words[::-1]))]
+    found, hits, _ = license_scan.scan(docs(spark, rows), extra={"long": " ".join(words)})
+    best = {r["doc_id"]: r["c"] for r in hits.join(found, "row").groupBy("doc_id").agg({"containment": "max"}).withColumnRenamed("max(containment)", "c").collect()}
+    assert best == {i: 1.0 for i, _ in rows if i != 900}
 
 
 def test_pieces(spark):
@@ -151,12 +163,23 @@ def test_pieces(spark):
     got = pieces.encode(docs(spark, rows)).collect()
     assert all(r["lossless"] for r in got) and [r["n_pieces"] for r in got if r["doc_id"] in (1, 2)] == [0, 0]
     assert len({r["ids_sha256"] for r in got if r["doc_id"] == 3}) == 1
-    assert got == pieces.encode(docs(spark, rows).repartition(3)).orderBy("doc_id", "n_pieces").collect() or {tuple(r["ids"]) for r in got} == {tuple(r["ids"]) for r in pieces.encode(docs(spark, rows).repartition(3)).collect()}
+    assert sorted(got, key=str) == sorted(pieces.encode(docs(spark, rows).repartition(3)).collect(), key=str)
     back = {r["doc_id"]: r["text"] for r in pieces.decode(pieces.encode(docs(spark, rows))).collect()}
     assert back[3] == rows[2][1] and back[5] == LONG and back[1] == ""
     assert pieces.encode(docs(spark, [])).count() == 0
 
 
+def test_long_chunks():
+    """Unspaced texts are cut where no piece spans; what stays long is sampled with the same law."""
+    p = pieces.Pieces()
+    s, table = pieces.Sampler(p), p.table()
+    for text in ("今天天气很好" * 300, "x9/Ab" * 400, "a" * 5_000, "é\U0001f600" * 90):
+        assert pieces.decode_ids(s.encode(text, 1), table) == text and "".join(s._cuts(text)) == text
+    text = "abcdefghijklmnopqrstuvwxyz" * 3
+    counts = [np.mean([len(f(k)) for k in range(300)]) for f in (lambda k: s.encode(text, k), lambda k: s._long(" " + text, np.uint64(k)))]
+    assert abs(counts[0] - counts[1]) < 0.25
+
+
 def test_piece_sampling_is_exact():
     p = pieces.Pieces()
     s = pieces.Sampler(p)
@@ -175,6 +198,70 @@ def test_piece_sampling_is_exact():
 ITEM = "A farmer sells 12 kg of apples to Maria for 30 dollars and then buys 5 kg of pears from Tom for 12 dollars at the market."
 
 
+def brute_leaks(rows, bench, size=8, literals=5, share=0.5):
+    """The definition on token lists, without hashes or joins: best place of each pair, by template and, for items of few windows, by surface."""
+    def windows(tokens):
+        n = min(size, len(tokens))
+        return {i: tuple(tokens[i : i + n]) for i in range(len(tokens) - n + 1) if tokens}, n
+
+    def matched(dt, dv, bt, bv, least):
+        mine, n = windows(bt)
+        mine = {i: w for i, w in mine.items() if sum(t[0] != "\x01" for t in w) >= least}
+        theirs = {i: tuple(dt[i : i + n]) for i in range(len(dt) - n + 1)}
+        lines = collections.defaultdict(list)
+        for s, w in sorted(mine.items()):
+            for d, x in theirs.items():
+                if x == w:
+                    lines[d - s].append(s)
+        best = 0
+        for centre in lines:
+            there, back, good = {}, {}, set()
+            for shift in sorted((x for x in lines if abs(x - centre) <= len(bt)), key=lambda x: (-len(lines[x]), abs(x - centre), x)):
+                for s in lines[shift]:
+                    slots = [(bt[i], bv[i], dv[i + shift]) for i in range(s, s + n) if bt[i][0] == "\x01"]
+                    if all(there.get((k, b), d) == d and back.get((k, d), b) == b for k, b, d in slots):
+                        there |= {(k, b): d for k, b, d in slots}
+                        back |= {(k, d): b for k, b, d in slots}
+                        good.add(s)
+            best = max(best, len(good))
+        return best, len(mine)
+
+    out = set()
+    for d, text in rows:
+        for i, item in bench:
+            if None in (d, i, text, item):
+                continue
+            (dt, dv), (bt, bv) = decontaminate.canonical(text), decontaminate.canonical(item)
+            got, of = matched(dt, dv, bt, bv, literals)
+            if of and got >= share * of:
+                out.add((d, i))
+            if of < decontaminate.FEW:
+                ds, bs = decontaminate.surface(text), decontaminate.surface(item)
+                got, of = matched(ds, ds, bs, bs, 0)
+                if of and got >= share * of:
+                    out.add((d, i))
+    return out
+
+
+def test_decontamination_against_brute_force(spark, sf):
+    import itertools
+
+    bench = [(r["item_id"], r["text"]) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()][:12]
+    rng = np.random.default_rng(4)
+    rows = [(i, t) for i, (_, t) in enumerate(bench)]
+    for k, ((_, a), (_, b)) in enumerate(itertools.pairwise(bench)):
+        w, v = a.split(), b.split()
+        cut = int(rng.integers(1, len(w)))
+        rows.append((100 + k, " ".join(v[:5] + w[:cut] + ["inserted", "words", "here"] + w[cut:] + v[5:])))
+        rows.append((200 + k, " ".join(x for i in range(0, len(w), 9) for x in (*w[i : i + 9], *(["filler"] * 60)))))
+        rows.append((300 + k, " ".join(w[: cut + 1])))
+    rows += [(400, ITEM), (401, ITEM.replace("Maria", "Ines").replace("30", "41")), (402, None), (403, "")]
+    bench += [(900, ITEM), (901, "7 + 5 = 12, 9 + 4 = 13, 8 + 6 = 14"), (902, None), (903, "")]
+    items = spark.createDataFrame(bench, "item_id long, text string")
+    got = {(r["doc_id"], r["item_id"]) for r in decontaminate.leaks(docs(spark, rows), items).collect()}
+    assert got == brute_leaks(rows, bench) and len(got) > 20
+
+
 def test_decontamination(spark):
     changed = ITEM.replace("Maria", "Ines").replace("Tom", "Paul").replace("30", "41").replace("12", "17")
     broken = ITEM.replace("from Tom for 12", "from Tom for 19")
@@ -269,9 +356,28 @@ def test_urls(spark, sf):
         assert got[i]["verdict"] == (urls.RULES[got[i]["rule"]] if got[i]["rule"] else "block" if got[i]["block_score"] >= 0.5 else "allow")
     assert urls.judge(df.limit(0)).count() == 0 and urls.judge(df, rules={}).count() == len(some) + 1
     pages = spark.read.parquet(f"{sf}/pages.parquet")
-    judged = urls.judge(pages).collect()
-    ruled = [r for r in judged if r["rule"]]
-    assert len(judged) == pages.count() and np.mean([(r["block_score"] >= 0.5) == (urls.RULES[r["rule"]] == "block") for r in ruled]) > 0.8
+    assert urls.judge(pages).count() == pages.count()
+
+
+def test_urls_held_out_hosts(spark):
+    """Trained on some hosts and judged on others, for three parts of the hosts."""
+    from pyspark.sql import functions as F
+
+    pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet").select("page_id", "url")
+    rows = urls.parsed(pages, {}).withColumn("verdict", urls.word_labels(F.col("host"))).withColumn("part", F.crc32(F.col("host").cast("binary")) % 3).cache()
+    m, y = [], []
+    for part in range(3):
+        features, trees = urls.fit(rows, labelled=rows.where(F.col("part") != part).select("url", "verdict"))
+        held = rows.where(F.col("part") == part).collect()
+        m += trees.margin(np.array([features(r["url"], r["host"], r["path"]) for r in held])).tolist()
+        y += [r["verdict"] == "block" for r in held]
+    m, y = np.array(m), np.array(y)
+    assert y.sum() > 5 and np.mean((m >= 0) == y) > 0.98 and np.mean(m[y][:, None] > m[~y][None, :]) > 0.95
+
+
+def test_urls_long(spark):
+    df = spark.createDataFrame([(1, "http://casino.net/" + "a1-" * 200_000), (2, "http://plain.info/x")], "page_id long, url string")
+    assert {r["page_id"]: r["verdict"] for r in urls.judge(df).collect()}[1] == "block"
 
 
 def test_chat(spark, sf):
@@ -289,6 +395,47 @@ def test_chat(spark, sf):
     assert chat.format_chats(df.limit(0), model).count() == 0 and chat.format_chats(df.limit(0)).count() == 0
 
 
+def test_chat_held_out(spark):
+    """Learned on some conversations, judged on others; the emissions are distributions."""
+    from pyspark.sql import functions as F
+
+    turns = spark.read.parquet("/root/testdata/sf0.1/conversations.parquet")
+    out = F.crc32(F.col("conv_id").cast("string").cast("binary")) % 5 == 0
+    model = chat.fit(turns.where(~out))
+    for e in model.emit:
+        for kind, values in chat.VALUES.items():
+            assert abs(sum(math.exp(e[f"{kind}={v}"]) for v in values) - 1) < 1e-9
+    got = chat.format_chats(turns.where(out), model).collect()
+    assert len(got) > 500 and np.mean([r["role"] == r["pred_role"] for r in got]) > 0.9
+
+
+def test_chat_samples_whole_conversations(spark):
+    rows = [(c, t, "user" if t % 2 == 0 else "assistant", "x") for c in range(30) for t in range(c % 7 + 1)] + [(99, t, "user", "y") for t in range(200)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    seen = []
+    learn = chat.RoleModel.learn
+    try:
+        chat.RoleModel.learn = classmethod(lambda cls, conversations: seen.extend(conversations))
+        chat.fit(df, sample_conversations=50, sample_turns=60)
+    finally:
+        chat.RoleModel.learn = learn
+    sizes = sorted(len(c) for c in seen)
+    assert sum(sizes) <= 60 and sizes[-1] <= 7 and all([r for r, _, _ in c] == ["user", "assistant"] * (len(c) // 2) + ["user"] * (len(c) % 2) for c in seen)
+
+
+def test_viterbi_against_all_paths():
+    import itertools
+
+    rng = np.random.default_rng(2)
+    n = len(chat.STATES)
+    for length in (1, 2, 4):
+        e, enter, move = rng.normal(size=(length, n)), rng.normal(size=n), rng.normal(size=(n, n))
+        score = lambda p: enter[p[0]] + sum(e[i][s] for i, s in enumerate(p)) + sum(move[a, b] for a, b in itertools.pairwise(p))  # noqa: B023, E731
+        every = list(itertools.product(range(n), repeat=length))
+        assert tuple(chat.viterbi(e, enter, move)) == max(every, key=score)
+        assert tuple(chat.viterbi(e, enter, move, 3)) == max((p for p in every if p[-1] == 3), key=score)
+
+
 def test_chat_transcript_in_one_row(spark, sf):
     model = chat.fit(spark.read.parquet(f"{sf}/conversations.parquet"))
     rows = [(1, 0, None, "User: hi\nAssistant: hello\nUser: bye"), (2, 0, "user", "Which one is right?\nplan b is nice\nwe think so"), (3, 0, "", "Human: hi there\nhow are you?\nAI: fine.\nthanks\nHuman: bye"), (4, 0, "user", "Choose one:\nA: red\nQ: blue"), (5, 0, "", "Q: why?\nA: so.")]
