@@ -1,26 +1,33 @@
 """Maintenance of the full summary: split phase, merge phase, batches, subgraphs.
 
-State is a stable partition ``assign(oid, label, block)``. A batch of net updates goes through:
+The state (``FullState``) is a stable partition with its extents, its blocks and its summary edges with supports, each a table that is looked up by its columns
+and overridden by small changes (``KeyedTable``), so a batch reads what it touches and writes what it moves. A batch of net updates goes through:
 
 1. affected sinks: those whose set of parent blocks differs between the old and the new edges;
-2. split: affected sinks leave their blocks, then children of moved nodes are regrouped by parent blocks; in each round the
-   members without a moved parent keep the id, or else the largest fragment does, and only the others move on;
-3. merge, on block tables only: since the partition is stable, one representative per block gives the block graph. Blocks of
-   equal label and equal parents fuse, starting at the sinks' blocks and going on to successors of fused ones; the lookup is
-   global by signature, so blocks without parents find each other too. Extents are renamed once at the end.
+2. split: affected sinks leave their blocks, then children of moved nodes are regrouped by parent blocks; of the fragments of a block, what was
+   not touched among them, the largest keeps the id and only the others move on, so a node moves a logarithmic number of times;
+3. supports of the summary edges at moved nodes are shifted; a pair that appears or disappears changes the signature of its target block by XOR;
+4. merge: blocks of equal label and equal parents fuse into the largest of them, starting at the sinks' blocks and going on to blocks whose
+   signature changed; the lookup is by signature, so blocks without parents find each other too. Extents are renamed once at the end.
+
+``split_phase`` and ``merge_phase`` run one phase over a whole graph, from any partition.
 """
 
 from __future__ import annotations
 
 import itertools
+from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphsum.operators import construct as C
-from graphsum.operators.updates import apply_net, normalise
+from graphsum.operators.updates import normalise
 from graphsum.sources.graphs import DataGraph
+from graphsum.sources.keyed import KeyedTable
 from graphsum.sources.scratch import Scratch
 
 
@@ -56,6 +63,12 @@ def affected_sinks(old: DataFrame, new: DataFrame, net: DataFrame, assign: DataF
     return both.where(~F.col("was").eqNullSafe(F.col("now"))).select("oid")
 
 
+def moving_parts(parts: DataFrame) -> DataFrame:
+    """Of ``block, part, n`` all parts but the largest of each block (untouched members, whose part is null, win ties): they get new ids."""
+    order = [F.desc("n"), F.col("part").asc_nulls_first()]
+    return parts.withColumn("r", F.row_number().over(Window.partitionBy("block").orderBy(*order))).where("r > 1").select("block", "part")
+
+
 def split_phase(edges: DataFrame, assign: DataFrame, alone: DataFrame, scratch: Scratch, max_rounds: int = 500) -> tuple[DataFrame, int]:
     """Coarsest stable refinement after the nodes of ``alone`` left their blocks. A node that is its whole block stays as it is but is looked at."""
     assign = assign.select("oid", "label", "block")
@@ -75,11 +88,10 @@ def split_phase(edges: DataFrame, assign: DataFrame, alone: DataFrame, scratch:
         size = assign.join(touched.select("block").distinct(), "block", "left_semi").groupBy("block").agg(F.count(F.lit(1)).alias("size"))
         parts = touched.groupBy("block", "part").agg(F.count(F.lit(1)).alias("n"))
         rest = parts.groupBy("block").agg(F.sum("n").alias("n")).join(size, "block").where("n < size").select("block", F.lit(None).cast("long").alias("part"), (F.col("size") - F.col("n")).alias("n"))
-        ranked = parts.unionByName(rest).withColumn("r", F.row_number().over(Window.partitionBy("block").orderBy(F.desc("n"), F.col("part").asc_nulls_first())))
-        # Untouched members never move: they keep the id; where there are none, the largest fragment does.
-        whole = rest.select("block").withColumn("has_rest", F.lit(True))
-        moving = ranked.join(whole, "block", "left").where("part is not null and (has_rest or r > 1)").select("block", "part")
-        new = scratch.save(touched.join(moving, ["block", "part"]).select("oid", F.xxhash64("part", F.lit(rounds)).alias("new")), "moved")
+        moving = scratch.save(moving_parts(parts.unionByName(rest)), "moving")
+        left = assign.join(moving.where("part is null").select("block"), "block", "left_semi").join(touched.select("oid"), "oid", "left_anti")
+        new = touched.join(moving, ["block", "part"]).select("oid", F.xxhash64("part", F.lit(rounds)).alias("new"))
+        new = scratch.save(new.unionByName(left.select("oid", F.xxhash64("block", F.lit("rest"), F.lit(rounds)).alias("new"))), "moved")
         if new.isEmpty():
             return assign, rounds
 
@@ -148,65 +160,283 @@ def merge_phase(edges: DataFrame, assign: DataFrame, candidates: DataFrame, scra
     return scratch.save(assign.join(names, "block", "left").select("oid", "label", F.coalesce("name", "block").alias("block")), "merged"), rounds
 
 
-def maintain_batch(g: DataGraph, assign: DataFrame, net: DataFrame, scratch: Scratch, mode: str = "split_merge", self_aware: bool = False, count: bool = False, extra: DataFrame | None = None) -> tuple[DataGraph, DataFrame, Report | None]:
-    """One batch of net updates; ``extra`` (block) adds merge candidates."""
-    after = apply_net(g, net)
-    edges = scratch.save(after.edges.select("src", "dst", "kind"), "edges")
-    alone = scratch.save(affected_sinks(g.edges, edges, net, assign), "sinks")
-    n = alone.count()
-    before = C.block_count(assign) if count else 0
-    if not n and extra is None:
-        return after.with_edges(edges), assign, Report(before, before, before, 0, 0, 0) if count else None
-    split, r1 = split_phase(edges, assign, alone, scratch) if n else (assign, 0)
-    mid = C.block_count(split) if count else 0
-    out, r2 = split, 0
-    if mode == "split_merge":
-        cand = split.join(alone, "oid", "left_semi").select("block")
-        out, r2 = merge_phase(edges, split, cand if extra is None else cand.unionByName(extra.select("block")), scratch, self_aware)
-    end = C.block_count(out) if count else 0
-    return after.with_edges(edges), out, Report(before, mid, end, r1, r2, n) if count else None
-
-
-def batches(updates: DataFrame, batch: int | None) -> list[DataFrame]:
+SIGNED = ["block", "label", "size", "sig_a", "sig_b", "n_par", "sig"]
+
+
+def _signed(blocks: DataFrame) -> DataFrame:
+    """Blocks with ``sig``, the hash by which blocks of equal label and parents find each other."""
+    return blocks.withColumn("sig", F.xxhash64("label", "sig_a", "sig_b", "n_par")).select(*SIGNED)
+
+
+class FullState:
+    """A graph and its stable partition: ``edges(src, dst, kind)``, ``assign(oid, label, block)``, ``blocks`` with sizes and parent signatures, ``iedges(isrc, idst, support)``.
+
+    ``count`` is the number of blocks. States share their tables; an update makes a new state.
+    """
+
+    def __init__(self, scratch: Scratch, edges: KeyedTable, assign: KeyedTable, blocks: KeyedTable, iedges: KeyedTable, count: int):
+        self.scratch, self.edges, self.assign, self.blocks, self.iedges, self.count = scratch, edges, assign, blocks, iedges, count
+
+    @classmethod
+    def open(cls, g: DataGraph, assign: DataFrame, scratch: Scratch) -> FullState:
+        """The state of a stable partition (oid, label, block) of a graph."""
+        edges = scratch.save(g.edges.select("src", "dst", "kind"), "edges")
+        assign = scratch.save(assign.select("oid", "label", "block"), "assign")
+        iedges = scratch.save(C.summary_edges(edges, assign), "iedges")
+        sig = iedges.withColumnRenamed("isrc", "parent").groupBy(F.col("idst").alias("block")).agg(*C.set_signature("parent"))
+        zero = lambda c: F.coalesce(c, F.lit(0).cast("long")).alias(c)
+        blocks = assign.groupBy("block").agg(F.min("label").alias("label"), F.count(F.lit(1)).alias("size")).join(sig, "block", "left")
+        blocks = scratch.save(_signed(blocks.select("block", "label", "size", zero("sig_a"), zero("sig_b"), zero("n_par"))), "blocks")
+        tables = [KeyedTable(scratch, *x) for x in (
+            (edges, ["src", "dst"], ["src", "dst"], "edges"), (assign, ["oid"], ["oid", "block"], "assign"),
+            (blocks, ["block"], ["block", "sig"], "blocks"), (iedges, ["isrc", "idst"], ["isrc", "idst"], "iedges"),
+        )]
+        return cls(scratch, *tables, blocks.count())
+
+    def graph(self) -> DataGraph:
+        return DataGraph(self.assign.frame().select("oid", "label"), self.edges.frame())
+
+    def _copy(self) -> FullState:
+        return FullState(self.scratch, self.edges, self.assign, self.blocks, self.iedges, self.count)
+
+    def normalise(self, updates: DataFrame) -> DataFrame:
+        """Net updates, pinned: ``op, src, dst, kind``."""
+        updates = self.scratch.pin(updates.select("seq", "op", "src", "dst", "kind"), "updates")
+        pairs = self.scratch.pin(updates.select("src", "dst").distinct(), "pairs")
+        return self.scratch.pin(normalise(self.edges.at_keys(pairs), updates), "net")
+
+    def affected(self, after: KeyedTable, net: DataFrame) -> DataFrame:
+        """``oid`` of the sinks whose set of parent blocks changes, pinned. A surviving edge between the same two blocks does not help a
+        sink that lost its only parent there, so the test is per sink."""
+        pin, distinct = self.scratch.pin, self.scratch.distinct
+        sinks = distinct(net, "dst")
+        now = pin(after.at("dst", sinks).select("src", "dst"), "in")
+        plus, minus = (net.where(F.col("op") == op).select("src", "dst") for op in "+-")
+        was = now.join(plus, ["src", "dst"], "left_anti").unionByName(minus)
+        parents = pin(self.assign.at("oid", distinct(pin(now.select("src").unionByName(net.select("src")).distinct(), "parents"), "src", "oid")).select("oid", "block"), "parents")
+        old, new = (C.parent_signatures(e, parents).select("oid", F.struct("sig_a", "sig_b", "n_par").alias(c)) for e, c in ((was, "was"), (now, "now")))
+        both = sinks.withColumnRenamed("dst", "oid").join(old, "oid", "left").join(new, "oid", "left")
+        return pin(both.where(~F.col("was").eqNullSafe(F.col("now"))).select("oid"), "sinks")
+
+    def _resize(self, shift: DataFrame) -> None:
+        """Adds ``d`` to the sizes of blocks: ``block, label, d``; blocks without members go, unknown ones are new."""
+        shift = self.scratch.pin(shift, "sizes")
+        known = self.blocks.at("block", self.scratch.distinct(shift, "block")).withColumnRenamed("label", "l")
+        zero = lambda c: F.coalesce(c, F.lit(0).cast("long")).alias(c)
+        rows = shift.join(known, "block", "left").select("block", "label", (F.coalesce("size", F.lit(0).cast("long")) + F.col("d")).alias("size"), zero("sig_a"), zero("sig_b"), zero("n_par"), F.col("l").isNull().cast("int").alias("fresh"))
+        rows = self.scratch.pin(rows, "sized")
+        self.count += rows.agg(F.coalesce(F.sum("fresh") - F.sum((F.col("size") == 0).cast("int")), F.lit(0))).first()[0]
+        self.blocks = self.blocks.change(_signed(rows).withColumn("gone", F.col("size") == 0))
+
+    def _shift(self, delta: DataFrame) -> DataFrame:
+        """Adds ``d`` to the supports of ``isrc, idst, d``; pairs that appear or disappear change the signature of their target. Returns these targets (block)."""
+        pin = self.scratch.pin
+        delta = pin(delta.groupBy("isrc", "idst").agg(F.sum("d").alias("d")).where("d <> 0"), "delta")
+        held = self.iedges.at_keys(pin(delta.select("isrc", "idst"), "pairs"))
+        rows = pin(delta.join(held, ["isrc", "idst"], "left").select("isrc", "idst", F.coalesce("support", F.lit(0).cast("long")).alias("was"), (F.coalesce("support", F.lit(0).cast("long")) + F.col("d")).alias("support")), "supports")
+        self.iedges = self.iedges.change(rows.select("isrc", "idst", "support", (F.col("support") == 0).alias("gone")))
+        turn = rows.where("(was = 0) <> (support = 0)").withColumn("s", F.when(F.col("was") == 0, 1).otherwise(-1).cast("long"))
+        turn = pin(turn.groupBy(F.col("idst").alias("block")).agg(F.bit_xor(F.xxhash64("isrc")).alias("xa"), F.bit_xor(F.xxhash64(F.lit(1), "isrc")).alias("xb"), F.sum("s").alias("xn")), "turned")
+        blocks = self.blocks.at("block", self.scratch.distinct(turn, "block")).join(turn, "block")
+        blocks = blocks.select("block", "label", "size", F.col("sig_a").bitwiseXOR(F.col("xa")).alias("sig_a"), F.col("sig_b").bitwiseXOR(F.col("xb")).alias("sig_b"), (F.col("n_par") + F.col("xn")).alias("n_par"))
+        signed = pin(_signed(blocks).withColumn("gone", F.lit(False)), "signed")
+        self.blocks = self.blocks.change(signed)
+        return self.scratch.distinct(signed, "block")
+
+    def _split(self, alone: DataFrame) -> tuple[DataFrame | None, int]:
+        """Splits from the nodes of ``alone``; returns the nodes that moved (``oid, was``, with repeats) and the rounds."""
+        pin, distinct = self.scratch.pin, self.scratch.distinct
+        rows = pin(self.assign.at("oid", alone), "alone")
+        size = self.blocks.at("block", distinct(rows, "block")).select("block", "size")
+        # Who is alone already stays; where every member is to be alone, one keeps the id.
+        ranked = rows.join(size, "block").withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("block"))).withColumn("r", F.row_number().over(Window.partitionBy("block").orderBy("oid")))
+        moved = pin(ranked.where("n < size or r > 1").select("oid", "label", F.col("block").alias("was"), F.xxhash64("block", "oid", F.lit(self.scratch.path("alone"))).alias("block")), "moved")
+        path, rounds = [], 0
+        while not moved.isEmpty():
+            rounds += 1
+            path.append(moved.select("oid", "was"))
+            self.assign = self.assign.change(moved.select("oid", "label", "block", F.lit(False).alias("gone")))
+            sizes = moved.select("block", "label", F.lit(1).cast("long").alias("d")).unionByName(moved.select(F.col("was").alias("block"), "label", F.lit(-1).cast("long").alias("d")))
+            self._resize(sizes.groupBy("block").agg(F.min("label").alias("label"), F.sum("d").alias("d")))
+            children = pin(self.assign.at("oid", distinct(self.edges.at("src", distinct(moved, "oid", "src")), "dst", "oid")), "children")
+            many = pin(self.blocks.at("block", distinct(children, "block")).where("size > 1").select("block", "size"), "many")
+            touched = pin(children.join(many, "block"), "touched")
+            if touched.isEmpty():
+                break
+            into = pin(self.edges.at("dst", distinct(touched, "oid", "dst")).select("src", "dst"), "into")
+            sig = C.parent_signatures(into, self.assign.at("oid", distinct(into, "src", "oid")))
+            touched = pin(touched.join(sig, "oid").select("oid", "label", "block", "size", F.xxhash64("block", "sig_a", "sig_b", "n_par").alias("part")), "parts")
+            parts = touched.groupBy("block", "part").agg(F.count(F.lit(1)).alias("n"))
+            rest = touched.groupBy("block").agg((F.min("size") - F.count(F.lit(1))).alias("n")).where("n > 0").select("block", F.lit(None).cast("long").alias("part"), "n")
+            moving = pin(moving_parts(parts.unionByName(rest)), "moving")
+            salt = F.lit(self.scratch.path("round"))
+            moved = touched.join(moving, ["block", "part"]).select("oid", "label", F.col("block").alias("was"), F.xxhash64("part", salt).alias("block"))
+            left = pin(moving.where("part is null").select("block"), "left")
+            if not left.isEmpty():
+                others = self.assign.at("block", left).join(touched.select("oid"), "oid", "left_anti")
+                moved = moved.unionByName(others.select("oid", "label", F.col("block").alias("was"), F.xxhash64("block", salt).alias("block")))
+            moved = pin(moved, "moved")
+        return (reduce(DataFrame.unionByName, path) if path else None), rounds
+
+    def _supports(self, before: FullState, net: DataFrame, moved: DataFrame | None) -> None:
+        """Shifts supports for net updates and for the edges at moved nodes."""
+        pin, distinct = self.scratch.pin, self.scratch.distinct
+        nodes = None if moved is None else pin(moved.select("oid").distinct(), "moved")
+
+        def touched(state: FullState, op: str) -> DataFrame:
+            own = net.where(F.col("op") == op).select("src", "dst")
+            if nodes is None:
+                return own
+            near = state.edges.at("src", distinct(nodes, "oid", "src")).unionByName(state.edges.at("dst", distinct(nodes, "oid", "dst")))
+            return own.unionByName(near.select("src", "dst")).distinct()
+
+        out = None
+        for state, op, sign in ((before, "-", -1), (self, "+", 1)):
+            edges = pin(touched(state, op), "touched")
+            ends = pin(edges.select(F.col("src").alias("oid")).unionByName(edges.select(F.col("dst").alias("oid"))).distinct(), "ends")
+            d = C.summary_edges(edges, pin(state.assign.at("oid", ends), "ends")).select("isrc", "idst", (sign * F.col("support")).alias("d"))
+            out = d if out is None else out.unionByName(d)
+        self._shift(out)
+
+    def _merge(self, candidates: DataFrame) -> int:
+        """Fuses blocks, first those of ``candidates`` (block) and then those whose parents changed, until none can be; returns the rounds."""
+        pin, distinct = self.scratch.pin, self.scratch.distinct
+        names, candidates = None, pin(candidates.distinct(), "candidates")
+        for rounds in itertools.count(1):
+            sigs = distinct(pin(self.blocks.at("block", candidates), "candidates"), "sig")
+            alike = Window.partitionBy("label", "sig_a", "sig_b", "n_par")
+            peers = pin(self.blocks.at("sig", sigs), "peers").withColumn("n", F.count(F.lit(1)).over(alike)).where("n > 1")
+            head = F.first("block").over(alike.orderBy(F.desc("size"), "block"))
+            step = pin(peers.select("block", "label", "size", head.alias("name")).where("block <> name"), "fused")
+            if step.isEmpty():
+                break
+            fused = distinct(step, "block")
+            pairs = pin(self.iedges.at("isrc", fused.withColumnRenamed("block", "isrc")).unionByName(self.iedges.at("idst", fused.withColumnRenamed("block", "idst"))).distinct(), "pairs")
+            to = step.select("block", "name")
+            renamed = pairs.join(to.toDF("isrc", "i"), "isrc", "left").join(to.toDF("idst", "j"), "idst", "left")
+            renamed = renamed.select(F.coalesce("i", "isrc").alias("isrc"), F.coalesce("j", "idst").alias("idst"), F.col("support").alias("d"))
+            sizes = step.select("block", "label", (-F.col("size")).alias("d")).unionByName(step.select(F.col("name").alias("block"), "label", F.col("size").alias("d")))
+            self._resize(sizes.groupBy("block").agg(F.min("label").alias("label"), F.sum("d").alias("d")))
+            turned = self._shift(renamed.unionByName(pairs.select("isrc", "idst", (-F.col("support")).alias("d"))))
+            if names is None:
+                names = to
+            else:
+                names = pin(names.select("block", F.col("name").alias("mid")).join(to.toDF("mid", "name"), "mid", "left").select("block", F.coalesce("name", "mid").alias("name")).unionByName(to), "names")
+            candidates = pin(turned.unionByName(step.select(F.col("name").alias("block"))).distinct(), "candidates")
+        if names is not None:
+            moved = self.assign.at("block", distinct(names, "block")).join(names, "block")
+            self.assign = self.assign.change(moved.select("oid", "label", F.col("name").alias("block"), F.lit(False).alias("gone")))
+        return rounds
+
+    def apply(self, net: DataFrame, mode: str = "split_merge", extra: DataFrame | None = None) -> tuple[FullState, Report]:
+        """The state after pinned net updates; ``extra`` (block) adds merge candidates."""
+        out = self._copy()
+        out.edges = self.edges.change(net.select("src", "dst", "kind", (F.col("op") == "-").alias("gone")))
+        alone = self.affected(out.edges, net)
+        n = alone.count()
+        moved, r1 = out._split(alone) if n else (None, 0)
+        out._supports(self, net, moved)
+        mid, r2 = out.count, 0
+        if mode == "split_merge" and (n or extra is not None):
+            own = out.assign.at("oid", alone).select("block")
+            r2 = out._merge(own if extra is None else own.unionByName(extra.select("block")))
+        return out, Report(self.count, mid, out.count, r1, r2, n)
+
+    def add(self, nodes: DataFrame, edges: DataFrame, assign: DataFrame) -> FullState:
+        """The state with a separate graph beside it whose stable partition (oid, label, block) shares no block id with this one."""
+        out, part = self._copy(), FullState.open(DataGraph(nodes, edges), assign, self.scratch)
+        keep = F.lit(False).alias("gone")
+        for name in ("edges", "assign", "blocks", "iedges"):
+            mine, its = getattr(out, name), getattr(part, name).frame()
+            setattr(out, name, mine.change(its.select(*mine.columns, keep)))
+        out.count += part.count
+        return out
+
+    def remove(self, inside: DataFrame) -> FullState:
+        """The state without the nodes ``inside`` (oid), which no edge connects with the others."""
+        pin, distinct, out = self.scratch.pin, self.scratch.distinct, self._copy()
+        inside = pin(inside, "inside")
+        rows = pin(self.assign.at("oid", inside), "inside")
+        edges = pin(self.edges.at("src", distinct(inside, "oid", "src")), "inner")
+        gone = F.lit(True).alias("gone")
+        out._shift(C.summary_edges(edges, rows).select("isrc", "idst", (-F.col("support")).alias("d")))
+        out._resize(rows.groupBy("block").agg(F.min("label").alias("label"), (-F.count(F.lit(1))).alias("d")))
+        out.edges = self.edges.change(edges.select(*self.edges.columns, gone))
+        out.assign = self.assign.change(rows.select(*self.assign.columns, gone))
+        return out
+
+
+def batches(updates: DataFrame, batch: int | None) -> Iterator[DataFrame]:
+    """Runs of ``batch`` operations by seq (all at once if None)."""
     if batch is None:
-        return [updates]
-    seqs = [r["seq"] for r in updates.select("seq").orderBy("seq").collect()]
-    return [updates.where(F.col("seq").between(seqs[i], seqs[min(i + batch, len(seqs)) - 1])) for i in range(0, len(seqs), batch)]
+        yield updates
+        return
+    after = updates
+    while True:
+        last = after.orderBy("seq").limit(batch).agg(F.max("seq")).first()[0]
+        if last is None:
+            return
+        yield after.where(F.col("seq") <= last)
+        after = updates.where(F.col("seq") > last)
 
 
-def maintain_full(g: DataGraph, assign: DataFrame, updates: DataFrame, scratch: Scratch, mode: str = "split_merge", batch: int | None = None, self_aware: bool = False, count: bool = False) -> tuple[DataGraph, DataFrame, list[Report]]:
+def maintain_full(
+    g: DataGraph, assign: DataFrame, updates: DataFrame, scratch: Scratch, mode: str = "split_merge", batch: int | None = None, self_aware: bool = False, count: bool = False
+) -> tuple[DataGraph, DataFrame, list[Report]]:
     """Applies ``updates`` (seq, op, src, dst, kind) in batches by seq; modes ``split_merge`` and ``split_only``."""
-    reports = []
+    state, reports = FullState.open(g, assign, scratch), []
     for step in batches(updates, batch):
-        net = scratch.save(normalise(g.edges, step), "net")
-        g, assign, r = maintain_batch(g, assign, net, scratch, mode, self_aware, count)
-        if r:
-            reports.append(r)
-    return g, assign, reports
+        state, report = state.apply(state.normalise(step), mode)
+        if self_aware:
+            now = state.graph()
+            merged = merge_phase(now.edges, state.assign.frame(), state.assign.frame().select("block"), scratch, True)[0]
+            state = FullState.open(now, merged, scratch)
+            report.after = state.count
+        reports.append(report)
+    return state.graph(), state.assign.frame(), reports
+
+
+def _net(scratch: Scratch, edges: DataFrame, op: str) -> DataFrame:
+    return scratch.pin(edges.select(F.lit(op).alias("op"), "src", "dst", "kind"), "net")
 
 
-def add_subgraph(g: DataGraph, assign: DataFrame, sub: DataGraph, cross: DataFrame, scratch: Scratch, root: DataFrame | None = None, mode: str = "split_merge", batched: bool = True) -> tuple[DataGraph, DataFrame]:
-    """Adds ``sub`` with ``cross`` edges (src, dst, kind) touching both sides; ``root`` (oid) names the subgraph roots.
+def attach(state: FullState, sub: DataGraph, cross: DataFrame, root: DataFrame | None = None, mode: str = "split_merge", batched: bool = True) -> FullState:
+    """``state`` with the graph ``sub`` and ``cross`` edges (src, dst, kind) between both; ``root`` (oid) names the subgraph roots.
 
     The subgraphs (any number at once) are summarised alone; edges into roots are added together with one merge phase from their blocks; the other cross
-    edges follow as one batch, or one by one. ``split_only`` leaves the merges out, ``rebuild`` builds anew.
+    edges follow as one batch, or one by one.
     """
-    nodes = scratch.save(g.nodes.select("oid", "label").unionByName(sub.nodes.select("oid", "label")), "nodes")
-    both = DataGraph(nodes, scratch.save(g.edges.select("src", "dst", "kind").unionByName(sub.edges.select("src", "dst", "kind")), "edges"))
+    scratch = state.scratch
+    alone = C.build_full(sub, scratch).assign
+    fresh = scratch.save(alone.select("oid", "label", F.xxhash64("block", F.lit(scratch.path("sub"))).alias("block")), "alone")
+    parentless = scratch.pin(fresh.join(sub.edges.select(F.col("dst").alias("oid")), "oid", "left_anti").select("block").distinct(), "parentless")
+    state = state.add(sub.nodes, sub.edges, fresh)
+    cross = scratch.pin(cross.select("src", "dst", "kind"), "cross")
+    to_root = root.select(F.col("oid").alias("dst")) if root is not None else cross.select("dst").limit(0)
+    state = state.apply(_net(scratch, cross.join(to_root, "dst", "left_semi"), "+"), mode, parentless)[0]
+    rest = scratch.pin(cross.join(to_root, "dst", "left_anti"), "rest")
+    if batched:
+        return state.apply(_net(scratch, rest, "+"), mode)[0]
+    one_by_one = rest.withColumn("seq", F.row_number().over(Window.orderBy("src", "dst")))
+    for step in batches(scratch.pin(one_by_one, "rest"), 1):
+        state = state.apply(_net(scratch, step, "+"), mode)[0]
+    return state
+
+
+def add_subgraph(
+    g: DataGraph, assign: DataFrame, sub: DataGraph, cross: DataFrame, scratch: Scratch, root: DataFrame | None = None, mode: str = "split_merge", batched: bool = True
+) -> tuple[DataGraph, DataFrame]:
+    """As ``attach``, from a graph and its partition. ``split_only`` leaves the merges out, ``rebuild`` builds anew."""
     if mode == "rebuild":
-        whole = both.with_edges(both.edges.unionByName(cross.select("src", "dst", "kind")))
+        whole = DataGraph(g.nodes.select("oid", "label").unionByName(sub.nodes.select("oid", "label")), _union_edges(g.edges, sub.edges, cross))
+        whole = DataGraph(scratch.save(whole.nodes, "nodes"), scratch.save(whole.edges, "edges"))
         return whole, C.build_full(whole, scratch).assign
-    alone = C.build_full(sub, scratch).assign
-    joined = scratch.save(assign.select("oid", "label", "block").unionByName(alone.select("oid", "label", F.xxhash64("block", F.lit(scratch.root)).alias("block"))), "union")
-    inner = cross.join(root.select(F.col("oid").alias("dst")), "dst", "left_semi") if root is not None else cross.limit(0)
-    rest = cross.join(root.select(F.col("oid").alias("dst")), "dst", "left_anti") if root is not None else cross
-    plus = lambda df: scratch.save(df.select(F.lit("+").alias("op"), "src", "dst", "kind"), "net")
-    parentless = joined.join(alone.select("oid"), "oid", "left_semi").join(both.edges.select(F.col("dst").alias("oid")), "oid", "left_anti").select("block")
-    both, joined, _ = maintain_batch(both, joined, plus(inner), scratch, mode, extra=parentless)
-    steps = [rest] if batched else [rest.where((F.col("src") == r["src"]) & (F.col("dst") == r["dst"])) for r in rest.select("src", "dst").collect()]
-    for step in steps:
-        both, joined, _ = maintain_batch(both, joined, plus(step), scratch, mode)
-    return both, joined
+    state = attach(FullState.open(g, assign, scratch), sub, cross, root, mode, batched)
+    return state.graph(), state.assign.frame()
+
+
+def _union_edges(*edges: DataFrame) -> DataFrame:
+    return reduce(DataFrame.unionByName, (e.select("src", "dst", "kind") for e in edges))
 
 
 def descendants(edges: DataFrame, roots: DataFrame, scratch: Scratch, kind: str | None = "tree", max_rounds: int | None = None) -> DataFrame:
@@ -231,16 +461,29 @@ def cut(g: DataGraph, inside: DataFrame) -> tuple[DataGraph, DataFrame]:
     return sub, e.where("coalesce(s, false) <> coalesce(d, false)").select("src", "dst", "kind")
 
 
-def delete_subgraph(g: DataGraph, assign: DataFrame, roots: DataFrame, scratch: Scratch, mode: str = "split_merge") -> tuple[DataGraph, DataFrame]:
+#: Fixed value: the label of the node that marks a subgraph for deletion.
+MARKER = "DELETE"
+
+
+def delete_subgraph(g: DataGraph, assign: DataFrame, roots: DataFrame, scratch: Scratch, mode: str = "split_merge", marker: int | None = None) -> tuple[DataGraph, DataFrame]:
     """Removes everything contained in ``roots`` (tree edges). Cross edges both ways go first, as one batch, so that nothing outside is
-    isolated with it; then the part is disconnected and its rows drop out of graph and extents."""
+    isolated with it; then the part is disconnected and its rows drop out of graph, extents, blocks and supports.
+
+    With ``marker`` (an oid of no node) a node labelled ``MARKER`` is put above the roots in the same batch: what is marked shares no block with
+    the rest any more, so whole blocks drop, and the marker with them.
+    """
     inside = descendants(g.edges, roots, scratch)
-    sub, cross = cut(g, inside)
-    inside = scratch.save(inside, "inside")
-    net = scratch.save(cross.select(F.lit("-").alias("op"), "src", "dst", "kind"), "net")
-    g, assign, _ = maintain_batch(g, assign, net, scratch, mode)
-    left = g.edges.join(inside.withColumnRenamed("oid", "src"), "src", "left_anti")
-    return DataGraph(scratch.save(g.nodes.select("oid", "label").join(inside, "oid", "left_anti"), "nodes"), scratch.save(left, "edges")), scratch.save(assign.join(inside, "oid", "left_anti"), "assign")
+    _, cross = cut(g, inside)
+    state = FullState.open(g, assign, scratch)
+    net = _net(scratch, cross, "-")
+    if marker is not None:
+        node = scratch.here(pa.table({"oid": [marker], "label": [MARKER]}))
+        own = node.select("oid", "label", F.xxhash64("oid", F.lit(scratch.path("marker"))).alias("block"))
+        state = state.add(node, g.edges.limit(0), own)
+        net = scratch.pin(net.unionByName(roots.select(F.lit("+").alias("op"), F.lit(marker).alias("src"), F.col("oid").alias("dst"), F.lit("tree").alias("kind"))), "net")
+        inside = inside.unionByName(node.select("oid"))
+    state = state.apply(net, mode)[0].remove(inside)
+    return state.graph(), state.assign.frame()
 
 
 def add_node(g: DataGraph, assign: DataFrame, node: DataFrame, cross: DataFrame, scratch: Scratch) -> tuple[DataGraph, DataFrame]:
@@ -250,7 +493,8 @@ def add_node(g: DataGraph, assign: DataFrame, node: DataFrame, cross: DataFrame,
 
 def delete_node(g: DataGraph, assign: DataFrame, node: DataFrame, scratch: Scratch) -> tuple[DataGraph, DataFrame]:
     """Deletes the incident edges of ``node`` (oid), then the isolated node."""
-    node = scratch.save(node.select("oid"), "node")
-    near = g.edges.join(node.withColumnRenamed("oid", "src"), "src", "left_semi").unionByName(g.edges.join(node.withColumnRenamed("oid", "dst"), "dst", "left_semi")).select("src", "dst", "kind").distinct()
-    g, assign, _ = maintain_batch(g, assign, scratch.save(near.select(F.lit("-").alias("op"), "src", "dst", "kind"), "net"), scratch)
-    return DataGraph(g.nodes.join(node, "oid", "left_anti"), g.edges), assign.join(node, "oid", "left_anti")
+    state = FullState.open(g, assign, scratch)
+    node = scratch.distinct(node, "oid")
+    near = state.edges.at("src", node.withColumnRenamed("oid", "src")).unionByName(state.edges.at("dst", scratch.distinct(node, "oid", "dst"))).distinct()
+    state = state.apply(_net(scratch, near, "-"))[0].remove(node)
+    return state.graph(), state.assign.frame()

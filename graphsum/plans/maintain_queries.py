@@ -70,10 +70,10 @@ register("split_only_full", lambda s, d: C.canonical(full_after(s, d, "+-", "spl
 def q_split_phase(s, d):
     g, up, scratch = setup(s, d, coarse, "+-")
     start = C.build_full(g, scratch).assign
-    net = scratch.save(U.normalise(g.edges, up), "net")
-    after = U.apply_net(g, net)
-    alone = scratch.save(FU.affected_sinks(g.edges, after.edges, net, start), "alone")
-    return C.canonical(FU.split_phase(scratch.save(after.edges, "after"), start, alone, scratch)[0])
+    state = FU.FullState.open(g, start, scratch)
+    net = state.normalise(up)
+    alone = state.affected(state.edges.change(net.select("src", "dst", "kind", (F.col("op") == "-").alias("gone"))), net)
+    return C.canonical(FU.split_phase(scratch.save(U.apply_net(g, net).edges, "after"), start, alone, scratch)[0])
 
 
 def q_merge_phase(s, d):

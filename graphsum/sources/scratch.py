@@ -8,15 +8,26 @@ from __future__ import annotations
 
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 #: Used only where the session names no shared folder (tests and local runs).
 LOCAL_FALLBACK = "/tmp/checkpoints"
+#: Frames of at most so many rows may stay with the driver (``pin``).
+SMALL = 20_000
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder of ``spark.checkpoint.dir``, or the local fallback where it is unset."""
-    return (spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None) or LOCAL_FALLBACK).rstrip("/")
+    """The shared folder of ``spark.checkpoint.dir``; where it is unset, a local folder, but only if everything runs on this machine."""
+    named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+    return (named or LOCAL_FALLBACK).rstrip("/")
+
+
+def local_rows(df: DataFrame) -> pa.Table | None:
+    """The rows of a frame that ``pin`` left with the driver."""
+    return getattr(df, "_local_rows", None)
 
 
 class Scratch:
@@ -48,6 +59,27 @@ class Scratch:
         back._scratch_path = at
         return back
 
+    def here(self, rows: pa.Table) -> DataFrame:
+        """A frame of rows that the driver holds."""
+        rows = pa.Table.from_arrays(rows.columns, schema=pa.schema([f.with_nullable(True) for f in rows.schema]))
+        back = self.spark.createDataFrame(rows)
+        back._local_rows = rows
+        return back
+
+    def pin(self, df: DataFrame, name: str = "t") -> DataFrame:
+        """``df`` computed once: with the driver if it has ``SMALL`` rows at most, so that no file is written and plans see its size and values, else as ``save``."""
+        if local_rows(df) is not None:
+            return df
+        few = df.limit(SMALL + 1).toArrow()
+        return self.here(few) if few.num_rows <= SMALL else self.save(df, name)
+
+    def distinct(self, df: DataFrame, column: str, name: str | None = None) -> DataFrame:
+        """The distinct values of a column as a pinned frame, named ``name``."""
+        rows = local_rows(df)
+        if rows is not None:
+            return self.here(pa.table({name or column: rows.column(column).unique()}))
+        return self.pin(df.select(df[column].alias(name or column)).distinct(), "distinct")
+
     def drop(self, *frames: DataFrame) -> None:
         """Delete saved tables that nothing reads any more."""
         for f in frames:
