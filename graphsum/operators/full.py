@@ -3,12 +3,12 @@
 The state (``FullState``) is a stable partition with its extents, its blocks and its summary edges with supports, each a table that is looked up by its columns
 and overridden by small changes (``KeyedTable``), so a batch reads what it touches and writes what it moves. A batch of net updates goes through:
 
-1. affected sinks: those whose set of parent blocks differs between the old and the new edges;
+1. affected sinks: those whose set of parent blocks differs between the old and the new edges (who is alone in a block cannot be split off);
 2. split: affected sinks leave their blocks, then children of moved nodes are regrouped by parent blocks; of the fragments of a block, what was
    not touched among them, the largest keeps the id and only the others move on, so a node moves a logarithmic number of times;
 3. supports of the summary edges at moved nodes are shifted; a pair that appears or disappears changes the signature of its target block by XOR;
-4. merge: blocks of equal label and equal parents fuse into the largest of them, starting at the sinks' blocks and going on to blocks whose
-   signature changed; the lookup is by signature, so blocks without parents find each other too. Extents are renamed once at the end.
+4. merge: blocks of equal label and equal parents fuse into the largest of them, starting at the blocks whose signature changed and going on to those whose
+   signature changes by that; the lookup is by signature, so blocks without parents find each other too. Extents are renamed once at the end.
 
 ``split_phase`` and ``merge_phase`` run one phase over a whole graph, from any partition.
 """
@@ -202,69 +202,65 @@ class FullState:
     def normalise(self, updates: DataFrame) -> DataFrame:
         """Net updates, pinned: ``op, src, dst, kind``."""
         updates = self.scratch.pin(updates.select("seq", "op", "src", "dst", "kind"), "updates")
-        pairs = self.scratch.pin(updates.select("src", "dst").distinct(), "pairs")
-        return self.scratch.pin(normalise(self.edges.at_keys(pairs), updates), "net")
+        return self.scratch.pin(normalise(self.scratch.pin(self.edges.at_keys(updates), "known"), updates), "net")
 
     def affected(self, after: KeyedTable, net: DataFrame) -> DataFrame:
-        """``oid`` of the sinks whose set of parent blocks changes, pinned. A surviving edge between the same two blocks does not help a
-        sink that lost its only parent there, so the test is per sink."""
+        """The sinks (``oid, label, block, size``) whose set of parent blocks changes and that are not alone in their block, pinned. A surviving edge between the
+        same two blocks does not help a sink that lost its only parent there, so the test is per sink."""
         pin, distinct = self.scratch.pin, self.scratch.distinct
-        sinks = distinct(net, "dst")
-        now = pin(after.at("dst", sinks).select("src", "dst"), "in")
+        sinks = pin(self.assign.at("oid", distinct(net, "dst", "oid")), "sinks")
+        sinks = pin(sinks.join(pin(self.blocks.at("block", distinct(sinks, "block")).where("size > 1").select("block", "size"), "sizes"), "block"), "sinks")
+        if self.scratch.empty(sinks):
+            return sinks.select("oid", "label", "block", "size")
+        now = pin(after.at("dst", distinct(sinks, "oid", "dst")).select("src", "dst"), "in")
         plus, minus = (net.where(F.col("op") == op).select("src", "dst") for op in "+-")
         was = now.join(plus, ["src", "dst"], "left_anti").unionByName(minus)
-        parents = pin(self.assign.at("oid", distinct(pin(now.select("src").unionByName(net.select("src")).distinct(), "parents"), "src", "oid")).select("oid", "block"), "parents")
+        parents = pin(self.assign.at("oid", distinct([(now, "src"), (net, "src")], "oid")), "parents")
         old, new = (C.parent_signatures(e, parents).select("oid", F.struct("sig_a", "sig_b", "n_par").alias(c)) for e, c in ((was, "was"), (now, "now")))
-        both = sinks.withColumnRenamed("dst", "oid").join(old, "oid", "left").join(new, "oid", "left")
-        return pin(both.where(~F.col("was").eqNullSafe(F.col("now"))).select("oid"), "sinks")
+        both = sinks.join(old, "oid", "left").join(new, "oid", "left")
+        return pin(both.where(~F.col("was").eqNullSafe(F.col("now"))).select("oid", "label", "block", "size"), "affected")
 
     def _resize(self, shift: DataFrame) -> None:
         """Adds ``d`` to the sizes of blocks: ``block, label, d``; blocks without members go, unknown ones are new."""
-        shift = self.scratch.pin(shift, "sizes")
-        known = self.blocks.at("block", self.scratch.distinct(shift, "block")).withColumnRenamed("label", "l")
-        zero = lambda c: F.coalesce(c, F.lit(0).cast("long")).alias(c)
-        rows = shift.join(known, "block", "left").select("block", "label", (F.coalesce("size", F.lit(0).cast("long")) + F.col("d")).alias("size"), zero("sig_a"), zero("sig_b"), zero("n_par"), F.col("l").isNull().cast("int").alias("fresh"))
-        rows = self.scratch.pin(rows, "sized")
-        self.count += rows.agg(F.coalesce(F.sum("fresh") - F.sum((F.col("size") == 0).cast("int")), F.lit(0))).first()[0]
-        self.blocks = self.blocks.change(_signed(rows).withColumn("gone", F.col("size") == 0))
+        shift = self.scratch.pin(shift.groupBy("block").agg(F.min("label").alias("label"), F.sum("d").alias("d")), "sizes")
+        known = self.scratch.pin(self.blocks.at("block", self.scratch.distinct(shift, "block")), "known").withColumnRenamed("label", "l")
+        of = lambda c: F.coalesce(c, F.lit(0).cast("long"))
+        rows = shift.join(known, "block", "left").select("block", "label", (of("size") + F.col("d")).alias("size"), *(of(c).alias(c) for c in ("sig_a", "sig_b", "n_par")), F.col("l").isNull().alias("fresh"))
+        rows = self.scratch.pin(rows.withColumn("sig", F.xxhash64("label", "sig_a", "sig_b", "n_par")).withColumn("gone", F.col("size") == 0), "sized")
+        self.count += self.scratch.true(rows, "fresh") - self.scratch.true(rows, "gone")
+        self.blocks = self.blocks.change(rows)
 
     def _shift(self, delta: DataFrame) -> DataFrame:
-        """Adds ``d`` to the supports of ``isrc, idst, d``; pairs that appear or disappear change the signature of their target. Returns these targets (block)."""
+        """Adds ``d`` to the supports of ``isrc, idst, d``; pairs that appear or disappear change the signature of their target. Returns these targets."""
         pin = self.scratch.pin
-        delta = pin(delta.groupBy("isrc", "idst").agg(F.sum("d").alias("d")).where("d <> 0"), "delta")
-        held = self.iedges.at_keys(pin(delta.select("isrc", "idst"), "pairs"))
-        rows = pin(delta.join(held, ["isrc", "idst"], "left").select("isrc", "idst", F.coalesce("support", F.lit(0).cast("long")).alias("was"), (F.coalesce("support", F.lit(0).cast("long")) + F.col("d")).alias("support")), "supports")
-        self.iedges = self.iedges.change(rows.select("isrc", "idst", "support", (F.col("support") == 0).alias("gone")))
+        self.iedges, rows = self.iedges.add(delta, "support")
         turn = rows.where("(was = 0) <> (support = 0)").withColumn("s", F.when(F.col("was") == 0, 1).otherwise(-1).cast("long"))
         turn = pin(turn.groupBy(F.col("idst").alias("block")).agg(F.bit_xor(F.xxhash64("isrc")).alias("xa"), F.bit_xor(F.xxhash64(F.lit(1), "isrc")).alias("xb"), F.sum("s").alias("xn")), "turned")
-        blocks = self.blocks.at("block", self.scratch.distinct(turn, "block")).join(turn, "block")
+        blocks = pin(self.blocks.at("block", self.scratch.distinct(turn, "block")), "known").join(turn, "block")
         blocks = blocks.select("block", "label", "size", F.col("sig_a").bitwiseXOR(F.col("xa")).alias("sig_a"), F.col("sig_b").bitwiseXOR(F.col("xb")).alias("sig_b"), (F.col("n_par") + F.col("xn")).alias("n_par"))
-        signed = pin(_signed(blocks).withColumn("gone", F.lit(False)), "signed")
-        self.blocks = self.blocks.change(signed)
-        return self.scratch.distinct(signed, "block")
-
-    def _split(self, alone: DataFrame) -> tuple[DataFrame | None, int]:
-        """Splits from the nodes of ``alone``; returns the nodes that moved (``oid, was``, with repeats) and the rounds."""
-        pin, distinct = self.scratch.pin, self.scratch.distinct
-        rows = pin(self.assign.at("oid", alone), "alone")
-        size = self.blocks.at("block", distinct(rows, "block")).select("block", "size")
-        # Who is alone already stays; where every member is to be alone, one keeps the id.
-        ranked = rows.join(size, "block").withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("block"))).withColumn("r", F.row_number().over(Window.partitionBy("block").orderBy("oid")))
+        signed = pin(_signed(blocks), "signed")
+        self.blocks = self.blocks.change(self.scratch.mark(signed, gone=False))
+        return signed
+
+    def _split(self, alone: DataFrame) -> tuple[list[DataFrame], int]:
+        """Splits from the nodes of ``alone`` (oid, label, block); returns the nodes that moved (``oid, was, block``) in each round and the number of rounds."""
+        pin, distinct, empty, mark = self.scratch.pin, self.scratch.distinct, self.scratch.empty, self.scratch.mark
+        # Where every member is to be alone, one keeps the id.
+        ranked = alone.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("block"))).withColumn("r", F.row_number().over(Window.partitionBy("block").orderBy("oid")))
         moved = pin(ranked.where("n < size or r > 1").select("oid", "label", F.col("block").alias("was"), F.xxhash64("block", "oid", F.lit(self.scratch.path("alone"))).alias("block")), "moved")
         path, rounds = [], 0
-        while not moved.isEmpty():
+        while not empty(moved):
             rounds += 1
-            path.append(moved.select("oid", "was"))
-            self.assign = self.assign.change(moved.select("oid", "label", "block", F.lit(False).alias("gone")))
-            sizes = moved.select("block", "label", F.lit(1).cast("long").alias("d")).unionByName(moved.select(F.col("was").alias("block"), "label", F.lit(-1).cast("long").alias("d")))
-            self._resize(sizes.groupBy("block").agg(F.min("label").alias("label"), F.sum("d").alias("d")))
+            path.append(moved)
+            self.assign = self.assign.change(mark(moved, gone=False))
+            self._resize(moved.select("block", "label", F.lit(1).cast("long").alias("d")).unionByName(moved.select(F.col("was").alias("block"), "label", F.lit(-1).cast("long").alias("d"))))
             children = pin(self.assign.at("oid", distinct(self.edges.at("src", distinct(moved, "oid", "src")), "dst", "oid")), "children")
             many = pin(self.blocks.at("block", distinct(children, "block")).where("size > 1").select("block", "size"), "many")
             touched = pin(children.join(many, "block"), "touched")
-            if touched.isEmpty():
+            if empty(touched):
                 break
             into = pin(self.edges.at("dst", distinct(touched, "oid", "dst")).select("src", "dst"), "into")
-            sig = C.parent_signatures(into, self.assign.at("oid", distinct(into, "src", "oid")))
+            sig = C.parent_signatures(into, pin(self.assign.at("oid", distinct(into, "src", "oid")), "parents"))
             touched = pin(touched.join(sig, "oid").select("oid", "label", "block", "size", F.xxhash64("block", "sig_a", "sig_b", "n_par").alias("part")), "parts")
             parts = touched.groupBy("block", "part").agg(F.count(F.lit(1)).alias("n"))
             rest = touched.groupBy("block").agg((F.min("size") - F.count(F.lit(1))).alias("n")).where("n > 0").select("block", F.lit(None).cast("long").alias("part"), "n")
@@ -272,57 +268,49 @@ class FullState:
             salt = F.lit(self.scratch.path("round"))
             moved = touched.join(moving, ["block", "part"]).select("oid", "label", F.col("block").alias("was"), F.xxhash64("part", salt).alias("block"))
             left = pin(moving.where("part is null").select("block"), "left")
-            if not left.isEmpty():
+            if not empty(left):
                 others = self.assign.at("block", left).join(touched.select("oid"), "oid", "left_anti")
                 moved = moved.unionByName(others.select("oid", "label", F.col("block").alias("was"), F.xxhash64("block", salt).alias("block")))
             moved = pin(moved, "moved")
-        return (reduce(DataFrame.unionByName, path) if path else None), rounds
+        return path, rounds
 
-    def _supports(self, before: FullState, net: DataFrame, moved: DataFrame | None) -> None:
-        """Shifts supports for net updates and for the edges at moved nodes."""
+    def _supports(self, before: FullState, net: DataFrame, path: list[DataFrame]) -> DataFrame:
+        """Shifts supports for net updates and for the edges at moved nodes; returns the blocks whose parents changed."""
         pin, distinct = self.scratch.pin, self.scratch.distinct
-        nodes = None if moved is None else pin(moved.select("oid").distinct(), "moved")
-
-        def touched(state: FullState, op: str) -> DataFrame:
-            own = net.where(F.col("op") == op).select("src", "dst")
-            if nodes is None:
-                return own
-            near = state.edges.at("src", distinct(nodes, "oid", "src")).unionByName(state.edges.at("dst", distinct(nodes, "oid", "dst")))
-            return own.unionByName(near.select("src", "dst")).distinct()
-
-        out = None
-        for state, op, sign in ((before, "-", -1), (self, "+", 1)):
-            edges = pin(touched(state, op), "touched")
-            ends = pin(edges.select(F.col("src").alias("oid")).unionByName(edges.select(F.col("dst").alias("oid"))).distinct(), "ends")
-            d = C.summary_edges(edges, pin(state.assign.at("oid", ends), "ends")).select("isrc", "idst", (sign * F.col("support")).alias("d"))
-            out = d if out is None else out.unionByName(d)
-        self._shift(out)
+        plus, minus = (net.where(F.col("op") == op).select("src", "dst") for op in "+-")
+        now = plus
+        if path:
+            near = (self.edges.at(end, distinct([(moved, "oid") for moved in path], end)).select("src", "dst") for end in ("src", "dst"))
+            now = pin(reduce(DataFrame.unionByName, near, plus).distinct(), "touched")
+        was = now.join(plus, ["src", "dst"], "left_anti").unionByName(minus)
+        ends = distinct([(now, "src"), (now, "dst"), (net, "src"), (net, "dst")], "oid")
+        shifts = [C.summary_edges(e, pin(state.assign.at("oid", ends), "ends")).select("isrc", "idst", (sign * F.col("support")).alias("d")) for e, state, sign in ((was, before, -1), (now, self, 1))]
+        return self._shift(reduce(DataFrame.unionByName, shifts))
 
     def _merge(self, candidates: DataFrame) -> int:
         """Fuses blocks, first those of ``candidates`` (block) and then those whose parents changed, until none can be; returns the rounds."""
         pin, distinct = self.scratch.pin, self.scratch.distinct
-        names, candidates = None, pin(candidates.distinct(), "candidates")
+        names, sigs = None, distinct(pin(self.blocks.at("block", candidates), "candidates"), "sig")
+        alike = Window.partitionBy("label", "sig_a", "sig_b", "n_par")
+        head = -F.max(F.struct("size", (-F.col("block")).alias("b"))).over(alike)["b"]
         for rounds in itertools.count(1):
-            sigs = distinct(pin(self.blocks.at("block", candidates), "candidates"), "sig")
-            alike = Window.partitionBy("label", "sig_a", "sig_b", "n_par")
-            peers = pin(self.blocks.at("sig", sigs), "peers").withColumn("n", F.count(F.lit(1)).over(alike)).where("n > 1")
-            head = F.first("block").over(alike.orderBy(F.desc("size"), "block"))
-            step = pin(peers.select("block", "label", "size", head.alias("name")).where("block <> name"), "fused")
-            if step.isEmpty():
+            peers = pin(self.blocks.at("sig", sigs), "peers").withColumn("name", head)
+            step = pin(peers.where("block <> name").select("block", "label", "size", "sig", "name"), "fused")
+            if self.scratch.empty(step):
                 break
-            fused = distinct(step, "block")
-            pairs = pin(self.iedges.at("isrc", fused.withColumnRenamed("block", "isrc")).unionByName(self.iedges.at("idst", fused.withColumnRenamed("block", "idst"))).distinct(), "pairs")
+            pairs = self.iedges.at("isrc", distinct(step, "block", "isrc")).unionByName(self.iedges.at("idst", distinct(step, "block", "idst")))
+            pairs = pin(pairs.distinct(), "pairs")
             to = step.select("block", "name")
             renamed = pairs.join(to.toDF("isrc", "i"), "isrc", "left").join(to.toDF("idst", "j"), "idst", "left")
             renamed = renamed.select(F.coalesce("i", "isrc").alias("isrc"), F.coalesce("j", "idst").alias("idst"), F.col("support").alias("d"))
-            sizes = step.select("block", "label", (-F.col("size")).alias("d")).unionByName(step.select(F.col("name").alias("block"), "label", F.col("size").alias("d")))
-            self._resize(sizes.groupBy("block").agg(F.min("label").alias("label"), F.sum("d").alias("d")))
+            self._resize(step.select("block", "label", (-F.col("size")).alias("d")).unionByName(step.select(F.col("name").alias("block"), "label", F.col("size").alias("d"))))
             turned = self._shift(renamed.unionByName(pairs.select("isrc", "idst", (-F.col("support")).alias("d"))))
             if names is None:
                 names = to
             else:
-                names = pin(names.select("block", F.col("name").alias("mid")).join(to.toDF("mid", "name"), "mid", "left").select("block", F.coalesce("name", "mid").alias("name")).unionByName(to), "names")
-            candidates = pin(turned.unionByName(step.select(F.col("name").alias("block"))).distinct(), "candidates")
+                names = names.select("block", F.col("name").alias("mid")).join(to.toDF("mid", "name"), "mid", "left").select("block", F.coalesce("name", "mid").alias("name")).unionByName(to)
+            names = pin(names, "names")
+            sigs = distinct([(turned, "sig"), (step, "sig")], "sig")
         if names is not None:
             moved = self.assign.at("block", distinct(names, "block")).join(names, "block")
             self.assign = self.assign.change(moved.select("oid", "label", F.col("name").alias("block"), F.lit(False).alias("gone")))
@@ -333,13 +321,13 @@ class FullState:
         out = self._copy()
         out.edges = self.edges.change(net.select("src", "dst", "kind", (F.col("op") == "-").alias("gone")))
         alone = self.affected(out.edges, net)
-        n = alone.count()
-        moved, r1 = out._split(alone) if n else (None, 0)
-        out._supports(self, net, moved)
+        n = self.scratch.count(alone)
+        path, r1 = out._split(alone) if n else ([], 0)
+        turned = out._supports(self, net, path)
         mid, r2 = out.count, 0
-        if mode == "split_merge" and (n or extra is not None):
-            own = out.assign.at("oid", alone).select("block")
-            r2 = out._merge(own if extra is None else own.unionByName(extra.select("block")))
+        if mode == "split_merge":
+            own = [(turned, "block"), *([(self.scratch.pin(extra), "block")] if extra is not None else [])]
+            r2 = out._merge(self.scratch.distinct(own, "block"))
         return out, Report(self.count, mid, out.count, r1, r2, n)
 
     def add(self, nodes: DataFrame, edges: DataFrame, assign: DataFrame) -> FullState:
@@ -360,7 +348,7 @@ class FullState:
         edges = pin(self.edges.at("src", distinct(inside, "oid", "src")), "inner")
         gone = F.lit(True).alias("gone")
         out._shift(C.summary_edges(edges, rows).select("isrc", "idst", (-F.col("support")).alias("d")))
-        out._resize(rows.groupBy("block").agg(F.min("label").alias("label"), (-F.count(F.lit(1))).alias("d")))
+        out._resize(rows.select("block", "label", F.lit(-1).cast("long").alias("d")))
         out.edges = self.edges.change(edges.select(*self.edges.columns, gone))
         out.assign = self.assign.change(rows.select(*self.assign.columns, gone))
         return out

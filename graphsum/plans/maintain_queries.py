@@ -73,7 +73,7 @@ def q_split_phase(s, d):
     state = FU.FullState.open(g, start, scratch)
     net = state.normalise(up)
     alone = state.affected(state.edges.change(net.select("src", "dst", "kind", (F.col("op") == "-").alias("gone"))), net)
-    return C.canonical(FU.split_phase(scratch.save(U.apply_net(g, net).edges, "after"), start, alone, scratch)[0])
+    return C.canonical(FU.split_phase(scratch.save(U.apply_net(g, net).edges, "after"), start, alone.select("oid"), scratch)[0])
 
 
 def q_merge_phase(s, d):
@@ -130,33 +130,61 @@ def layered_after(s, d, k, ops, mode="content", n=PAIRS):
 for _k in range(2, 6):
     for _name, _ops in (("insert", "+"), ("delete", "-")):
         register(f"{_name}_k{_k}", lambda s, d, k=_k, o=_ops: C.canonical(layered_after(s, d, k, o)[3].top()), f"WITH {MEDIUM1}, {updated(_ops)}, {S.rounds(_k, edges='e1')} SELECT oid, block FROM l{_k}")
-MIXED3 = f"WITH {MEDIUM1}, {updated('+-')}, {S.rounds(3, edges='e1')}"
-register("mixed_k3", lambda s, d: C.canonical(layered_after(s, d, 3, "+-")[3].top()), f"{MIXED3} SELECT oid, block FROM l3")
-register("mixed_k3_phases", lambda s, d: C.canonical(layered_after(s, d, 3, "+-", "phases")[3].top()), f"{MIXED3} SELECT oid, block FROM l3")
+register("mixed_k3", lambda s, d: C.canonical(layered_after(s, d, 3, "+-")[3].top()), f"WITH {MEDIUM1}, {updated('+-')}, {S.rounds(3, edges='e1')} SELECT oid, block FROM l3")
+for _k in range(2, 6):
+    register(f"mixed_k{_k}_phases", lambda s, d, k=_k: C.canonical(layered_after(s, d, k, "+-", "phases")[3].top()), f"WITH {MEDIUM1}, {updated('+-')}, {S.rounds(_k, edges='e1')} SELECT oid, block FROM l{_k}")
+
+
+def tracked_after(s, d, k, ops, track):
+    """The state after a batch of ranked draws, with one table kept up beside it."""
+    g, up, scratch = setup(s, d, medium1, ops)
+    state = LA.LayeredState.open(g, C.build_layered(g, k, scratch, keep_intra=True), scratch, (track,))
+    return state.apply(state.normalise(up))
+
+
+def q_phase_counts(s, d):
+    """Blocks per level before and after the phases; between them there are at least as many."""
+    g, up, scratch = setup(s, d, medium1, "+-")
+    state = LA.LayeredState.open(g, C.build_layered(g, 3, scratch), scratch, extents=True)
+    counts = state.phases(state.normalise(up))[1]
+    return counts.select("level", "before", (F.col("split") >= F.greatest("before", "after")).alias("grows_between"), "after")
 
 
-def q_tree_after(s, d):
-    """Members per tree edge after an insertion batch, kept up by deltas, under canonical names."""
-    g, before, _, after, _ = layered_after(s, d, 3, "+")
-    tree = LA.update_tree(LA.tree_state(before), before, after).rows
+register("layered_phase_counts", q_phase_counts, f"""WITH {MEDIUM1}, {updated('+-')}, {S.rounds(3, out='o', edges='e0')}, {S.rounds(3, edges='e1')}
+""" + " UNION ALL ".join(f"(SELECT {i} AS level, (SELECT count(DISTINCT block) FROM o{i}) AS before, true AS grows_between, (SELECT count(DISTINCT block) FROM l{i}) AS after)" for i in range(1, 4)))
+
+
+def q_tree_after(s, d, ops):
+    """Members per tree edge after a batch, kept up by deltas, under canonical names."""
+    state = tracked_after(s, d, 3, ops, "tree")
+    tree, after = state.tracked["tree"].frame(), state.summary()
     names = None
     for i in range(4):
         n = after.levels.groupBy(F.col(f"c{i}").alias("b")).agg(F.min("oid").alias("name")).select(F.lit(i).alias("lv"), "b", "name")
         names = n if names is None else names.unionByName(n)
     own = names.select(F.col("lv").alias("level"), F.col("b").alias("block"), F.col("name").alias("own"))
     up = names.select((F.col("lv") + 1).alias("level"), F.col("b").alias("parent_block"), F.col("name").alias("above"))
-    return tree.join(own, ["level", "block"]).join(up, ["level", "parent_block"]).select("level", F.col("own").alias("block"), F.col("above").alias("parent_block"), "members")
+    rows = tree.join(own, ["level", "block"]).join(up, ["level", "parent_block"])
+    return rows.select(F.col("level").cast("int").alias("level"), F.col("own").alias("block"), F.col("above").alias("parent_block"), "members")
+
+
+def q_edges_after(s, d, which):
+    """Number and support of tracked summary edges per level after a batch."""
+    kept = tracked_after(s, d, 2, "+-", which).tracked[which].frame()
+    return kept.groupBy(F.col("level").cast("int").alias("level")).agg(F.count(F.lit(1)).alias("edges"), F.sum("support").alias("support"))
 
 
-def q_inter_after(s, d):
-    g, before, after_g, after, scratch = layered_after(s, d, 2, "+-")
-    kept = LA.update_inter_edges(C.inter_edges(g, before), g, after_g, before, after)
-    return kept.groupBy("level").agg(F.count(F.lit(1)).alias("edges"), F.sum("support").alias("support"))
+def edges_sql(levels: range, shift: int) -> str:
+    """Distinct block pairs over ``e1`` per level, from level i to level i + shift."""
+    one = lambda i: f"(SELECT {i} AS level, a.block AS p, b.block AS q, count(*) AS n FROM e1 e JOIN l{i} a ON a.oid = e.src JOIN l{i + shift} b ON b.oid = e.dst GROUP BY ALL)"
+    return f"WITH {MEDIUM1}, {updated('+-')}, {S.rounds(2, edges='e1')}, x AS ({' UNION ALL '.join(map(one, levels))}) SELECT level, count(*) AS edges, sum(n)::BIGINT AS support FROM x GROUP BY level"
 
 
-INS3 = f"WITH {MEDIUM1}, {updated('+')}, {S.rounds(3, edges='e1')}"
-register("tree_after_insert", q_tree_after, f"{INS3} " + " UNION ALL ".join(f"(SELECT {i} AS level, a.block AS block, b.block AS parent_block, count(*) AS members FROM l{i} a JOIN l{i - 1} b USING (oid) GROUP BY ALL)" for i in range(1, 4)))
-register("inter_after_updates", q_inter_after, f"WITH {MEDIUM1}, {updated('+-')}, {S.rounds(2, edges='e1')}, x AS (" + " UNION ALL ".join(f"(SELECT {i} AS level, a.block AS p, b.block AS q, count(*) AS n FROM e1 e JOIN l{i} a ON a.oid = e.src JOIN l{i + 1} b ON b.oid = e.dst GROUP BY ALL)" for i in range(2)) + ") SELECT level, count(*) AS edges, sum(n)::BIGINT AS support FROM x GROUP BY level")
+for _name, _ops in (("insert", "+"), ("delete", "-")):
+    _tree = " UNION ALL ".join(f"(SELECT {i} AS level, a.block AS block, b.block AS parent_block, count(*) AS members FROM l{i} a JOIN l{i - 1} b USING (oid) GROUP BY ALL)" for i in range(1, 4))
+    register(f"tree_after_{_name}", lambda s, d, o=_ops: q_tree_after(s, d, o), f"WITH {MEDIUM1}, {updated(_ops)}, {S.rounds(3, edges='e1')} {_tree}")
+register("inter_after_updates", lambda s, d: q_edges_after(s, d, "inter"), edges_sql(range(2), 1))
+register("intra_after_updates", lambda s, d: q_edges_after(s, d, "intra"), edges_sql(range(3), 0))
 
 
 def rescanned(s, d, k, bisim="signature"):
@@ -206,9 +234,9 @@ def q_add(s, d, mode="split_merge"):
     return C.canonical(FU.add_subgraph(rest, start, sub, cross, scratch, roots, mode)[1])
 
 
-def q_delete(s, d):
+def q_delete(s, d, marker=None):
     g, _, _, _, roots, scratch = parts(s, d, "delete")
-    return C.canonical(FU.delete_subgraph(g, C.build_full(g, scratch).assign, roots, scratch)[1])
+    return C.canonical(FU.delete_subgraph(g, C.build_full(g, scratch).assign, roots, scratch, marker=marker)[1])
 
 
 INSIDE = f"""roots AS (SELECT oid FROM nodes WHERE oid > {S.B['customer']} AND oid < {S.B['customer']} + 1000000000000 AND (oid - {S.B['customer']}) % 50 = 7),
@@ -219,6 +247,7 @@ g1 AS MATERIALIZED (SELECT * FROM edges WHERE src NOT IN (SELECT oid FROM inside
 register("add_subgraph", q_add, f"WITH {COARSE}, {S.rounds(FIX)} SELECT oid, block FROM l{FIX}")
 register("add_subgraph_rebuild", lambda s, d: q_add(s, d, "rebuild"), f"WITH {COARSE}, {S.rounds(FIX)} SELECT oid, block FROM l{FIX}")
 register("add_subgraph_split_only", lambda s, d: q_add(s, d, "split_only"))
+register("delete_subgraph_marker", lambda s, d: q_delete(s, d, graphs.BASE * 10**6), f"WITH {COARSE}, {INSIDE}, {S.rounds(FIX, nodes='n1', edges='g1')} SELECT oid, block FROM l{FIX}")
 register("delete_subgraph", q_delete, f"WITH {COARSE}, {INSIDE}, {S.rounds(FIX, nodes='n1', edges='g1')} SELECT oid, block FROM l{FIX}")
 
 

@@ -267,6 +267,7 @@ for _kind, _sql in (
     ("session", "SELECT min(ts) AS start, max(ts) + INTERVAL 30 minute AS stop, user_id, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 minute THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s"),
 ):
     register(f"events_{_kind}", lambda s, d, k=_kind: feed.counts(graphs.read(s, d, "events"), k), _sql)
+    register(f"stream_{_kind}", lambda s, d, k=_kind: _windows(s, d, k), _sql)
 
 
 def _stream(s, d):
@@ -282,9 +283,16 @@ def _drain(s, df, mode):
     return s.table(name)
 
 
-for _kind in ("tumbling", "sliding", "session"):
-    register(f"stream_{_kind}", lambda s, d, k=_kind: _drain(s, feed.counts(_stream(s, d).withWatermark("ts", feed.WATERMARK), k), "append" if k == "session" else "complete"))
-register("stream_last_operation", lambda s, d: _drain(s, feed.last_operations(_stream(s, d)), "update").select("user_id", "item", "op"))
+def _windows(s, d, kind):
+    out = _drain(s, feed.counts(_stream(s, d).withWatermark("ts", feed.WATERMARK), kind), "complete")
+    return out.withColumns({c: F.col(c).cast("timestamp_ntz") for c in ("start", "stop")})
+
+
+register("stream_last_operation", lambda s, d: _drain(s, feed.last_operations(_stream(s, d)), "update").select("user_id", "item", "op"), """
+SELECT user_id, json_extract_string(props, '$.k')::BIGINT AS item, arg_max(CASE WHEN event_type = 'error' THEN '-' ELSE '+' END, {'t': ts, 'i': event_id}) AS op
+FROM events GROUP BY ALL""")
+_EDGE = "(SELECT max(ts) - INTERVAL 10 minute FROM events)"
+register("late_events", lambda s, d: feed.late_events(graphs.read(s, d, "events"), graphs.read(s, d, "events")).select("event_id"), f"SELECT event_id FROM events WHERE ts < {_EDGE}")
 
 
 def q_stream_k2(s, d):

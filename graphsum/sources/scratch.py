@@ -7,14 +7,18 @@ deleted as soon as nothing reads it, which is why it is preferred to ``checkpoin
 from __future__ import annotations
 
 import uuid
+from functools import reduce
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Used only where the session names no shared folder (tests and local runs).
 LOCAL_FALLBACK = "/tmp/checkpoints"
 #: Frames of at most so many rows may stay with the driver (``pin``).
 SMALL = 20_000
+#: Plans whose estimated size is below this many bytes hold few rows for sure (they read local rows only).
+SMALL_BYTES = 4 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -70,15 +74,41 @@ class Scratch:
         """``df`` computed once: with the driver if it has ``SMALL`` rows at most, so that no file is written and plans see its size and values, else as ``save``."""
         if local_rows(df) is not None:
             return df
-        few = df.limit(SMALL + 1).toArrow()
+        bounded = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) <= SMALL_BYTES
+        few = (df if bounded else df.limit(SMALL + 1)).toArrow()
         return self.here(few) if few.num_rows <= SMALL else self.save(df, name)
 
-    def distinct(self, df: DataFrame, column: str, name: str | None = None) -> DataFrame:
-        """The distinct values of a column as a pinned frame, named ``name``."""
+    def distinct(self, frames: DataFrame | list[tuple[DataFrame, str]], column: str, name: str | None = None) -> DataFrame:
+        """The distinct values of a column (or of one column each of several frames) as a pinned frame, named ``name``."""
+        sources = frames if isinstance(frames, list) else [(frames, column)]
+        name = name or column
+        held = [local_rows(f) for f, _ in sources]
+        if all(rows is not None for rows in held):
+            values = pa.chunked_array([chunk for rows, (_, c) in zip(held, sources, strict=True) for chunk in rows.column(c).chunks], type=pa.int64())
+            return self.here(pa.table({name: values.unique()}))
+        return self.pin(reduce(DataFrame.union, [f.select(F.col(c).alias(name)) for f, c in sources]).distinct(), "distinct")
+
+    def empty(self, df: DataFrame) -> bool:
         rows = local_rows(df)
-        if rows is not None:
-            return self.here(pa.table({name or column: rows.column(column).unique()}))
-        return self.pin(df.select(df[column].alias(name or column)).distinct(), "distinct")
+        return df.isEmpty() if rows is None else not rows.num_rows
+
+    def count(self, df: DataFrame) -> int:
+        rows = local_rows(df)
+        return df.count() if rows is None else rows.num_rows
+
+    def true(self, df: DataFrame, column: str) -> int:
+        """Rows in which a boolean column is true."""
+        rows = local_rows(df)
+        return df.where(column).count() if rows is None else rows.column(column).to_pylist().count(True)
+
+    def mark(self, df: DataFrame, **flags: bool) -> DataFrame:
+        """``df`` with constant columns."""
+        rows = local_rows(df)
+        if rows is None:
+            return df.withColumns({k: F.lit(v) for k, v in flags.items()})
+        for k, v in flags.items():
+            rows = rows.append_column(k, pa.array([v] * rows.num_rows, pa.bool_()))
+        return self.here(rows)
 
     def drop(self, *frames: DataFrame) -> None:
         """Delete saved tables that nothing reads any more."""

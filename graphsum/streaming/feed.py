@@ -1,7 +1,8 @@
 """Update feeds: a stream of events becomes micro-batches of edge updates that maintain a layered summary.
 
-State is a directory of versions, one per batch id, each with graph and levels; a batch that is replayed after a restart
-finds its version and does nothing, so every batch counts once. Readers take the newest complete version and
+State is a directory of versions, one per batch id, each with graph, levels and the last operation of every pair; a batch that is replayed after a restart
+finds its version and does nothing, so every batch counts once. An operation counts only if it is newer, by (time, event id), than the last one of its pair, so
+late and repeated events and events out of order between micro-batches end in the state that their order in time gives; none is dropped. Readers take the newest complete version and
 are never blocked: writing a version and renaming its marker is the only swap.
 """
 
@@ -14,17 +15,17 @@ from pyspark.sql import functions as F
 
 from graphsum.operators import construct as C
 from graphsum.operators import layered as LA
-from graphsum.operators import updates as U
 from graphsum.operators.construct import LayeredSummary
 from graphsum.sources import graphs
 from graphsum.sources.graphs import DataGraph
 from graphsum.sources.scratch import Scratch
 
 WATERMARK = "10 minutes"
+LAST = "src long, dst long, op string, kind string, ts timestamp, seq long"
 
 
 class VersionedState:
-    """``root/v=<batch>/{nodes,edges,levels}`` with a ``_done`` marker as the last file written."""
+    """``root/v=<batch>/{nodes,edges,levels,last}`` with a ``_done`` marker as the last file written."""
 
     def __init__(self, spark: SparkSession, root: str, k: int, keep: int = 3):
         self.spark, self.root, self.k, self.keep = spark, root, k, keep
@@ -50,12 +51,18 @@ class VersionedState:
         r = self.spark.read.parquet
         return DataGraph(r(f"{at}/nodes"), r(f"{at}/edges")), LayeredSummary(self.k, r(f"{at}/levels"))
 
-    def commit(self, version: int, g: DataGraph, s: LayeredSummary) -> float:
+    def last_operations(self) -> DataFrame:
+        """``src, dst, op, kind, ts, seq``: the last operation of every pair so far."""
+        done = self.versions()
+        return self.spark.read.schema(LAST).parquet(f"{self.root}/v={done[-1]}/last") if done else self.spark.createDataFrame([], LAST)
+
+    def commit(self, version: int, g: DataGraph, s: LayeredSummary, last: DataFrame | None = None) -> float:
         """Writes a version; returns the milliseconds of the swap itself."""
         at = f"{self.root}/v={version}"
         g.nodes.write.mode("overwrite").parquet(f"{at}/nodes")
         g.edges.write.mode("overwrite").parquet(f"{at}/edges")
         s.levels.write.mode("overwrite").parquet(f"{at}/levels")
+        (self.spark.createDataFrame([], LAST) if last is None else last).write.mode("overwrite").parquet(f"{at}/last")
         t = time.perf_counter()
         fs, p = self._fs(f"{at}/_done")
         fs.create(p, True).close()
@@ -91,24 +98,30 @@ def apply_batch(state: VersionedState, batch: DataFrame, batch_id: int) -> None:
         root = spark.range(1).select(F.lit(graphs.ROOT).cast("long").alias("oid"), F.lit("ROOT").alias("label"))
         g = DataGraph(root, spark.createDataFrame([], "src long, dst long, kind string"))
         s = C.build_layered(g, state.k, scratch)
-    up = graphs.activity_updates(batch.dropDuplicates(["event_id"]))
-    up = scratch.save(up.withColumn("seq", F.struct("ts", "seq")), "updates")
+    at = F.struct("ts", "seq")
+    up = graphs.activity_updates(batch).withColumn("ts", F.col("ts").cast("timestamp"))
+    up = up.groupBy("src", "dst").agg(F.max_by(F.struct("op", "kind", "ts", "seq"), at).alias("l")).select("src", "dst", "l.*")
+    last = state.last_operations()
+    known = last.select("src", "dst", F.col("ts").alias("known_ts"), F.col("seq").alias("known_seq"))
+    newer = F.col("known_ts").isNull() | (at > F.struct(F.col("known_ts").alias("ts"), F.col("known_seq").alias("seq")))
+    up = scratch.save(up.join(known, ["src", "dst"], "left").where(newer).select("src", "dst", "op", "kind", "ts", "seq"), "updates")
+    last = last.join(up.select("src", "dst"), ["src", "dst"], "left_anti").unionByName(up)
     g, s = with_new_nodes(g, s, up, scratch)
-    net = scratch.save(U.normalise(g.edges, up), "net")
-    state.commit(batch_id + 1, *LA.maintain_content(g, s, net, scratch))
+    now = LA.LayeredState.open(g, s, scratch)
+    now = now.apply(now.normalise(up))
+    state.commit(batch_id + 1, now.graph(), now.summary(), last)
     scratch.clear()
 
 
 def run_feed(spark: SparkSession, source: DataFrame, state: VersionedState, checkpoint: str):
     """Drains ``source`` (a stream of events) into ``state`` and returns the finished query."""
-    deduplicated = source.withWatermark("ts", WATERMARK).dropDuplicatesWithinWatermark(["event_id"])
-    q = deduplicated.writeStream.foreachBatch(lambda df, i: apply_batch(state, df, i)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    q = source.writeStream.foreachBatch(lambda df, i: apply_batch(state, df, i)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
     return q
 
 
 def late_events(source: DataFrame, newest: DataFrame, delay: str = WATERMARK) -> DataFrame:
-    """Events older than the newest time of ``newest`` (ts) less the delay: the side table that a repair batch applies again."""
+    """Events older than the newest time of ``newest`` (ts) less the delay: what a watermark would drop."""
     edge = newest.agg(F.max("ts").alias("newest"))
     return source.crossJoin(F.broadcast(edge)).where(F.col("ts") < F.col("newest") - F.expr(f"INTERVAL {delay}")).drop("newest")
 
