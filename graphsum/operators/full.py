@@ -330,6 +330,14 @@ class FullState:
             r2 = out._merge(self.scratch.distinct(own, "block"))
         return out, Report(self.count, mid, out.count, r1, r2, n)
 
+    def rebuilt(self) -> FullState:
+        """The state of the minimum of the same graph, built on the block graph; exact because a summary edge holds for every member of a block."""
+        blocks = self.blocks.frame().select(F.col("block").alias("oid"), "label")
+        pairs = self.iedges.frame().select(F.col("isrc").alias("src"), F.col("idst").alias("dst"), F.lit("tree").alias("kind"))
+        small = C.build_full(DataGraph(self.scratch.save(blocks, "blocks"), self.scratch.save(pairs, "pairs")), self.scratch).assign
+        assign = self.assign.frame().join(small.select(F.col("oid").alias("block"), F.col("block").alias("name")), "block").select("oid", "label", F.col("name").alias("block"))
+        return FullState.open(self.graph(), assign, self.scratch)
+
     def add(self, nodes: DataFrame, edges: DataFrame, assign: DataFrame) -> FullState:
         """The state with a separate graph beside it whose stable partition (oid, label, block) shares no block id with this one."""
         out, part = self._copy(), FullState.open(DataGraph(nodes, edges), assign, self.scratch)

@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import time
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -47,83 +48,113 @@ def _pinned(g: DataGraph, scratch: Scratch) -> DataGraph:
     return DataGraph(scratch.save(g.nodes.select("oid", "label"), "nodes"), scratch.save(g.edges.select("src", "dst", "kind"), "edges"))
 
 
-def mixed_updates(spark: SparkSession, g: DataGraph, pairs: int, batch: int, modes=("split_merge", "split_only"), threshold: float | None = 0.05, draw: str = "ranked", seed: int = 1) -> RunLog:
-    """Mixed inserts and deletes on a graph without its pool, per mode: blocks against the minimum, time, and triggered rebuilds."""
-    log, scratch = RunLog(), Scratch(spark, "mixed")
+def _drawn(g: DataGraph, pairs: int, draw: str, seed: int, scratch: Scratch) -> tuple[DataGraph, DataFrame]:
+    """The graph without its pool, and the list of operations that every algorithm gets."""
     base, pool = U.pool_split(_pinned(g, scratch))
     base, pool = _pinned(base, scratch), scratch.save(pool, "pool")
-    ops = scratch.save(U.ranked_updates(base, pool, pairs) if draw == "ranked" else uniform_updates(base, pool, pairs, seed), "updates")
-    start = scratch.save(C.build_full(base, scratch).assign, "start")
+    return base, scratch.save(U.ranked_updates(base, pool, pairs) if draw == "ranked" else uniform_updates(base, pool, pairs, seed), "updates")
+
+
+def _ms(since: float) -> float:
+    return (time.perf_counter() - since) * 1000
+
+
+def mixed_updates(
+    spark: SparkSession, g: DataGraph, pairs: int, batch: int, modes=("split_merge", "split_only"), threshold: float | None = 0.05, draw: str = "ranked", seed: int = 1, measure_every: int = 1
+) -> RunLog:
+    """Mixed inserts and deletes on a graph without its pool, per mode: blocks against the minimum, time, and triggered rebuilds.
+
+    The minimum is built every ``measure_every`` batches (0 in the log elsewhere) and counts to no time; states are opened before the first batch.
+    """
+    log, scratch = RunLog(), Scratch(spark, "mixed")
+    base, ops = _drawn(g, pairs, draw, seed, scratch)
+    start = FU.FullState.open(base, C.build_full(base, scratch).assign, scratch)
+    minimum: dict[int, int] = {}
     for mode in modes:
-        now, assign, policy = base, start, BL.RebuildPolicy(threshold or 0.0)
+        state, policy = start, BL.RebuildPolicy(threshold or 0.0, start.count)
         for i, step in enumerate(FU.batches(ops, batch)):
-            n, t = step.count(), time.perf_counter()
-            now, assign, reports = FU.maintain_full(now, assign, step, scratch, mode, count=True)
-            ms, r = (time.perf_counter() - t) * 1000, reports[0]
-            least, rebuilt, extra = C.build_full(now, scratch).blocks, False, 0.0
-            policy.base = policy.base or r.before
-            if threshold is not None and policy.due(r.after):
+            step = scratch.pin(step)
+            t = time.perf_counter()
+            state, r = state.apply(state.normalise(step), mode)
+            ms, rebuilt, extra = _ms(t), False, 0.0
+            if i not in minimum:
+                minimum[i] = C.build_full(_pinned(state.graph(), scratch), scratch).blocks if (i + 1) % measure_every == 0 else 0
+            if threshold is not None and policy.due(state.count):
                 t = time.perf_counter()
-                assign = scratch.save(BL.rebuild_via_summary(now.edges, assign, scratch), "rebuilt")
-                rebuilt, extra = True, (time.perf_counter() - t) * 1000
-                policy.rebuilt(C.block_count(assign))
-            log.add(f"{mode}/batch={batch}", i, n, r.after, least, r.splits, r.merges, rebuilt, ms, extra)
+                state = state.rebuilt()
+                rebuilt, extra = True, _ms(t)
+                policy.rebuilt(state.count)
+            log.add(f"{mode}/batch={batch}", i, scratch.count(step), r.after, minimum[i], r.splits, r.merges, rebuilt, ms, extra)
     return log
 
 
-def layered_updates(spark: SparkSession, g: DataGraph, ks, pairs: int, batch: int, threshold: float | None = 0.05, draw: str = "ranked", seed: int = 1) -> RunLog:
-    """Split+merge (content ids) against rescan with or without triggered rebuilds, for each k."""
+def layered_updates(spark: SparkSession, g: DataGraph, ks, pairs: int, batch: int, threshold: float | None = 0.05, draw: str = "ranked", seed: int = 1, methods=("split_merge", "rescan")) -> RunLog:
+    """Split+merge (content ids) against rescan with or without triggered rebuilds, for each k. Split+merge is at the minimum, which
+    ``test_graphs`` and the SQL oracles show, so its block count serves as the minimum of both."""
     log, scratch = RunLog(), Scratch(spark, "layered")
-    base, pool = U.pool_split(_pinned(g, scratch))
-    base, pool = _pinned(base, scratch), scratch.save(pool, "pool")
-    ops = scratch.save(U.ranked_updates(base, pool, pairs) if draw == "ranked" else uniform_updates(base, pool, pairs, seed), "updates")
+    base, ops = _drawn(g, pairs, draw, seed, scratch)
     for k in ks:
         start = C.build_layered(base, k, scratch)
-        now, s, rescan_g, top = base, start, base, start.top()
+        state = LA.LayeredState.open(base, start, scratch)
+        rescan_g, top = base, start.top()
         policy = BL.RebuildPolicy(threshold or 0.0, C.block_count(top))
         for i, step in enumerate(FU.batches(ops, batch)):
-            n, t = step.count(), time.perf_counter()
-            now, s = LA.maintain_layered(now, s, step, scratch)
-            ms = (time.perf_counter() - t) * 1000
-            least = C.block_count(s.top())
+            step = scratch.pin(step)
+            n, t = scratch.count(step), time.perf_counter()
+            state = state.apply(state.normalise(step))
+            ms, least = _ms(t), C.block_count(state.summary().top())
             log.add(f"split_merge/k={k}/batch={batch}", i, n, least, least, 0, 0, False, ms, 0.0)
+            if "rescan" not in methods:
+                continue
             t = time.perf_counter()
-            net = scratch.save(U.normalise(rescan_g.edges, step), "net")
-            rescan_g, top = BL.rescan(rescan_g, top, net, k, scratch)
-            ms, blocks, rebuilt, extra = (time.perf_counter() - t) * 1000, C.block_count(top), False, 0.0
+            rescan_g, top = BL.rescan(rescan_g, top, scratch.save(U.normalise(rescan_g.edges, step), "net"), k, scratch)
+            ms, blocks, rebuilt, extra = _ms(t), C.block_count(top), False, 0.0
             if threshold is not None and policy.due(blocks):
                 t = time.perf_counter()
                 top = C.build_layered(rescan_g, k, scratch).top()
-                rebuilt, extra = True, (time.perf_counter() - t) * 1000
+                rebuilt, extra = True, _ms(t)
                 policy.rebuilt(C.block_count(top))
             log.add(f"rescan/k={k}/batch={batch}", i, n, blocks, least, 0, 0, rebuilt, ms, extra)
     return log
 
 
-def subgraph_additions(spark: SparkSession, g: DataGraph, roots: DataFrame, count: int, modes=("split_merge", "split_only", "rebuild")) -> RunLog:
-    """Takes out ``count`` subgraphs (tree descendants of ``roots``), then adds them back one by one, per mode."""
+def subgraph_additions(spark: SparkSession, g: DataGraph, roots: DataFrame, count: int, modes=("split_merge", "split_only", "rebuild"), measure_every: int = 1) -> RunLog:
+    """Takes out ``count`` subgraphs (tree descendants of ``roots``), then adds them back one by one, per mode; ``rebuild`` builds anew after each.
+    The minimum is built every ``measure_every`` additions and after the last one."""
     log, scratch = RunLog(), Scratch(spark, "subgraphs")
     g = _pinned(g, scratch)
-    chosen = [r["oid"] for r in roots.orderBy("oid").limit(count).collect()]
-    one = lambda r: spark.range(1).select(F.lit(r).cast("long").alias("oid"))
-    inside = FU.descendants(g.edges, roots.orderBy("oid").limit(count), scratch)
-    rest = _pinned(DataGraph(g.nodes.join(inside, "oid", "left_anti"), g.edges.join(inside.withColumnRenamed("oid", "src"), "src", "left_anti").join(inside.withColumnRenamed("oid", "dst"), "dst", "left_anti")), scratch)
-    start = scratch.save(C.build_full(rest, scratch).assign, "start")
-    parts = []
+    few = scratch.save(roots.orderBy("oid").limit(count), "roots")
+    chosen = [r["oid"] for r in few.orderBy("oid").collect()]
+    one = lambda r: scratch.here(pa.table({"oid": [r]}))
+    inside = scratch.save(FU.descendants(g.edges, few, scratch), "inside")
+    out_of = lambda e: e.join(inside.withColumnRenamed("oid", "src"), "src", "left_anti").join(inside.withColumnRenamed("oid", "dst"), "dst", "left_anti")
+    rest = _pinned(DataGraph(g.nodes.join(inside, "oid", "left_anti"), out_of(g.edges)), scratch)
+    start = FU.FullState.open(rest, C.build_full(rest, scratch).assign, scratch)
+    parts, there = [], rest.nodes.select("oid")
     for r in chosen:
-        sub, cross = FU.cut(g, FU.descendants(g.edges, one(r), scratch))
-        parts.append((r, _pinned(sub, scratch), scratch.save(cross, "cross")))
+        mine = scratch.pin(FU.descendants(g.edges, one(r), scratch))
+        sub, cross = FU.cut(g, mine)
+        there = there.unionByName(mine)
+        # Edges to subgraphs that come later enter with them.
+        cross = cross.join(there.withColumnRenamed("oid", "src"), "src", "left_semi").join(there.withColumnRenamed("oid", "dst"), "dst", "left_semi")
+        parts.append((r, DataGraph(scratch.pin(sub.nodes), scratch.pin(sub.edges)), scratch.pin(cross, "cross")))
+    minimum: dict[int, int] = {}
     for mode in modes:
-        now, assign = rest, start
+        state = start
         for i, (r, sub, cross) in enumerate(parts):
-            held = now.nodes.select("oid").unionByName(sub.nodes.select("oid"))
-            inner = cross.join(held.withColumnRenamed("oid", "src"), "src", "left_semi").join(held.withColumnRenamed("oid", "dst"), "dst", "left_semi")
             t = time.perf_counter()
-            now, assign = FU.add_subgraph(now, assign, sub, inner, scratch, one(r), mode)
-            ms = (time.perf_counter() - t) * 1000
-            blocks = C.block_count(assign)
-            least = C.build_full(now, scratch).blocks
-            log.add(f"add/{mode}", i, 1, blocks, least, 0, 0, mode == "rebuild", ms, 0.0)
+            if mode == "rebuild":
+                whole = state.add(sub.nodes, sub.edges, C.build_full(sub, scratch).assign)
+                whole.edges = whole.edges.change(scratch.mark(scratch.pin(cross.select("src", "dst", "kind")), gone=False))
+                built = C.build_full(whole.graph(), scratch)
+                ms, state, blocks = _ms(t), whole, built.blocks
+            else:
+                state = FU.attach(state, sub, cross, one(r), mode)
+                ms, blocks = _ms(t), state.count
+            if i not in minimum:
+                measured = (i + 1) % measure_every == 0 or i + 1 == len(parts)
+                minimum[i] = C.build_full(_pinned(state.graph(), scratch), scratch).blocks if measured else 0
+            log.add(f"add/{mode}", i, 1, blocks, minimum[i], 0, 0, mode == "rebuild", ms, 0.0)
     return log
 
 

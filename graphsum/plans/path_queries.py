@@ -9,6 +9,7 @@ from graphsum.operators import full as FU
 from graphsum.operators import measures as M
 from graphsum.operators import paths as P
 from graphsum.plans import graph_sql as S
+from graphsum.plans import maintain_queries as MQ
 from graphsum.plans.registry import register
 from graphsum.sources import graphs
 from graphsum.sources.scratch import Scratch
@@ -70,6 +71,19 @@ register("path_full_chain", q_full(graphs.dialog, CHAIN), f"WITH RECURSIVE {S.di
 register("path_full_wildcard", q_full(graphs.web, WILD), f"WITH RECURSIVE {S.web()}, {path_sql(WILD)} SELECT oid FROM m")
 
 
+MAINTAINED = "/region/nation/customer/order:F/line:N"
+
+
+def q_maintained(s, d):
+    """A path on the summary that a batch of updates left, without building anything."""
+    g, up, scratch = MQ.setup(s, d, MQ.coarse, "+-")
+    state = FU.FullState.open(g, C.build_full(g, scratch).assign, scratch)
+    return P.PathIndex.of(state.apply(state.normalise(up))[0]).evaluate(MAINTAINED)
+
+
+register("path_on_maintained", q_maintained, f"WITH RECURSIVE {MQ.COARSE}, {MQ.updated('+-')}, {path_sql(MAINTAINED, edges='e1')} SELECT oid FROM m")
+
+
 def layered(s, d, path, k, c=0.0, **kw):
     g, scratch = _saved(s, graphs.trade, d, c)
     return P.eval_path_layered(g, C.build_layered(g, k, scratch, keep_intra=True), path, scratch, **kw)

@@ -116,7 +116,9 @@ def corpus(spark: SparkSession, sf_dir: str) -> DataGraph:
     """Sources and their documents; a copy refers to the earliest document with its text."""
     d = read(spark, sf_dir, "documents").select("doc_id", "lang", "source", F.sha2("text", 256).alias("h"))
     s = d.select("source").distinct()
-    source = oid("source", F.substring("source", 4, 20).cast("long"))
+    # Sources named 'src' and a number keep it; others get a hash in a range that no other kind has.
+    number = F.regexp_extract("source", r"^src([0-9]{1,11})$", 1)
+    source = F.when(number != "", oid("source", F.expr("try_cast(" + "regexp_extract(source, '^src([0-9]{1,11})$', 1) as long)"))).otherwise(F.lit(2**61) + F.pmod(F.xxhash64("source"), F.lit(2**60)))
     first = d.groupBy("h").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("c")).where("c > 1")
     copies = d.join(first, "h").where("doc_id > first")
     nodes = _union([_root(spark), _nodes(s, source, F.lit("source")), _nodes(d, oid("document", F.col("doc_id")), F.concat(F.lit("doc:"), "lang"))])
@@ -209,20 +211,18 @@ def with_cyclicity(g: DataGraph, c: float) -> DataGraph:
     return g.with_edges(g.edges.where(~claim | ((o * 31 + s * 17) % 100 < round(100 * c))))
 
 
-def snowball(g: DataGraph, seeds: DataFrame, max_nodes: int, scratch, max_rounds: int = 20) -> DataGraph:
+def snowball(g: DataGraph, seeds: DataFrame, max_nodes: int, scratch) -> DataGraph:
     """The part of ``g`` around ``seeds`` (oid): neighbours of neighbours until ``max_nodes`` are held, and the edges among them."""
     held = scratch.save(seeds.select("oid").distinct(), "seeds")
     both = g.edges.select("src", "dst").unionByName(g.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
     n = held.count()
-    for _ in range(max_rounds):
+    while n < max_nodes:
         more = both.join(held.withColumnRenamed("oid", "src"), "src", "left_semi").select(F.col("dst").alias("oid")).where(F.col("oid") != ROOT).distinct().join(held, "oid", "left_anti")
         more = scratch.save(more.orderBy("oid").limit(max_nodes - n), "more")
         c = more.count()
         if not c:
             break
         held, n = scratch.save(held.unionByName(more), "held"), n + c
-        if n >= max_nodes:
-            break
     held = held.unionByName(g.nodes.where(F.col("oid") == ROOT).select("oid")).distinct()
     inside = g.edges.join(held.withColumnRenamed("oid", "src"), "src", "left_semi").join(held.withColumnRenamed("oid", "dst"), "dst", "left_semi")
     return DataGraph(g.nodes.join(held, "oid", "left_semi"), inside.select("src", "dst", "kind"))
