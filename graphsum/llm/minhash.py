@@ -181,6 +181,8 @@ def near_duplicates(
     one = classes.withColumnRenamed("class_id", "doc_id")
     reps = rows.join(one, ["doc_id", "s1", "s2"]).dropDuplicates(["doc_id", "s1", "s2"])
     reps = scratch.save(reps.withColumnRenamed("doc_id", "class_id"), "reps")
+    whole, signed = signed, scratch.save(signed.drop("h"), "named")
+    scratch.drop(whole)
 
     # Inverted lists of the retained values that several classes retain.
     values = reps.select("class_id", "s1", "n", F.size("h").alias("kept"), F.explode("h").alias("v"))
@@ -203,10 +205,13 @@ def near_duplicates(
     pairs = scratch.save(listed.join(pivots, "v").where((F.col("class_id") != F.col("b")) & close).select(F.col("class_id").alias("a"), "b").distinct(), "pairs")
     meeting = listed.join(pivots.select("v"), "v", "left_semi").select("class_id").distinct()
     chosen = scratch.save(meeting.join(reps.select("class_id", "s1", "s2"), "class_id"), "chosen")
-    # The texts are read again; the join with ``chosen`` leaves out what the bitmap lets through.
+    # The texts are read again. Sets that nobody asks for and that the bitmap lets through join with nothing; they are left out by a
+    # join, which moves all sets, only where the bitmap is too full to hold them back.
+    crowded = chosen.count() > BITS // 8
+
     def sets_in(texts: DataFrame, wanted: DataFrame) -> DataFrame:
         again = _sets_of(texts, words, None, wanted.select(F.col("class_id").alias("doc_id"))).withColumnRenamed("doc_id", "class_id")
-        return again.join(wanted, ["class_id", "s1", "s2"], "left_semi").select("class_id", "s1", "n", "h")
+        return (again.join(wanted, ["class_id", "s1", "s2"], "left_semi") if crowded else again).select("class_id", "s1", "n", "h")
 
     sets = sets_in(docs, chosen)
     if earlier is not None:
