@@ -157,22 +157,15 @@ def _sets_of(docs: DataFrame, words: int, limit: int | None, ids: DataFrame | No
     return docs.where("doc_id is not null").withColumn("bit", _bit("doc_id")).mapInArrow(_signer(words, limit, _bitmap(ids)), SIGNED)
 
 
-def near_duplicates(
-    docs: DataFrame, words: int = 5, percent: int = 80, k: int = K, miss: float = MISS, scratch: Scratch | None = None, earlier: DataFrame | None = None, changed: DataFrame | None = None
-) -> DataFrame:
-    """Per row of ``docs`` (doc_id, text): ``doc_id, n_shingles, component_id, kept``; links are Jaccard * 100 >= ``percent``.
-
-    ``earlier`` (doc_id, text) holds earlier texts of the documents in ``changed`` (doc_id): they count as further rows of their document, which is linked
-    by any of its texts, and give rows of their own.
-    """
+def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, k: int = K, miss: float = MISS, scratch: Scratch | None = None, only: DataFrame | None = None) -> DataFrame:
+    """Per row of ``docs`` (doc_id, text), or per row whose doc_id is in ``only`` (doc_id): ``doc_id, n_shingles, component_id, kept``; links are Jaccard * 100 >= ``percent``."""
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "minhash")
-    plain = lambda df: df.select(F.col("doc_id").cast("long"), "text")
-    docs = plain(docs)
+    docs = docs.select(F.col("doc_id").cast("long"), "text")
     t, s = percent / 100, least_shared(k, percent / 100, miss)
-    signed = _sets_of(docs, words, k, None)
-    if earlier is not None:
-        signed = signed.unionByName(_sets_of(plain(earlier), words, k, changed).join(changed, "doc_id", "left_semi"))
+    signed = _sets_of(docs, words, k, only)
+    if only is not None:
+        signed = signed.join(only, "doc_id", "left_semi")
     signed = scratch.save(signed, "signed")
     rows = signed.where("n > 0 and doc_id is not null")
 
@@ -208,15 +201,9 @@ def near_duplicates(
     # The texts are read again. Sets that nobody asks for and that the bitmap lets through join with nothing; they are left out by a
     # join, which moves all sets, only where the bitmap is too full to hold them back.
     crowded = chosen.count() > BITS // 8
-
-    def sets_in(texts: DataFrame, wanted: DataFrame) -> DataFrame:
-        again = _sets_of(texts, words, None, wanted.select(F.col("class_id").alias("doc_id"))).withColumnRenamed("doc_id", "class_id")
-        return (again.join(wanted, ["class_id", "s1", "s2"], "left_semi") if crowded else again).select("class_id", "s1", "n", "h")
-
-    sets = sets_in(docs, chosen)
-    if earlier is not None:
-        sets = sets.unionByName(sets_in(plain(earlier), chosen.join(changed.withColumnRenamed("doc_id", "class_id"), "class_id", "left_semi")))
-    sets = scratch.save(sets, "sets")
+    sets = _sets_of(docs, words, None, chosen.select(F.col("class_id").alias("doc_id"))).withColumnRenamed("doc_id", "class_id")
+    sets = sets.join(chosen, ["class_id", "s1", "s2"], "left_semi") if crowded else sets
+    sets = scratch.save(sets.select("class_id", "s1", "n", "h"), "sets")
     links = _candidates_to_links(pairs, reps, sets, scratch, k, percent, s)
     first = scratch.save(connected_components(links, scratch), "first")
 
@@ -267,25 +254,29 @@ BLANK = r"^[\x20\x09-\x0D]*$"
 
 
 def keep_one_version(docs: DataFrame, earlier: DataFrame, words: int = 5, percent: int = 80, scratch: Scratch | None = None) -> DataFrame:
-    """As ``keep_one`` after a step that took parts out of texts: documents are linked by their present texts or by those of ``earlier``
-    (doc_id, text), so copies are still found when what they share is left in one of them only.
+    """As ``keep_one``, after a step that took parts out of texts; copies are also found by what they were.
 
-    A group is represented by its smallest doc_id whose text is not emptied; a document that the step emptied (blank now, not blank
-    earlier) goes, as all it held stands elsewhere. Documents that were blank before stay.
+    First one document of each group by present texts stays; of these, one of each group by the texts of ``earlier`` (doc_id, text), so that copies are
+    found of which the step left what they share in one only. A group by earlier texts is represented by its smallest doc_id whose
+    text is not emptied; a document that the step emptied (blank now, not blank earlier) goes, as all it held stands elsewhere. Documents
+    that were blank before stay. The passes follow each other so that the tables of one are gone before the next begins.
     """
-    scratch = scratch or Scratch(docs.sparkSession, "keep")
-    marks = [F.xxhash64("text").alias("a"), F.xxhash64(F.lit(1), "text").alias("b"), (F.coalesce("text", F.lit("")).rlike(BLANK)).alias("blank")]
-    now, was = (df.select(F.col("doc_id").cast("long"), *marks).where("doc_id is not null") for df in (docs, earlier))
-    changed = scratch.save(was.join(now.select("doc_id"), "doc_id", "left_semi").join(now, ["doc_id", "a", "b"], "left_anti").select("doc_id", "blank").distinct(), "changed")
-    ids = changed.select("doc_id").distinct()
-    full = now.groupBy("doc_id").agg(F.bool_and("blank").alias("empty")).where("empty")
-    emptied = scratch.save(full.join(changed.where("not blank").select("doc_id"), "doc_id", "left_semi").select("doc_id"), "emptied")
-    found = near_duplicates(docs, words, percent, scratch=scratch, earlier=earlier, changed=ids)
-    members = scratch.save(found.where("doc_id is not null").groupBy("doc_id").agg(F.min("component_id").alias("component_id")), "members")
+    spark = docs.sparkSession
+    scratch, first = scratch or Scratch(spark, "keep"), Scratch(spark, "present")
+    ids = lambda df: df.select(F.col("doc_id").cast("long")).where("doc_id is not null").distinct()
+    copies = scratch.save(near_duplicates(docs, words, percent, scratch=first).where("not kept").select("doc_id").distinct(), "copies")
+    first.clear()
+    # Shuffle files go when the driver's objects that hold them do.
+    spark._jvm.System.gc()
+    blank = F.coalesce("text", F.lit("")).rlike(BLANK).alias("blank")
+    empty = docs.select(F.col("doc_id").cast("long"), blank).groupBy("doc_id").agg(F.bool_and("blank").alias("blank")).where("blank").select("doc_id")
+    emptied = scratch.save(ids(earlier.select("doc_id", blank).where("not blank")).join(empty, "doc_id", "left_semi"), "emptied")
+    left = scratch.save(ids(docs).join(copies, "doc_id", "left_anti"), "left")
+    found = near_duplicates(earlier, words, percent, scratch=scratch, only=left)
+    members = scratch.save(found.groupBy("doc_id").agg(F.min("component_id").alias("component_id")), "members")
     # Only groups whose smallest document is emptied need another representative.
     lost = emptied.select(F.col("doc_id").alias("component_id"))
     heads = members.join(lost, "component_id", "left_semi").join(emptied, "doc_id", "left_anti").groupBy("component_id").agg(F.min("doc_id").alias("head"))
-    heads = scratch.save(heads, "heads")
-    gone = members.join(heads, "component_id", "left").where(F.col("doc_id") != F.coalesce("head", "component_id")).select("doc_id")
-    gone = scratch.save(gone.unionByName(emptied).distinct(), "gone")
+    gone = members.join(scratch.save(heads, "heads"), "component_id", "left").where(F.col("doc_id") != F.coalesce("head", "component_id")).select("doc_id")
+    gone = scratch.save(gone.unionByName(copies).unionByName(emptied).distinct(), "gone")
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)

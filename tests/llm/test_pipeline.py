@@ -11,7 +11,8 @@ brute = importlib.import_module("tests.llm.test_operators")
 
 
 def groups(versions, words=5, percent=80):
-    """doc_id -> smallest doc_id linked by any of its texts, by comparing all pairs."""
+    """doc_id -> smallest doc_id linked, by comparing all pairs of (doc_id, text)."""
+    versions = list(versions)
     sets = [(d, frozenset(tuple(b[j : j + words]) for j in range(max(1, len(b) - words + 1)))) for d, t in versions if (b := (t or "").encode().lower().split())]
     head = {d: d for d, _ in versions}
 
@@ -30,14 +31,13 @@ def groups(versions, words=5, percent=80):
 
 
 def kept_after(now, was):
-    """What one_version has to keep of ``now`` (id -> text) with earlier texts ``was``."""
+    """What ``keep_one_version`` has to keep of ``now`` (id -> text) with earlier texts ``was``."""
     empty = {d for d in now if not (now[d] or "").strip(" \t\n\x0b\x0c\r") and (was[d] or "").strip(" \t\n\x0b\x0c\r")}
-    component = groups([*now.items(), *((d, was[d]) for d in now if was[d] != now[d])])
+    left = [d for d, c in groups(now.items()).items() if d == c]
     members = collections.defaultdict(list)
-    for d, c in component.items():
+    for d, c in groups([(d, was[d]) for d in left]).items():
         members[c].append(d)
-    heads = {min(set(m) - empty) for m in members.values() if set(m) - empty}
-    return sorted(heads - empty)
+    return sorted(min(set(m) - empty) for m in members.values() if set(m) - empty)
 
 
 def test_stages(spark, sf):
