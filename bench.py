@@ -20,6 +20,7 @@ from graphsum.operators import layered as LA
 from graphsum.operators import measures as M
 from graphsum.operators import paths as P
 from graphsum.operators import updates as U
+from graphsum.operators import workloads as W
 from graphsum.plans import path_queries
 from graphsum.sources import graphs
 from graphsum.sources.scratch import Scratch
@@ -28,6 +29,8 @@ from graphsum.sources.scratch import Scratch
 LONG = path_queries.LONG.replace("/ASIA", "/region")
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
+#: Updates of the per-edge run.
+PER_EDGE = int(os.environ.get("BENCH_PER_EDGE", "20"))
 
 
 def main() -> None:
@@ -54,43 +57,67 @@ def main() -> None:
     facts["nodes"], facts["edges"] = g.nodes.count(), g.edges.count()
     base, pool = U.pool_split(g)
     base, pool = pin(base), scratch.save(pool, "pool")
-    for k in (2, 4):
+    # Layered: states are opened once; a batch reads and writes what it touches, a rebuild everything.
+    for k in (2, 3, 4, 5):
         with timed(f"build_k{k}"):
-            s = C.build_layered(base, k, scratch)
-        start = s
-        for n in (1, 100, 1000) if k == 2 else (1000,):
+            start = C.build_layered(base, k, scratch)
+        with timed(f"open_k{k}"):
+            state = LA.LayeredState.open(base, start, scratch)
+        for n in (1, 100, 1000) if k == 2 else (100,):
             ops = scratch.save(U.ranked_updates(base, pool, (n + 1) // 2), "ops")
             with timed(f"maintain_k{k}_batch{n}"):
-                after, s = LA.maintain_layered(base, start, ops, scratch)
+                after = state.apply(state.normalise(ops))
             rates[f"split_merge_k{k}_batch{n}"] = round(ops.count() / seconds[f"maintain_k{k}_batch{n}"], 2)
-        with timed(f"rescan_k{k}_batch1000"):
-            net = scratch.save(U.normalise(base.edges, ops), "net")
-            top = BL.rescan(base, start.top(), net, k, scratch)[1]
+        with timed(f"rescan_k{k}_batch{n}"):
+            top = BL.rescan(base, start.top(), scratch.save(U.normalise(base.edges, ops), "net"), k, scratch)[1]
+        now = pin(after.graph())
         with timed(f"rebuild_k{k}"):
-            fresh = C.build_layered(after, k, scratch)
-        facts[f"quality_split_merge_k{k}"] = C.block_count(s.top()) / C.block_count(fresh.top()) - 1
-        facts[f"quality_rescan_k{k}"] = round(C.block_count(top) / C.block_count(fresh.top()) - 1, 5)
-    storage = M.storage_words(base, start).first()
-    facts["storage_overhead_k4"] = round(storage["overhead"], 4)
+            fresh = C.build_layered(now, k, scratch)
+        least = C.block_count(fresh.top())
+        facts[f"rebuild_over_maintain_k{k}"] = round(seconds[f"rebuild_k{k}"] / seconds[f"maintain_k{k}_batch100"], 2)
+        facts[f"quality_split_merge_k{k}"] = C.block_count(after.summary().top()) / least - 1
+        facts[f"quality_rescan_k{k}"] = round(C.block_count(top) / least - 1, 5)
+        storage = M.storage_words(base, start).first()
+        facts[f"storage_overhead_k{k}"] = round(storage["overhead"], 4)
+    # Full summary.
     with timed("build_full_trade_c1"):
         full = C.build_full(base, scratch)
     facts["full_blocks_share"] = round(full.blocks / facts["nodes"], 4)
-    assign = scratch.save(full.assign, "full")
+    with timed("open_full"):
+        state = FU.FullState.open(base, scratch.save(full.assign, "full"), scratch)
     for mode in ("split_merge", "split_only"):
-        ops = scratch.save(U.ranked_updates(base, pool, 50), "ops")
-        with timed(f"maintain_full_{mode}_batch100"):
-            after, out, reports = FU.maintain_full(base, assign, ops, scratch, mode, count=True)
-        rates[f"full_{mode}_batch100"] = round(100 / seconds[f"maintain_full_{mode}_batch100"], 2)
+        for n in (1, 100):
+            ops = scratch.save(U.ranked_updates(base, pool, (n + 1) // 2), "ops")
+            with timed(f"maintain_full_{mode}_batch{n}"):
+                after, report = state.apply(state.normalise(ops), mode)
+            rates[f"full_{mode}_batch{n}"] = round(ops.count() / seconds[f"maintain_full_{mode}_batch{n}"], 2)
         with timed(f"rebuild_via_summary_after_{mode}"):
-            least = C.block_count(BL.rebuild_via_summary(after.edges, out, scratch))
-        facts[f"quality_full_{mode}"] = round(reports[0].after / least - 1, 5)
-        facts[f"growth_between_phases_{mode}"] = round(reports[0].split / reports[0].before - 1, 6)
+            least = after.rebuilt().count
+        facts[f"quality_full_{mode}"] = round(report.after / least - 1, 5)
+        facts[f"growth_between_phases_{mode}"] = round(report.split / report.before - 1, 6)
+    now = pin(after.graph())
+    with timed("rebuild_full"):
+        C.build_full(now, scratch)
+    facts["rebuild_over_maintain_full"] = round(seconds["rebuild_full"] / seconds["maintain_full_split_merge_batch100"], 2)
+    # Paths over what is stored anyway.
     with timed("path_on_graph"):
         facts["path_rows"] = P.eval_path_graph(base, LONG, scratch).count()
+    index = P.PathIndex.of(state)
     with timed("path_on_full_summary"):
-        P.eval_path_summary(base, assign, LONG, scratch).count()
+        facts["path_rows_summary"] = index.evaluate(LONG).count()
+    low = C.LayeredSummary(2, scratch.save(start.levels.select("oid", "label", "c0", "c1", "c2"), "low"), (2,))
+    with timed("index_k2"):
+        indexes = P.level_indexes(base, low, scratch)
     with timed("path_k2_validated"):
-        P.eval_path_layered(base, C.LayeredSummary(2, start.levels.select("oid", "label", "c0", "c1", "c2")), LONG, scratch).count()
+        P.eval_path_layered(base, low, LONG, scratch, indexes=indexes).count()
+    # One update at a time, on the movie-like graph, with the 5 % trigger.
+    movies = pin(graphs.neighbour(spark, SF_DIR, 1))
+    with timed("per_edge_layered"):
+        log = W.layered_updates(spark, movies, (2, 3), PER_EDGE // 2, 1).frame(spark)
+    for r in M.time_per_update(log).collect():
+        facts[f"ms_per_update {r['algo']}"] = round(r["amortised_ms"], 1)
+    for r in M.rebuild_gaps(log).collect():
+        facts[f"updates_between_rebuilds {r['algo']}"] = round(r["mean_gap"], 1)
     print(json.dumps({"metric": "headline_total", "value": round(sum(seconds.values()), 2), "unit": "sec", "queries": seconds, "sf": os.path.basename(SF_DIR).removeprefix("sf"), "updates_per_s": rates, "facts": facts}))
     sys.stdout.flush()
     scratch.clear()
