@@ -120,7 +120,7 @@ def _self_aware_groups(blocks: DataFrame, pairs: DataFrame) -> DataFrame:
     cross = inside.where("parent <> block").select(F.least("parent", "block").alias("i"), F.greatest("parent", "block").alias("j"))
     strip = pairs.where("parent <> block").groupBy("block").agg(*C.set_signature("parent"))
     looped = label.join(loops, "block").join(strip, "block", "left").groupBy("label", "sig_a", "sig_b", "n_par").agg(F.array_sort(F.collect_list("block")).alias("bs")).where(F.size("bs") > 1)
-    pair = cross.unionByName(looped.select(F.get("bs", 0).alias("i"), F.explode(F.slice("bs", 2, 1_000_000)).alias("j"))).distinct()
+    pair = cross.unionByName(looped.select(F.get("bs", 0).alias("i"), F.explode(F.slice("bs", 2, F.size("bs"))).alias("j"))).distinct()
     rest = {}
     for side in ("i", "j"):
         p = pair.join(pairs.select(F.col("block").alias(side), "parent"), side)
