@@ -20,7 +20,7 @@ for _name, (_build, _sql) in GRAPHS.items():
     register(f"{_name}_edges", lambda s, d, b=_build: b(s, d).edges.select("src", "dst", "kind"), f"WITH {_sql} SELECT src, dst, kind FROM edges")
 register("trade_nodes", lambda s, d: graphs.trade(s, d).nodes, f"WITH {S.trade()} SELECT oid, label FROM nodes")
 register("web_links", lambda s, d: graphs.web(s, d, True).edges.select("src", "dst", "kind"), f"WITH {S.web(True)} SELECT src, dst, kind FROM edges")
-register("neighbour_edges", lambda s, d: graphs.neighbour(s, d, 1).edges)
+register("neighbour_edges", lambda s, d: graphs.neighbour(s, d, 2).edges, f"WITH {S.neighbour(2)} SELECT src, dst, kind FROM edges")
 register("cyclic_choice", lambda s, d: graphs.with_cyclicity(graphs.trade(s, d, 1.0), 0.2).edges.where("kind = 'ref'").select("src", "dst"), f"WITH {S.trade(0.2)} SELECT src, dst FROM edges WHERE kind = 'ref'")
 
 MEDIUM = S.trade(0.2, "medium")

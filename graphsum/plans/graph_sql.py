@@ -92,6 +92,17 @@ edges AS MATERIALIZED (
   UNION ALL SELECT src, dst, 'ref' FROM la WHERE op = '+')"""
 
 
+def neighbour(m: int = 1) -> str:
+    return f"""
+ve AS MATERIALIZED (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS v FROM embeddings),
+nn AS MATERIALIZED (
+  SELECT a.vec_id AS a, b.vec_id AS b FROM ve a JOIN ve b ON a.vec_id <> b.vec_id
+  QUALIFY row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_cosine_similarity(a.v, b.v), 12) DESC, b.vec_id) <= {m}),
+nodes AS MATERIALIZED (SELECT 0::BIGINT AS oid, 'ROOT' AS label UNION ALL SELECT {B["vector"]} + vec_id, 'vec:' || label FROM ve),
+edges AS MATERIALIZED (
+  SELECT 0::BIGINT AS src, {B["vector"]} + vec_id AS dst, 'tree' AS kind FROM ve UNION ALL SELECT {B["vector"]} + a, {B["vector"]} + b, 'ref' FROM nn)"""
+
+
 def rounds(n: int, out: str = "l", nodes: str = "nodes", edges: str = "edges", start: str | None = None) -> str:
     """CTEs ``<out>0`` .. ``<out>n`` of (oid, label, block), named by smallest oid; ``start`` is a relation (oid, block) that replaces the labels."""
     key = "label" if start is None else "start"

@@ -139,13 +139,14 @@ register("descendants", q_descendants, f"WITH RECURSIVE {S.trade()}, r AS (SELEC
 
 
 def q_descendants_sql(s, d):
-    """The same closure as recursive SQL over temporary views."""
+    """The same closure as recursive SQL over temporary views; the graph without claims is acyclic, so it ends by itself, and each node is
+    reached once for each of its paths. The engine fails loudly past its own limits on recursion (100 levels, a million rows)."""
     g, _ = _saved(s, graphs.trade, d)
     g.nodes.createOrReplaceTempView("gs_nodes")
     g.edges.createOrReplaceTempView("gs_edges")
     return s.sql("""WITH RECURSIVE r(oid, depth) AS (
       SELECT oid, 0 FROM gs_nodes WHERE label = 'ASIA' UNION ALL
-      SELECT e.dst, r.depth + 1 FROM r JOIN gs_edges e ON e.src = r.oid WHERE e.kind = 'tree' AND r.depth < 8) SELECT oid, depth FROM r""")
+      SELECT e.dst, r.depth + 1 FROM r JOIN gs_edges e ON e.src = r.oid ) SELECT oid, min(depth) AS depth FROM r GROUP BY oid""")
 
 
-register("descendants_recursive_sql", q_descendants_sql, f"WITH RECURSIVE {S.trade()}, r AS (SELECT oid, 0 AS depth FROM nodes WHERE label = 'ASIA' UNION ALL SELECT e.dst, r.depth + 1 FROM r JOIN edges e ON e.src = r.oid WHERE e.kind = 'tree' AND r.depth < 8) SELECT oid, depth FROM r")
+register("descendants_recursive_sql", q_descendants_sql, f"WITH RECURSIVE {S.trade()}, r AS (SELECT oid, 0 AS depth FROM nodes WHERE label = 'ASIA' UNION ALL SELECT e.dst, r.depth + 1 FROM r JOIN edges e ON e.src = r.oid) SELECT oid, min(depth) AS depth FROM r GROUP BY oid")

@@ -90,14 +90,15 @@ def q_bucketed(s, d):
 
 register("bucketed_join", q_bucketed, f"{W}, {S.rounds(0)} SELECT block, count(*) AS n FROM edges JOIN l0 ON l0.oid = src GROUP BY block")
 # Ingestion.
-register("dom_nodes", lambda s, d: dom(graphs.read(s, d, "pages")).groupBy("tag").agg(F.count(F.lit(1)).alias("n")))
+_TAGS = r"SELECT unnest(regexp_extract_all(lower(html), '<([a-z][a-z0-9]*)', 1)) AS tag FROM pages"
+register("dom_nodes", lambda s, d: dom(graphs.read(s, d, "pages")).groupBy("tag").agg(F.count(F.lit(1)).alias("n")), f"SELECT tag, count(*) AS n FROM ({_TAGS}) GROUP BY tag")
 register("props_k", lambda s, d: graphs.read(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
 register("props_variant", lambda s, d: graphs.read(s, d, "events").select("event_id", F.expr("try_variant_get(parse_json(props), '$.k', 'bigint')").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
 register("props_struct", lambda s, d: graphs.read(s, d, "events").select("event_id", F.from_json("props", "k long")["k"].alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
 register("xml_edges", lambda s, d: graphs.read(s, d, "nation").select(F.concat(F.lit("<n><k>"), F.col("n_nationkey").cast("string"), F.lit("</k><r>"), F.col("n_regionkey").cast("string"), F.lit("</r></n>")).alias("x")).select(F.xpath_long("x", F.lit("n/r")).alias("src"), F.xpath_long("x", F.lit("n/k")).alias("dst")), "SELECT CAST(n_regionkey AS BIGINT) AS src, CAST(n_nationkey AS BIGINT) AS dst FROM nation")
 register("url_parts", lambda s, d: graphs.read(s, d, "pages").select("page_id", F.substring_index(F.substring_index("url", "://", -1), "/", 1).alias("host"), F.regexp_extract("url", "^[a-z]+://[^/]+/([a-z]+)/", 1).alias("lang"), F.length("url").cast("long").alias("n"), F.lower(F.trim("url")).alias("low")), "SELECT page_id, split_part(split_part(url, '://', -1), '/', 1) AS host, regexp_extract(url, '^[a-z]+://[^/]+/([a-z]+)/', 1) AS lang, length(url) AS n, lower(trim(url)) AS low FROM pages")
 # Projections, filters, predicates.
-register("filter_ref_edges", lambda s, d: edges(s, d).where((F.col("kind") == "ref") & F.col("src").between(7 * graphs.BASE, 8 * graphs.BASE) & (F.col("dst") % 2 == 0)).select("src", "dst"), f"{W} SELECT src, dst FROM edges WHERE kind = 'ref' AND src BETWEEN 7000000000000 AND 8000000000000 AND dst % 2 = 0")
+register("filter_ref_edges", lambda s, d: edges(s, d).where((F.col("kind") == "ref") & F.col("src").between(7 * graphs.BASE, 8 * graphs.BASE) & (F.col("dst") < 5 * graphs.BASE)).select("src", "dst"), f"{W} SELECT src, dst FROM edges WHERE kind = 'ref' AND src BETWEEN 7000000000000 AND 8000000000000 AND dst < 5000000000000")
 register("label_case", lambda s, d: g(s, d).nodes.select("oid", F.when(F.col("label").like("line:%"), "line").when(F.col("label").rlike("^(order|part):"), "goods").when(F.col("label").isin("nation", "supplier"), F.col("label")).otherwise("other").alias("group")), f"{W} SELECT oid, CASE WHEN label LIKE 'line:%' THEN 'line' WHEN regexp_matches(label, '^(order|part):') THEN 'goods' WHEN label IN ('nation', 'supplier') THEN label ELSE 'other' END AS \"group\" FROM nodes")
 
 
@@ -126,18 +127,19 @@ register("edges_anti", lambda s, d: g(s, d).nodes.join(edges(s, d).select(F.col(
 
 
 def q_pairwise(s, d):
-    """Label blocks against each other: does every, some or no member of one have a parent in the other? (A few labels squared.)"""
+    """Label blocks with an edge between them: how many members have a parent in the other, and is that all of them?
+    Pairs without an edge (no member has a parent there) are stable and not listed, so the result grows with the summary edges."""
     x = g(s, d)
     a = C.canonical(C.label_partition(x))
-    names = F.broadcast(a.select("block").distinct())
-    bad = C.unstable_pairs(x.edges, a, a).select("block", "parent", F.lit(True).alias("bad"))
-    return names.crossJoin(names.select(F.col("block").alias("parent"))).join(bad, ["block", "parent"], "left").select("block", "parent", F.col("bad").isNull().alias("stable"))
+    size = a.groupBy("block").agg(F.count(F.lit(1)).alias("size"))
+    held = x.edges.join(a.select(F.col("oid").alias("src"), F.col("block").alias("parent")), "src").select("dst", "parent").distinct()
+    hit = held.join(a.withColumnRenamed("oid", "dst"), "dst").groupBy("block", "parent").agg(F.count(F.lit(1)).alias("hit"))
+    return hit.join(size, "block").select("block", "parent", "hit", "size", (F.col("hit") == F.col("size")).alias("stable"))
 
 
 register("pairwise_stability", q_pairwise, f"""{W}, {S.rounds(0)}, h AS (SELECT DISTINCT e.dst, a.block AS parent FROM edges e JOIN l0 a ON a.oid = e.src),
-x AS (SELECT b.block, h.parent, count(*) AS hit FROM h JOIN l0 b ON b.oid = h.dst GROUP BY ALL), z AS (SELECT block, count(*) AS size FROM l0 GROUP BY block),
-v AS (SELECT block, parent FROM x JOIN z USING (block) WHERE hit < size)
-SELECT a.block, b.block AS parent, v.block IS NULL AS stable FROM z a CROSS JOIN z b LEFT JOIN v ON v.block = a.block AND v.parent = b.block""")
+x AS (SELECT b.block, h.parent, count(*) AS hit FROM h JOIN l0 b ON b.oid = h.dst GROUP BY ALL), z AS (SELECT block, count(*) AS size FROM l0 GROUP BY block)
+SELECT block, parent, hit, size, hit = size AS stable FROM x JOIN z USING (block)""")
 
 
 def _epochs(s, d):
@@ -172,7 +174,15 @@ register("two_hop", lambda s, d: edges(s, d).where("kind = 'tree'").alias("a").j
 register("label_histogram", lambda s, d: g(s, d).nodes.groupBy("label").agg(F.count(F.lit(1)).alias("n"), F.min("oid").alias("lo"), F.max("oid").alias("hi")), f"{W} SELECT label, count(*) AS n, min(oid) AS lo, max(oid) AS hi FROM nodes GROUP BY label")
 register("edge_support", lambda s, d: C.summary_edges(edges(s, d), C.canonical(C.label_partition(g(s, d)))), f"{W}, {S.rounds(0)} SELECT a.block AS isrc, b.block AS idst, count(*) AS support FROM edges e JOIN l0 a ON a.oid = e.src JOIN l0 b ON b.oid = e.dst GROUP BY ALL")
 register("block_count", lambda s, d: C.build_layered(g(s, d), 2, Scratch(s, "count")).levels.agg(*(F.count_distinct(f"c{i}").alias(f"n{i}") for i in range(3))), f"{W}, {S.rounds(2)} SELECT (SELECT count(DISTINCT block) FROM l0) AS n0, (SELECT count(DISTINCT block) FROM l1) AS n1, (SELECT count(DISTINCT block) FROM l2) AS n2")
-register("approx_blocks", lambda s, d: C.build_layered(g(s, d), 2, Scratch(s, "count")).levels.agg(F.approx_count_distinct("c2").alias("n2")))
+
+
+def q_approx(s, d, rsd=0.02):
+    """The approximate block count beside the exact one: is it within four standard errors?"""
+    n = C.build_layered(g(s, d), 2, Scratch(s, "count")).levels.agg(F.approx_count_distinct("c2", rsd).alias("approx"), F.count_distinct("c2").alias("n2"))
+    return n.select("n2", (F.abs(F.col("approx") - F.col("n2")) <= 4 * rsd * F.col("n2")).alias("close"))
+
+
+register("approx_blocks", q_approx, f"{W}, {S.rounds(2)} SELECT count(DISTINCT block) AS n2, true AS close FROM l2")
 _ND = "x AS (SELECT n.label, e.kind FROM edges e JOIN nodes n ON n.oid = e.dst)"
 register("rollup_label_kind", lambda s, d: labelled(s, d).rollup("label", "kind").agg(F.count(F.lit(1)).alias("n"), F.grouping_id().alias("gid")), f"{W}, {_ND} SELECT label, kind, count(*) AS n, grouping(label, kind) AS gid FROM x GROUP BY ROLLUP (label, kind)")
 register("cube_label_kind", lambda s, d: labelled(s, d).cube("label", "kind").agg(F.count(F.lit(1)).alias("n")), f"{W}, {_ND} SELECT label, kind, count(*) AS n FROM x GROUP BY CUBE (label, kind)")
@@ -237,7 +247,8 @@ def q_cosine(s, d):
     import pandas as pd
 
     def cosine(a, b):
-        return pd.Series([float(np.dot(x, y) / np.linalg.norm(x) / np.linalg.norm(y)) for x, y in zip(a, b, strict=True)])
+        wide = lambda v: np.asarray(v, np.float64)
+        return pd.Series([float(wide(x) @ wide(y) / np.linalg.norm(wide(x)) / np.linalg.norm(wide(y))) for x, y in zip(a, b, strict=True)])
 
     f = F.pandas_udf(cosine, "double", F.PandasUDFType.SCALAR)
     e = graphs.read(s, d, "embeddings").select("vec_id", "embedding")
@@ -245,7 +256,7 @@ def q_cosine(s, d):
     return e.join(nxt, "vec_id").select("vec_id", F.round(f("embedding", "other"), 4).alias("cos"))
 
 
-register("udf_cosine", q_cosine)
+register("udf_cosine", q_cosine, "SELECT a.vec_id, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 4) AS cos FROM embeddings a JOIN embeddings b ON b.vec_id = a.vec_id + 1")
 
 
 def q_udtf(s, d):

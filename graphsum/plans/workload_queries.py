@@ -46,15 +46,16 @@ def _mixed(c, labels):
 
 MIXED = {f"split_merge/batch={BATCH}": True, f"split_only/batch={BATCH}": False}
 # Acyclic: split+merge is the minimum. With cycles it is minimal, and on these draws the minimum too, as the comparison shows.
+NEAR = 24  # rounds that settle the graphs of nearest vectors
 for _name, _c, _labels in (("c0", 0.0, "coarse"), ("c02", 0.2, "medium"), ("c05", 0.5, "medium"), ("c1", 1.0, "medium")):
     register(f"workload_mixed_{_name}", _mixed(_c, _labels), steps_sql(S.trade(_c, _labels), 12, MIXED))
-register("workload_mixed_movies", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 1), PAIRS, BATCH)))
-register("workload_mixed_movies2", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 2), PAIRS, BATCH, draw="uniform")))
+register("workload_mixed_movies", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 1), PAIRS, BATCH)), steps_sql(S.neighbour(1), NEAR, MIXED))
+register("workload_mixed_movies2", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 2), PAIRS, BATCH)), steps_sql(S.neighbour(2), NEAR, MIXED))
 register("workload_mixed_web", lambda s, d: _steps(s, W.mixed_updates(s, graphs.web(s, d, True), PAIRS, BATCH)), steps_sql(S.web(True), 12, MIXED))
 for _k in range(2, 6):
     _algos = {f"split_merge/k={_k}/batch={BATCH}": True, f"rescan/k={_k}/batch={BATCH}": False}
     register(f"workload_layered_k{_k}", lambda s, d, k=_k: _steps(s, W.layered_updates(s, graphs.trade(s, d, 1.0, "medium"), (k,), PAIRS, BATCH)), steps_sql(S.trade(1.0, "medium"), _k, _algos))
-register("workload_layered_movies", lambda s, d: _steps(s, W.layered_updates(s, graphs.neighbour(s, d, 1), (2, 3, 4, 5), PAIRS, BATCH)))
+    register(f"workload_layered_movies_k{_k}", lambda s, d, k=_k: _steps(s, W.layered_updates(s, graphs.neighbour(s, d, 1), (k,), PAIRS, BATCH)), steps_sql(S.neighbour(1), _k, _algos))
 
 # Measures of runs: their values are times, or depend on triggers; rows only.
 register("time_per_update", lambda s, d: M.time_per_update(W.mixed_updates(s, graphs.web(s, d, True), PAIRS, BATCH, measure_every=100).frame(s)))
@@ -86,5 +87,16 @@ def q_twins(s, d):
 
 
 register("workload_twin_subtrees", q_twins, "SELECT 26 AS before, 38 AS split, 26 AS after")
-register("workload_snowball", lambda s, d: graphs.snowball(graphs.trade(s, d), s.range(1).select((F.lit(5 * graphs.BASE) + F.col("id") + 1).alias("oid")), 500, Scratch(s, "snowball")).nodes)
+
+
+def snowball_sql(size: int, rounds: int = 8) -> str:
+    """Rounds past the wanted size add nothing."""
+    ctes = [f"WITH {S.trade()}, hop AS MATERIALIZED (SELECT src, dst FROM edges UNION ALL SELECT dst, src FROM edges), h0 AS (SELECT {S.B['part']} + 1 AS oid)"]
+    for i in range(1, rounds + 1):
+        ctes.append(f"""m{i} AS (SELECT DISTINCT dst AS oid FROM hop SEMI JOIN h{i - 1} ON src = oid WHERE dst <> 0 AND dst NOT IN (SELECT oid FROM h{i - 1})),
+h{i} AS MATERIALIZED (SELECT oid FROM h{i - 1} UNION ALL SELECT oid FROM (SELECT oid, row_number() OVER (ORDER BY oid) AS r FROM m{i}) WHERE r <= {size} - (SELECT count(*) FROM h{i - 1}))""")
+    return ", ".join(ctes) + f" SELECT oid, label FROM nodes WHERE oid = 0 OR oid IN (SELECT oid FROM h{rounds})"
+
+
+register("workload_snowball", lambda s, d: graphs.snowball(graphs.trade(s, d), s.range(1).select((F.lit(5 * graphs.BASE) + F.col("id") + 1).alias("oid")), 500, Scratch(s, "snowball")).nodes, snowball_sql(500))
 register("availability", lambda s, d: W.availability(s, graphs.dialog(s, d), 2))

@@ -161,11 +161,14 @@ def neighbour(spark: SparkSession, sf_dir: str, m: int = 1, block: int = 1024) -
         unit = np.array([np.asarray(x, np.float64) for x in f["embedding"]])
         unit /= np.linalg.norm(unit, axis=1)[:, None]
         ids, b = f["vec_id"].to_numpy(), f["b"].to_numpy()
-        s = unit @ unit.T
+        s = np.round(unit @ unit.T, 12)  # equal vectors tie, whatever the order of the sums
         s[(b[:, None] == b[None, :]) if key[0] != key[1] else np.eye(len(f), dtype=bool)] = -2
         out = []
+        last = len(f) - min(m, len(f))
         for i in range(len(f)):
-            best = sorted(range(len(f)), key=lambda j: (-s[i, j], ids[j]))[:m] if len(f) <= 64 else sorted(np.argpartition(-s[i], min(m + 4, len(f) - 1))[: m + 5].tolist(), key=lambda j: (-s[i, j], ids[j]))[:m]
+            # Everything that ties with the m-th best is a candidate, however many those are.
+            near = np.flatnonzero(s[i] >= np.partition(s[i], last)[last])
+            best = sorted(near.tolist(), key=lambda j: (-s[i, j], ids[j]))[:m]
             out += [(ids[i], ids[j], s[i, j]) for j in best if s[i, j] > -2]
         return pd.DataFrame(out, columns=["a", "b", "cos"])
 
