@@ -28,15 +28,23 @@ def parent_signatures(edges: DataFrame, assign: DataFrame) -> DataFrame:
     return pairs.groupBy("oid").agg(*set_signature("block"))
 
 
-def content_id(label: str | Column = "label") -> Column:
+def hashed(*values: str | Column, wide: bool = False) -> Column:
+    """Block id of some values: a 64-bit hash, or 16 bytes of two hashes with different seeds (for more than some 10^8 blocks)."""
+    if not wide:
+        return F.xxhash64(*values)
+    half = lambda *v: F.lpad(F.hex(F.xxhash64(*v)), 16, "0")
+    return F.unhex(F.concat(half(*values), half(F.lit("wide"), *values)))
+
+
+def content_id(label: str | Column = "label", wide: bool = False) -> Column:
     """Id of (label, parent set); nodes without parents have the zero signature."""
     z = lambda c: F.coalesce(F.col(c), F.lit(0).cast("long"))
-    return F.xxhash64(label, z("sig_a"), z("sig_b"), z("n_par"))
+    return hashed(label, z("sig_a"), z("sig_b"), z("n_par"), wide=wide)
 
 
-def refine(nodes: DataFrame, edges: DataFrame, assign: DataFrame, key: str = "label") -> DataFrame:
+def refine(nodes: DataFrame, edges: DataFrame, assign: DataFrame, key: str = "label", wide: bool = False) -> DataFrame:
     """One round: ``oid, <key>, block`` where block is the id of (key, blocks of the parents under ``assign``)."""
-    return nodes.join(parent_signatures(edges, assign), "oid", "left").select("oid", key, content_id(key).alias("block"))
+    return nodes.join(parent_signatures(edges, assign), "oid", "left").select("oid", key, content_id(key, wide).alias("block"))
 
 
 def label_partition(g: DataGraph) -> DataFrame:
@@ -71,15 +79,27 @@ class LayeredSummary:
         return self.level(self.k)
 
 
-def build_layered(g: DataGraph, k: int, scratch: Scratch, keep_intra: bool = False) -> LayeredSummary:
-    """All levels in order, one written table per round; each round is one shuffle by src and one by dst."""
-    levels = scratch.save(g.nodes.select("oid", "label", F.xxhash64("label").alias("c0")), "level")
+def build_layered(g: DataGraph, k: int, scratch: Scratch, keep_intra: bool = False, wide: bool = False, verify: bool = False) -> LayeredSummary:
+    """All levels in order, one written table per round; each round is one shuffle by src and one by dst. ``wide`` takes 128-bit ids, which the
+    maintained states do not hold; ``verify`` checks every level by ``verify_blocks``, at the cost of about one more round for each."""
+    levels = scratch.save(g.nodes.select("oid", "label", hashed("label", wide=wide).alias("c0")), "level")
     edges = scratch.save(g.edges.select("src", "dst"), "edges")
     for i in range(1, k + 1):
         sig = parent_signatures(edges, levels.select("oid", F.col(f"c{i - 1}").alias("block")))
-        made = levels.join(sig, "oid", "left").withColumn(f"c{i}", content_id()).drop("sig_a", "sig_b", "n_par")
+        made = levels.join(sig, "oid", "left").withColumn(f"c{i}", content_id(wide=wide)).drop("sig_a", "sig_b", "n_par")
         levels = scratch.save(made, "level")
-    return LayeredSummary(k, levels, tuple(range(k + 1)) if keep_intra else (k,))
+    made = LayeredSummary(k, levels, tuple(range(k + 1)) if keep_intra else (k,))
+    for i in range(k + 1 if verify else 0):
+        verify_blocks(edges, made.level(i), made.level(i - 1) if i else None)
+    return made
+
+
+def verify_blocks(edges: DataFrame, fine: DataFrame, coarse: DataFrame | None, key: str = "label") -> None:
+    """Fails loudly if equal ids have put nodes together that differ: a block of ``fine`` (oid, <key>, block) with two keys, or with members of
+    which only some have a parent in a block of ``coarse``. Counts rows instead of comparing hashes, so no hash can hide a collision."""
+    mixed = fine.groupBy("block").agg((F.min(key) != F.max(key)).alias("mixed")).where("mixed")
+    if not mixed.isEmpty() or (coarse is not None and not unstable_pairs(edges, fine, coarse).isEmpty()):
+        raise RuntimeError("block ids collide: nodes of different labels or parents share one")
 
 
 def check_ids(g: DataGraph, s: LayeredSummary, scratch: Scratch) -> None:
@@ -108,23 +128,26 @@ class FullSummary:
     exact: bool
 
 
-def build_full(g: DataGraph, scratch: Scratch, start: DataFrame | None = None, max_rounds: int | None = None) -> FullSummary:
+def build_full(g: DataGraph, scratch: Scratch, start: DataFrame | None = None, max_rounds: int | None = None, wide: bool = False, verify: bool = False) -> FullSummary:
     """Coarsest stable refinement of ``start`` (oid, block), by default of the labels: rounds until the block count stops growing, which
-    any graph reaches. Fails if ``max_rounds`` are given and not enough."""
+    any graph reaches. Fails if ``max_rounds`` are given and not enough. ``wide`` takes 128-bit ids, which the maintained states do not hold;
+    ``verify`` checks the result by ``verify_blocks``, at the cost of about one more round."""
     nodes = g.nodes.select("oid", "label") if start is None else g.nodes.select("oid", "label").join(start.select("oid", F.col("block").alias("start")), "oid")
     key = "label" if start is None else "start"
     nodes, edges = scratch.save(nodes, "nodes"), scratch.save(g.edges.select("src", "dst"), "edges")
-    now = scratch.save(nodes.select("oid", key, F.xxhash64(key).alias("block")), "round")
+    now = scratch.save(nodes.select("oid", key, hashed(key, wide=wide).alias("block")), "round")
     n = block_count(now)
     for rounds in count(1):
         if max_rounds is not None and rounds > max_rounds:
             raise RuntimeError(f"the summary did not settle within {max_rounds} rounds")
-        after = scratch.save(refine(nodes, edges, now, key), "round")
+        after = scratch.save(refine(nodes, edges, now, key, wide), "round")
         m = block_count(after)
         scratch.drop(now)
         now, settled, n = after, m == n, m
         if settled:
             break
+    if verify:
+        verify_blocks(edges, now, now, key)
     out = now.select("oid", "block").join(nodes.select("oid", "label"), "oid") if start is not None else now.select("oid", "label", "block")
     return FullSummary(out, n, rounds, True)
 

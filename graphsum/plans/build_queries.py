@@ -26,6 +26,15 @@ register("cyclic_choice", lambda s, d: graphs.with_cyclicity(graphs.trade(s, d,
 MEDIUM = S.trade(0.2, "medium")
 
 
+def wide(what):
+    """Summaries with 128-bit ids, every level checked for false merges."""
+    return lambda s, d: C.canonical(what(graphs.dialog(s, d), Scratch(s, "wide")))
+
+
+register("ksummary_wide_k3", wide(lambda g, scratch: C.build_layered(g, 3, scratch, wide=True, verify=True).top()), f"WITH {S.dialog()}, {S.rounds(3)} SELECT oid, block FROM l3")
+register("full_wide", wide(lambda g, scratch: C.build_full(g, scratch, wide=True, verify=True).assign), f"WITH {S.dialog()}, {S.rounds(40)} SELECT oid, block FROM l40")
+
+
 def medium(s, d):
     return graphs.trade(s, d, 0.2, "medium")
 

@@ -265,3 +265,20 @@ def test_colliding_ids_are_found(spark):
     C.check_ids(g, l, s)
     with pytest.raises(RuntimeError):
         C.check_ids(g, C.LayeredSummary(1, l.levels.withColumn("c1", F.lit(1).cast("long"))), s)
+
+
+@pytest.mark.parametrize("wide", [False, True])
+def test_builds_are_verified(spark, wide):
+    """Wide and narrow ids give one partition; blocks that mix labels, or members with and without a parent, are refused."""
+    s, (nodes, edges) = Scratch(spark, "test"), INSERTION
+    g = graph(spark, nodes, edges)
+    assert as_dict(C.build_full(g, s, wide=wide, verify=True).assign) == partition(nodes, edges)
+    l = C.build_layered(g, 2, s, wide=wide, verify=True)
+    assert dict(l.levels.dtypes)["c2"] == ("binary" if wide else "bigint")
+    one = l.levels.withColumn("c2", F.lit(1)).select("oid", "label", F.col("c2").alias("block"))
+    with pytest.raises(RuntimeError):
+        C.verify_blocks(g.edges, one, l.level(1))
+    by_label = C.label_partition(g)
+    assert C.unstable_pairs(g.edges, by_label, l.level(1)).count() > 0
+    with pytest.raises(RuntimeError):
+        C.verify_blocks(g.edges, by_label, l.level(1))
