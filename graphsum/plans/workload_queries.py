@@ -46,6 +46,8 @@ def _mixed(c, labels):
 
 MIXED = {f"split_merge/batch={BATCH}": True, f"split_only/batch={BATCH}": False}
 # Acyclic: split+merge is the minimum. With cycles it is minimal, and on these draws the minimum too, as the comparison shows.
+# Uniform draws have no SQL; rows only.
+register("workload_mixed_uniform", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 2), PAIRS, BATCH, draw="uniform")))
 NEAR = 24  # rounds that settle the graphs of nearest vectors
 for _name, _c, _labels in (("c0", 0.0, "coarse"), ("c02", 0.2, "medium"), ("c05", 0.5, "medium"), ("c1", 1.0, "medium")):
     register(f"workload_mixed_{_name}", _mixed(_c, _labels), steps_sql(S.trade(_c, _labels), 12, MIXED))
