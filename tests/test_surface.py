@@ -23,3 +23,21 @@ def test_recursion_has_no_limit(spark, sf, key, low):
         assert spark.conf.get(key) == low
     finally:
         spark.conf.set(key, before)
+
+
+@pytest.mark.parametrize("name", ["stream_tumbling", "stream_sliding", "stream_session", "stream_last_operation"])
+def test_stream_results_stay_off_the_driver(spark, sf, name):
+    assert same_as_sql(spark, sf, name).inputFiles()
+
+
+def test_stream_of_several_batches(spark, tmp_path):
+    """The newest batch of complete results; of updates the newest row of each key."""
+    from pyspark.sql import functions as F
+
+    from graphsum.plans.surface_queries import _drain
+
+    for i in range(3):
+        spark.createDataFrame([(1, i), (10 + i, i)], "k int, v int").coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    counted = spark.readStream.schema("k int, v int").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in").groupBy("k").agg(F.count(F.lit(1)).alias("n"))
+    for mode in ("complete", "update"):
+        assert sorted(map(tuple, _drain(spark, counted, mode, ("k",)).collect())) == [(1, 3), (10, 1), (11, 1), (12, 1)]
