@@ -41,3 +41,25 @@ def test_stream_of_several_batches(spark, tmp_path):
     counted = spark.readStream.schema("k int, v int").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in").groupBy("k").agg(F.count(F.lit(1)).alias("n"))
     for mode in ("complete", "update"):
         assert sorted(map(tuple, _drain(spark, counted, mode, ("k",)).collect())) == [(1, 3), (10, 1), (11, 1), (12, 1)]
+
+
+def test_last_operations_keep_state_without_python_groups(spark, tmp_path):
+    """Late and repeated events and equal times end in the last operation by (time, event id), over several batches, and no Python runs per pair."""
+    import datetime as dt
+
+    from graphsum.plans.surface_queries import _drain
+    from graphsum.streaming import feed
+
+    at = lambda m: dt.datetime(2024, 1, 1, 0, m)
+    schema = "event_id long, ts timestamp, user_id long, event_type string, props string"
+    batches = [
+        [(1, at(5), 7, "view", '{"k": 1}'), (2, at(5), 7, "error", '{"k": 1}'), (3, at(1), 7, "click", None)],
+        [(4, at(2), 7, "view", '{"k": 1}'), (5, at(9), 8, "error", '{"k": 1}')],
+        [(5, at(9), 8, "error", '{"k": 1}'), (6, at(9), 8, "view", '{"k": 1}')],
+    ]
+    for rows in batches:
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    stream = feed.last_operations(spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in"))
+    assert "InPandas" not in stream._jdf.queryExecution().logical().toString()
+    got = _drain(spark, stream, "update", ("user_id", "item")).select("user_id", "item", "op").collect()
+    assert sorted(map(tuple, got), key=str) == [(7, 1, "-"), (7, None, "+"), (8, 1, "+")]
