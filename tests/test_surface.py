@@ -63,3 +63,15 @@ def test_last_operations_keep_state_without_python_groups(spark, tmp_path):
     assert "InPandas" not in stream._jdf.queryExecution().logical().toString()
     got = _drain(spark, stream, "update", ("user_id", "item")).select("user_id", "item", "op").collect()
     assert sorted(map(tuple, got), key=str) == [(7, 1, "-"), (7, None, "+"), (8, 1, "+")]
+
+
+@pytest.mark.parametrize(("name", "table"), [("explode_steps", "customer"), ("udtf_path", "customer"), ("parse_path", "part")])
+def test_paths_come_from_a_table(spark, sf, name, table):
+    assert any(f"{table}.parquet" in f for f in same_as_sql(spark, sf, name).inputFiles())
+
+
+def test_paths_of_odd_rows(spark, tmp_path):
+    spark.createDataFrame([(1, None), (2, "X")], "c_custkey long, c_mktsegment string").write.parquet(f"{tmp_path}/customer.parquet")
+    spark.createDataFrame([(1, None), (2, "X")], "p_partkey long, p_type string").write.parquet(f"{tmp_path}/part.parquet")
+    for name, rows in (("explode_steps", 4), ("udtf_path", 3), ("parse_path", 1)):
+        assert [r[0] for r in entry.queries()[name](spark, str(tmp_path)).collect()] == [2] * rows
