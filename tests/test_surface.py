@@ -75,3 +75,26 @@ def test_paths_of_odd_rows(spark, tmp_path):
     spark.createDataFrame([(1, None), (2, "X")], "p_partkey long, p_type string").write.parquet(f"{tmp_path}/part.parquet")
     for name, rows in (("explode_steps", 4), ("udtf_path", 3), ("parse_path", 1)):
         assert [r[0] for r in entry.queries()[name](spark, str(tmp_path)).collect()] == [2] * rows
+
+
+def test_storage_of_all_k_from_one_build(spark, monkeypatch):
+    """On random graphs with cycles every k has the words that its own summary has, and the query builds once."""
+    import random
+
+    from graphsum.operators import construct as C
+    from graphsum.operators import measures as M
+    from graphsum.plans import maintain_queries as MQ
+    from graphsum.sources.graphs import DataGraph
+    from graphsum.sources.scratch import Scratch
+
+    rnd, scratch = random.Random(5), Scratch(spark, "test")
+    nodes = spark.createDataFrame([(i, rnd.choice("ab")) for i in range(60)], "oid long, label string")
+    edges = spark.createDataFrame(sorted({(rnd.randrange(60), rnd.randrange(60)) for _ in range(90)}), "src long, dst long").selectExpr("src", "dst", "'ref' AS kind")
+    g = DataGraph(nodes, edges)
+    want = [tuple(M.storage_words(g, C.build_layered(g, k, scratch)).first()) for k in range(2, 5)]
+    assert M.storage_series(g, C.build_layered(g, 4, scratch), scratch, range(2, 5)) == want
+    built, build = [], C.build_layered
+    monkeypatch.setattr(MQ.graphs, "trade", lambda *a: g)
+    monkeypatch.setattr(MQ.C, "build_layered", lambda g, k, *a, **kw: built.append(k) or build(g, k, *a, **kw))
+    MQ.q_storage(spark, "")
+    assert built == [5]
