@@ -98,3 +98,8 @@ def test_storage_of_all_k_from_one_build(spark, monkeypatch):
     monkeypatch.setattr(MQ.C, "build_layered", lambda g, k, *a, **kw: built.append(k) or build(g, k, *a, **kw))
     MQ.q_storage(spark, "")
     assert built == [5]
+
+
+@pytest.mark.parametrize("name", ["storage_standalone", "storage_overhead"])
+def test_storage_queries(spark, sf, name):
+    same_as_sql(spark, sf, name)
