@@ -60,9 +60,10 @@ def _ms(since: float) -> float:
 
 
 def mixed_updates(
-    spark: SparkSession, g: DataGraph, pairs: int, batch: int, modes=("split_merge", "split_only"), threshold: float | None = 0.05, draw: str = "ranked", seed: int = 1, measure_every: int = 1
+    spark: SparkSession, g: DataGraph, pairs: int, batch: int, modes=("split_merge", "split_only"), threshold: float | None = 0.05, draw: str = "ranked", seed: int = 1, measure_every: int = 1, cycles: bool = False
 ) -> RunLog:
     """Mixed inserts and deletes on a graph without its pool, per mode: blocks against the minimum, time, and triggered rebuilds.
+    With ``cycles`` split+merge goes on to the minimum where cycles hold it above (``FullState.apply``).
 
     The minimum is built every ``measure_every`` batches (0 in the log elsewhere) and counts to no time; states are opened before the first batch.
     """
@@ -75,7 +76,7 @@ def mixed_updates(
         for i, step in enumerate(FU.batches(ops, batch)):
             step = scratch.pin(step)
             t = time.perf_counter()
-            state, r = state.apply(state.normalise(step), mode)
+            state, r = state.apply(state.normalise(step), mode, cycles=cycles)
             ms, rebuilt, extra = _ms(t), False, 0.0
             if i not in minimum:
                 minimum[i] = C.build_full(_pinned(state.graph(), scratch), scratch).blocks if (i + 1) % measure_every == 0 else 0

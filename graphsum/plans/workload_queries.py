@@ -41,19 +41,19 @@ g{t} AS MATERIALIZED (SELECT * FROM e0 ANTI JOIN del{t} USING (src, dst) UNION A
 
 
 def _mixed(c, labels):
-    return lambda s, d: _steps(s, W.mixed_updates(s, graphs.trade(s, d, c, labels), PAIRS, BATCH))
+    return lambda s, d: _steps(s, W.mixed_updates(s, graphs.trade(s, d, c, labels), PAIRS, BATCH, cycles=c > 0))
 
 
 MIXED = {f"split_merge/batch={BATCH}": True, f"split_only/batch={BATCH}": False}
-# Acyclic: split+merge is the minimum. With cycles it is minimal, and on these draws the minimum too, as the comparison shows.
-# Uniform draws have no SQL; rows only.
+# Acyclic: split+merge is the minimum. With cycles it is minimal and not always the minimum, so these runs fuse on cycles too.
+# Uniform draws show split+merge without that; they have no SQL, rows only.
 register("workload_mixed_uniform", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 2), PAIRS, BATCH, draw="uniform")))
 NEAR = 24  # rounds that settle the graphs of nearest vectors
 for _name, _c, _labels in (("c0", 0.0, "coarse"), ("c02", 0.2, "medium"), ("c05", 0.5, "medium"), ("c1", 1.0, "medium")):
     register(f"workload_mixed_{_name}", _mixed(_c, _labels), steps_sql(S.trade(_c, _labels), 12, MIXED))
-register("workload_mixed_movies", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 1), PAIRS, BATCH)), steps_sql(S.neighbour(1), NEAR, MIXED))
-register("workload_mixed_movies2", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 2), PAIRS, BATCH)), steps_sql(S.neighbour(2), NEAR, MIXED))
-register("workload_mixed_web", lambda s, d: _steps(s, W.mixed_updates(s, graphs.web(s, d, True), PAIRS, BATCH)), steps_sql(S.web(True), 12, MIXED))
+register("workload_mixed_movies", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 1), PAIRS, BATCH, cycles=True)), steps_sql(S.neighbour(1), NEAR, MIXED))
+register("workload_mixed_movies2", lambda s, d: _steps(s, W.mixed_updates(s, graphs.neighbour(s, d, 2), PAIRS, BATCH, cycles=True)), steps_sql(S.neighbour(2), NEAR, MIXED))
+register("workload_mixed_web", lambda s, d: _steps(s, W.mixed_updates(s, graphs.web(s, d, True), PAIRS, BATCH, cycles=True)), steps_sql(S.web(True), 12, MIXED))
 for _k in range(2, 6):
     _algos = {f"split_merge/k={_k}/batch={BATCH}": True, f"rescan/k={_k}/batch={BATCH}": False}
     register(f"workload_layered_k{_k}", lambda s, d, k=_k: _steps(s, W.layered_updates(s, graphs.trade(s, d, 1.0, "medium"), (k,), PAIRS, BATCH)), steps_sql(S.trade(1.0, "medium"), _k, _algos))

@@ -282,3 +282,22 @@ def test_builds_are_verified(spark, wide):
     assert C.unstable_pairs(g.edges, by_label, l.level(1)).count() > 0
     with pytest.raises(RuntimeError):
         C.verify_blocks(g.edges, by_label, l.level(1))
+
+
+def test_fusing_on_cycles_gives_the_minimum(spark):
+    """Two rings: an edge that goes and comes back leaves them apart after merging alone."""
+    nodes = {0: "ROOT"} | {i: "ab"[i % 2] for i in range(1, 9)}
+    ring = lambda vs: list(zip(vs, [*vs[1:], vs[0]], strict=True))
+    edges = [(0, i) for i in range(1, 9)] + ring([1, 2, 3, 4]) + ring([5, 6, 7, 8])
+    s = Scratch(spark, "test")
+    g = graph(spark, nodes, edges)
+    state = FU.FullState.open(g, C.build_full(g, s).assign, s)
+    for op in "-+":
+        state, report = state.apply(state.normalise(ops(spark, [(op, 4, 1)])), cycles=True)
+        mine = as_dict(state.assign.frame())
+        assert groups(mine) == groups(partition(nodes, edges if op == "+" else [e for e in edges if e != (4, 1)]))
+        assert report.after == state.count == len(set(mine.values()))
+    again = FU.FullState.open(state.graph(), state.assign.frame(), s)
+    for table in ("blocks", "iedges"):
+        a, b = (getattr(x, table).frame() for x in (state, again))
+        assert sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect()))
