@@ -135,16 +135,9 @@ def dropped_positions(docs: DataFrame, scratch: Scratch, min_chars: int = MIN_CH
     return gone.groupBy("doc_id", "th").agg(F.array_sort(F.collect_set("pos")).alias("gone"))
 
 
-def kept_lines(text: Column, gone: Column) -> Column:
-    """The lines of ``text`` without the sorted positions ``gone``, in linear time: the stretches between them."""
-    lines = lines_of(text)
-    n = F.size(gone)
-    stretch = lambda i: F.slice(
-        lines,
-        F.when(i == 0, F.lit(0)).otherwise(F.get(gone, i - 1) + 1) + 1,
-        F.when(i == n, F.size(lines)).otherwise(F.get(gone, i)) - F.when(i == 0, F.lit(0)).otherwise(F.get(gone, i - 1) + 1),
-    )
-    return F.when(gone.isNull(), lines).otherwise(F.flatten(F.transform(F.sequence(F.lit(0), n), stretch)))
+def kept_lines(lines: Column, gone: Column) -> Column:
+    """``lines`` without the positions ``gone``, in linear time if ``lines`` is a column and not an expression, which would be computed for each line."""
+    return F.transform(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), gone), lambda i: F.get(lines, i))
 
 
 def dedup_documents(docs: DataFrame, min_chars: int = MIN_CHARS, batches: int = BATCHES, fanout: int = FANOUT, scratch: Scratch | None = None) -> DataFrame:
@@ -152,11 +145,13 @@ def dedup_documents(docs: DataFrame, min_chars: int = MIN_CHARS, batches: int =
     scratch = scratch or Scratch(docs.sparkSession, "lines")
     gone = dropped_positions(docs, scratch, min_chars, batches, fanout).select(F.col("doc_id").alias("_d"), F.col("th").alias("_th"), F.col("gone").alias("_gone"))
     rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("_row"), F.col("doc_id").alias("_i"), F.xxhash64("text").alias("_k"))
-    joined = rows.join(gone, (F.col("_i") == F.col("_d")) & (F.col("_k") == F.col("_th")), "left")
+    # The texts are streamed past a hash table of the positions, as sorting them takes memory for whole texts.
+    joined = rows.join(gone.hint("shuffle_hash"), (F.col("_i") == F.col("_d")) & (F.col("_k") == F.col("_th")), "left")
     old = F.col("_row")["text"]
-    text = F.when(F.col("_gone").isNull(), old).otherwise(F.array_join(kept_lines(old, F.col("_gone")), "\n"))
+    joined = joined.select("_row", "_gone", lines_of(old).alias("_lines"))
+    text = F.when(F.col("_gone").isNull(), old).otherwise(F.array_join(kept_lines(F.col("_lines"), F.col("_gone")), "\n"))
     same = [(text if c == "text" else F.col("_row")[c]).alias(c) for c in docs.columns if c not in ("n_lines", "n_dropped")]
-    return joined.select(*same, F.size(lines_of(old)).cast("long").alias("n_lines"), F.coalesce(F.size("_gone"), F.lit(0)).cast("long").alias("n_dropped"))
+    return joined.select(*same, F.size("_lines").cast("long").alias("n_lines"), F.coalesce(F.size("_gone"), F.lit(0)).cast("long").alias("n_dropped"))
 
 
 def line_dedup(docs: DataFrame, **options) -> DataFrame:

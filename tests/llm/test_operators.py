@@ -53,6 +53,14 @@ def test_lines(spark, batches, fanout):
     assert line_dedup.line_dedup(docs(spark, []), batches=batches).count() == 0
 
 
+def test_many_lines_and_texts_that_are_not_sorted(spark):
+    """Half of 4,000 lines go; the texts are streamed past the positions and not sorted for the join."""
+    rows = [(1, "\n".join(f"a line of text {i}" for i in range(4000))), (2, "\n".join(f"a line of text {i + i % 2 * 10**6}" for i in range(4000)))]
+    out = line_dedup.line_dedup(docs(spark, rows))
+    assert sorted(tuple(r) for r in out.collect()) == brute_lines(rows)
+    assert "ShuffledHashJoin" in (plan := out._jdf.queryExecution().optimizedPlan().toString() + out._jdf.queryExecution().sparkPlan().toString()) and "SortMergeJoin" not in plan
+
+
 def test_lines_keep_columns(spark):
     d = docs(spark, EDGE)
     assert line_dedup.dedup_documents(d).columns == [*d.columns, "n_lines", "n_dropped"]
