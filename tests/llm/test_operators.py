@@ -140,6 +140,22 @@ def test_vectors(spark):
     assert embeddings.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_vectors_are_not_copied_to_cells(spark, tmp_path):
+    """Vectors near most borders, in several chunks of a label: all links as by brute force, and stored tables of a few times the vectors."""
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(1500, 32)).astype(np.float32)
+    x[1000:] = x[:500] + rng.normal(scale=0.2, size=(500, 32)).astype(np.float32)
+    u = np.asarray(x, np.float64) / np.linalg.norm(np.asarray(x, np.float64), axis=1)[:, None]
+    hit = u @ u.T >= 0.93
+    scratch, kept = Scratch(spark, "vectors"), []
+    scratch.root, save = str(tmp_path), scratch.save
+    scratch.save = lambda df, name="t", by=None: (kept.append((name, (out := save(df, name, by)).count())), out)[1]
+    df = spark.createDataFrame([(i, v.tolist(), 3) for i, v in enumerate(x)], "vec_id long, embedding array<float>, label int")
+    got = {r["vec_id"]: r["n_links"] for r in embeddings.near_duplicates(df, cell_rows=30, chunk_rows=400, scratch=scratch).collect()}
+    assert got == {i: int(hit[i].sum()) - 1 for i in range(1500)} and max(got.values()) > 0
+    assert all(n <= 1500 for name, n in kept if name != "edges"), kept
+
+
 def test_license(spark):
     mit = license_scan.TEMPLATES["mit"][0].split()
     rows = [(1, None), (2, ""), (3, "CC BY, and cc-by again; All rights\nreserved."), (4, "x " * 61 + "general public license"), (4, "x " * 61 + "general public license"), (5, " ".join(mit[:-2])), (6, "rights all reserved cc by2"), (7, LONG + " cc by")]
